@@ -16,6 +16,8 @@ STEP_BYTES = 2 << 20
 
 _IS_SPACE = np.zeros(256, dtype=bool)
 _IS_SPACE[list(WHITE_SPACE)] = True
+_IS_ALNUM = np.array([chr(c).isalnum() and c < 128 for c in range(256)])
+_IS_MARK = np.array([32 < c < 127 and not chr(c).isalnum() for c in range(256)])
 _RNG = np.random.Generator(np.random.PCG64(20240229))
 #: A random odd multiplier, its inverse mod 2**64, and a random value for each byte.
 BASE = np.uint64(int(_RNG.integers(1 << 62, 1 << 63)) * 2 + 1)
@@ -118,14 +120,15 @@ class Texts:
     def __init__(self, data: np.ndarray, at: np.ndarray):
         self.data, self.at = data, at
 
-    def words(self, lower: bool = False) -> "Words":
-        return Words(self, lower)
+    def words(self, lower: bool = False, cut_marks: bool = False) -> "Words":
+        return Words(self, lower, cut_marks)
 
 
 class Words:
     """Word ranges, their hashes and rows; first[r]:first[r + 1] are row r's words."""
 
-    def __init__(self, texts: Texts, lower: bool = False):
+    def __init__(self, texts: Texts, lower: bool = False, cut_marks: bool = False):
+        """lower: A-Z as a-z. cut_marks: a word also ends between an ASCII letter or digit and an ASCII mark."""
         data, at = texts.data, texts.at
         if lower:
             data = np.where((data >= 65) & (data <= 90), data + np.uint8(32), data)
@@ -133,6 +136,8 @@ class Words:
         inside = ~_IS_SPACE[data]
         edge = np.zeros(n + 1, dtype=bool)  # a word's start, or the end of the one before
         edge[at] = True
+        if cut_marks and n:
+            edge[1:n] |= _IS_ALNUM[data[:-1]] & _IS_MARK[data[1:]]
         starts = inside.copy()
         starts[1:] &= ~inside[:-1] | edge[1:n]
         ends = inside.copy()

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import pii, quality
+from . import packing, pii, quality
 from .common import documents
 
 
@@ -12,9 +12,13 @@ def op1_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find(documents(spark, sf_dir))
 
 
+def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack(documents(spark, sf_dir))
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.score(documents(spark, sf_dir))
 
 
-QUERIES = {f.__name__: f for f in (op1_personal_data, op10_quality_rules)}
+QUERIES = {f.__name__: f for f in (op1_personal_data, op8_packing, op10_quality_rules)}
 ORACLE_SQL: dict[str, str] = {}
