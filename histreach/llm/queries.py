@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from . import packing, pii, quality
+from . import block_repeats, packing, pii, quality
 from .common import documents
 
 
@@ -12,6 +13,11 @@ def op1_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pii.find(documents(spark, sf_dir))
 
 
+def op2_word_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = block_repeats.find_and_remove(documents(spark, sf_dir))
+    return found.select("doc_id", "n_words", "n_removed", F.sha2(F.col("kept_text").cast("binary"), 256).alias("kept_sha256"))
+
+
 def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(documents(spark, sf_dir))
 
@@ -20,5 +26,5 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.score(documents(spark, sf_dir))
 
 
-QUERIES = {f.__name__: f for f in (op1_personal_data, op8_packing, op10_quality_rules)}
+QUERIES = {f.__name__: f for f in (op1_personal_data, op2_word_repeats, op8_packing, op10_quality_rules)}
 ORACLE_SQL: dict[str, str] = {}
