@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import block_repeats, packing, pii, quality
+from . import block_repeats, byte_repeats, packing, pii, quality
 from .common import documents
 
 
@@ -18,6 +18,11 @@ def op2_word_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", "n_removed", F.sha2(F.col("kept_text").cast("binary"), 256).alias("kept_sha256"))
 
 
+def op7_byte_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    found = byte_repeats.find_and_remove(documents(spark, sf_dir))
+    return found.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(documents(spark, sf_dir))
 
@@ -26,5 +31,5 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.score(documents(spark, sf_dir))
 
 
-QUERIES = {f.__name__: f for f in (op1_personal_data, op2_word_repeats, op8_packing, op10_quality_rules)}
+QUERIES = {f.__name__: f for f in (op1_personal_data, op2_word_repeats, op7_byte_repeats, op8_packing, op10_quality_rules)}
 ORACLE_SQL: dict[str, str] = {}
