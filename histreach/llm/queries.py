@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import block_repeats, byte_repeats, packing, pii, quality
+from . import block_repeats, byte_repeats, jaccard_join, packing, pii, quality
 from .common import documents
 
 
@@ -27,9 +27,13 @@ def op8_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(documents(spark, sf_dir))
 
 
+def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard_join.classes(documents(spark, sf_dir))
+
+
 def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.score(documents(spark, sf_dir))
 
 
-QUERIES = {f.__name__: f for f in (op1_personal_data, op2_word_repeats, op7_byte_repeats, op8_packing, op10_quality_rules)}
+QUERIES = {f.__name__: f for f in (op1_personal_data, op2_word_repeats, op7_byte_repeats, op8_packing, op9_jaccard_join, op10_quality_rules)}
 ORACLE_SQL: dict[str, str] = {}
