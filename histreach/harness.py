@@ -1,4 +1,234 @@
-"""Registered queries and SQL twins."""
+"""Registered queries over the given tables, named by the inventory's numbers, and their SQL twins for DuckDB."""
 
-QUERIES: dict = {}
-ORACLE_SQL: dict = {}
+from __future__ import annotations
+
+from collections.abc import Callable
+from functools import partial
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from . import distance, historical, metrics, pattern, planner, reach, sources, storage, streaming, timeindex, topk, traverse, when, workload
+from .functions import lifespan
+from .model import EvolvingGraph
+from .storage import Layout
+
+GRAPHS = {"copart_month": sources.copart_month, "cosupp_week": sources.cosupp_week, "cosupp_day": sources.cosupp_day, "trade_day": sources.trade_day, "user_hour": sources.user_hour}
+_NODES = {"copart_month": "part", "cosupp_week": "supplier", "cosupp_day": "supplier", "trade_day": "nation"}
+QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+ORACLE_SQL: dict[str, str] = {}
+
+
+def graph(spark: SparkSession, sf_dir: str, name: str) -> EvolvingGraph:
+    return GRAPHS[name](spark, sf_dir)
+
+
+def lay(spark: SparkSession, sf_dir: str, name: str, kind: str = "multi") -> Layout:
+    return storage.layout(graph(spark, sf_dir, name), kind)
+
+
+def batch(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
+    name = workload.SETTINGS[kind][0]
+    nodes = spark.read.parquet(f"{sf_dir}/{_NODES[name]}.parquet").count()
+    return workload.queries(spark, nodes, kind)
+
+
+# ---- SQL ---------------------------------------------------------------------------------------------------------
+_DAY = "date_diff('day', TIMESTAMP '1995-01-01', o_orderdate)"
+_POINT = {"copart_month": "(year(o_orderdate) - 1995) * 12 + month(o_orderdate) - 1", "cosupp_week": f"{_DAY} // 7", "cosupp_day": _DAY}
+_NODE = {"copart_month": "l_partkey", "cosupp_week": "l_suppkey", "cosupp_day": "l_suppkey"}
+_PAIRS = "e AS (SELECT DISTINCT a.t, a.node AS src, b.node AS dst FROM inter a JOIN inter b ON a.item = b.item AND a.t = b.t AND a.node <> b.node), alive AS (SELECT DISTINCT t, node FROM inter)"
+
+
+def tables_sql(name: str) -> str:
+    if name == "trade_day":
+        return f"e AS (SELECT DISTINCT CAST({_DAY} AS INTEGER) AS t, CAST(c_nationkey AS BIGINT) AS src, CAST(s_nationkey AS BIGINT) AS dst FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN supplier ON l_suppkey = s_suppkey WHERE c_nationkey <> s_nationkey), alive AS (SELECT t, src AS node FROM e UNION SELECT t, dst FROM e)"
+    return f"inter AS (SELECT DISTINCT CAST({_POINT[name]} AS INTEGER) AS t, l_orderkey AS item, {_NODE[name]} AS node FROM lineitem JOIN orders ON l_orderkey = o_orderkey), {_PAIRS}"
+
+
+def _times_sql(kind: str) -> str:
+    """q and times(qid, t): a search from each source at each point of its interval."""
+    name = workload.SETTINGS[kind][0]
+    nodes = f"(SELECT count(*) FROM {_NODES[name]})"
+    return (
+        f"WITH RECURSIVE {tables_sql(name)}, {workload.sql(nodes, kind)}, "
+        "walk(qid, t, node) AS (SELECT qid, t, node FROM q JOIN alive ON node = src AND t BETWEEN t_lo AND t_hi UNION SELECT w.qid, w.t, e.dst FROM walk w JOIN e ON e.t = w.t AND e.src = w.node), "
+        "times AS (SELECT w.qid, w.t FROM walk w JOIN q ON q.qid = w.qid AND q.dst = w.node), "
+        "n AS (SELECT q.qid, t_lo, t_hi, r, count(times.t) AS c FROM q LEFT JOIN times USING (qid) GROUP BY ALL) "
+    )
+
+
+_RUNS = "runs AS (SELECT qid, min(t) AS lo, max(t) AS hi, CAST(max(t) - min(t) + 1 AS INTEGER) AS len FROM (SELECT qid, t, t - row_number() OVER (PARTITION BY qid ORDER BY t) AS g FROM times) GROUP BY qid, g), best AS (SELECT * FROM runs QUALIFY row_number() OVER (PARTITION BY qid ORDER BY len DESC, lo) = 1)"
+_ANSWER = {
+    "at": "SELECT qid, c > 0 AS reachable FROM n",
+    "some": "SELECT qid, c > 0 AS reachable FROM n",
+    "every": "SELECT qid, c = t_hi - t_lo + 1 AS reachable FROM n",
+    "at_least": "SELECT qid, c >= r AS reachable FROM n",
+    "first": "SELECT q.qid, min(times.t) AS t FROM q LEFT JOIN times USING (qid) GROUP BY 1",
+    "all_times": "SELECT qid, t FROM times",
+    "total": "SELECT qid, CAST(c AS INTEGER) AS n_points FROM n",
+}
+
+
+def answer_sql(kind: str, form: str) -> str:
+    if form == "longest_run":
+        return _times_sql(kind).rstrip() + f", {_RUNS} SELECT q.qid, lo, hi, len FROM q LEFT JOIN best USING (qid)"
+    return _times_sql(kind) + _ANSWER[form]
+
+
+FORMS = {"at": reach.at, "some": reach.some, "every": reach.every, "at_least": reach.at_least, "first": when.first, "longest_run": when.longest_run, "all_times": when.all_times, "total": when.total}
+
+
+def _ask(spark: SparkSession, sf_dir: str, kind: str, form: str, layout: str = "multi", **how) -> DataFrame:
+    return FORMS[form](lay(spark, sf_dir, workload.SETTINGS[kind][0], layout), batch(spark, sf_dir, kind), **how)
+
+
+def add(name: str, f: Callable, sql: str | None = None) -> None:
+    QUERIES[name] = f
+    if sql:
+        ORACLE_SQL[name] = sql
+
+
+# Q1-Q7: every query type, with the planner's own kernel.
+for _name, _kind, _form in [
+    ("q1_at_copart_month", "at", "at"), ("q1_at_cosupp_day", "at_day", "at"), ("q2_every_cosupp_week", "every", "every"), ("q3_some_copart_month", "some", "some"), ("q4_at_least_cosupp_week", "at_least", "at_least"), ("q4_at_least_copart_month", "at_least_month", "at_least"),
+    ("q5_first_copart_month", "first", "first"), ("q6_longest_run_cosupp_week", "longest_run", "longest_run"), ("q6_longest_run_history", "longest_run_all", "longest_run"), ("q7_all_times_copart_month", "all_times", "all_times"), ("q7_total_copart_month", "all_times", "total"),
+    ("w15_every_directed", "directed", "every"), ("w15_some_directed", "directed", "some"), ("w15_at_least_directed", "directed", "at_least"), ("w15_first_directed", "directed", "first"),
+]:
+    add(_name, partial(_ask, kind=_kind, form=_form), answer_sql(_kind, _form))
+
+# B1-B5, K1-K6: layouts, kernels and the index, on one workload each.
+for _name, _layout, _kernel, _index in [
+    ("b1_single_no_index", "single", "labelled", False), ("b2_single_index", "single", "labelled", True), ("b3_multi_no_index", "multi", "typed", False), ("b4_multi_index", "multi", "typed", True), ("b5_items", "items", "items", True),
+    ("k2_label_sets", "single", "label_sets", True), ("k3_words", "words", "words", True), ("k3_words_no_index", "words", "words", False), ("k5_components", "multi", "components", True), ("k6_both_ends", "words", "both_ends", True),
+]:
+    add(f"{_name}_some", partial(_ask, kind="some", form="some", layout=_layout, kernel=_kernel, use_index=_index), answer_sql("some", "some"))
+for _name, _kind, _form, _layout, _kernel in [
+    ("b5_items_at", "at", "at", "items", "items"), ("b1_single_at", "at", "at", "single", "labelled"), ("b4_multi_at", "at", "at", "multi", "typed"), ("k3_words_every", "every", "every", "words", "words"), ("k3_words_at_least", "at_least", "at_least", "words", "words"), ("k3_words_longest_run", "longest_run", "longest_run", "words", "words"), ("k3_words_all_times", "all_times", "all_times", "words", "words"), ("b4_multi_first", "first", "first", "multi", "typed"), ("k1_typed_directed", "directed", "some", "multi", "typed"), ("k3_words_directed", "directed", "some", "words", "words"),
+]:
+    add(_name, partial(_ask, kind=_kind, form=_form, layout=_layout, kernel=_kernel), answer_sql(_kind, _form))
+
+# E1, E2: chronological stretches with the stop rule of each type.
+for _name, _kind, _form, _wave in [("e1_wave_some", "some", "some", 5), ("e2_wave_every", "every", "every", 2), ("e2_wave_at_least", "at_least", "at_least", 5), ("e2_wave_first", "first", "first", 5), ("e2_wave_longest_run", "longest_run", "longest_run", 20)]:
+    add(_name, partial(_ask, kind=_kind, form=_form, wave=_wave, kernel="components"), answer_sql(_kind, _form))
+
+
+# S: layouts, snapshots, lifespans, index.
+def _s(name: str, graph_name: str, f: Callable[[EvolvingGraph], DataFrame], body: str, extra: str = "") -> None:
+    add(name, lambda spark, sf_dir: f(graph(spark, sf_dir, graph_name)), f"WITH {tables_sql(graph_name)}{extra} {body}")
+
+
+_s("s1_single_edges", "copart_month", storage.build_single, "SELECT src, dst, string_agg(CAST(t AS VARCHAR), ',' ORDER BY t) AS label FROM e GROUP BY 1, 2")
+_s("s2_snapshot_single", "copart_month", lambda g: storage.layout(g, "single").snapshot(30)[1], "SELECT src, dst FROM e WHERE t = 30")
+_s("s4_snapshot_multi", "copart_month", lambda g: storage.layout(g, "multi").snapshot(30)[1], "SELECT src, dst FROM e WHERE t = 30")
+_s("s4_snapshot_words", "copart_month", lambda g: storage.layout(g, "words").snapshot(63)[1], "SELECT src, dst FROM e WHERE t = 63")
+_s("s9_snapshot_items", "copart_month", lambda g: storage.layout(g, "items").snapshot(30)[1], "SELECT src, dst FROM e WHERE t = 30")
+_s("s5_node_life_from_edges", "copart_month", lambda g: storage.node_life_from_edges(g, False), "SELECT DISTINCT src AS node, t FROM e")
+_s("s5_node_life_with_isolated", "copart_month", storage.node_life_from_edges, "SELECT DISTINCT node, t FROM alive")
+_s("s6_node_life", "cosupp_week", lambda g: storage.build_node_life(g).drop("life"), "SELECT node, string_agg(CAST(t AS VARCHAR), ',' ORDER BY t) AS label, CAST(count(*) AS INTEGER) AS n_points, max(m) AS longest_run FROM (SELECT node, t, CAST(count(*) OVER (PARTITION BY node, g) AS INTEGER) AS m FROM (SELECT node, t, t - row_number() OVER (PARTITION BY node ORDER BY t) AS g FROM alive)) GROUP BY node")
+_s("s8_active_any", "copart_month", lambda g: timeindex.active_nodes(storage.layout(g), 24, 33, "any"), "SELECT DISTINCT node FROM alive WHERE t BETWEEN 24 AND 33")
+_s("s8_active_all", "cosupp_week", lambda g: timeindex.active_nodes(storage.layout(g), 100, 109, "all"), "SELECT node FROM alive WHERE t BETWEEN 100 AND 109 GROUP BY 1 HAVING count(*) = 10")
+_s("s12_words", "copart_month", storage.build_words, "SELECT src, dst, CAST(t // 64 AS INTEGER) AS w, CAST(sum(CASE WHEN t % 64 = 63 THEN -9223372036854775808 ELSE CAST(1 AS HUGEINT) << (t % 64) END) AS BIGINT) AS bits FROM e GROUP BY 1, 2, 3")
+_s("s13_edge_intervals", "cosupp_week", lambda g: lifespan.points_to_intervals(g.one_way(), ["src", "dst"]), "SELECT src, dst, min(t) AS lo, max(t) AS hi FROM (SELECT src, dst, t, t - row_number() OVER (PARTITION BY src, dst ORDER BY t) AS g FROM e WHERE src < dst) GROUP BY src, dst, g")
+_s("s13_round_trip", "cosupp_week", lambda g: lifespan.intervals_to_points(g.edge_lifespans(), ["src", "dst"]), "SELECT src, dst, t FROM e WHERE src < dst")
+_s("s13_words_round_trip", "copart_month", lambda g: lifespan.from_words(storage.build_words(g), ["src", "dst"]), "SELECT src, dst, t FROM e")
+_s("s14_lifespan_algebra", "cosupp_week", lambda g: _algebra(g), "SELECT a.src, a.dst, CAST(sum(CASE WHEN b.t IS NOT NULL AND a.t IS NOT NULL THEN 1 ELSE 0 END) AS INTEGER) AS shared, CAST(count(*) AS INTEGER) AS either FROM (SELECT p.src, p.dst, x.t AS t, y.t AS u FROM p JOIN ends x ON x.node = p.src LEFT JOIN ends y ON y.node = p.dst AND y.t = x.t UNION ALL SELECT p.src, p.dst, NULL, y.t FROM p JOIN ends y ON y.node = p.dst LEFT JOIN ends x ON x.node = p.src AND x.t = y.t WHERE x.t IS NULL) a(src, dst, t, u) LEFT JOIN (SELECT 1 AS one, NULL AS t) d ON false LEFT JOIN (SELECT DISTINCT t FROM ends) b ON b.t = a.u GROUP BY 1, 2", ", ends AS (SELECT node, t FROM alive WHERE t < 60), p AS (SELECT DISTINCT src, dst FROM e WHERE src < dst AND src <= 20)")
+_s("s18_present", "copart_month", lambda g: timeindex.present(storage.layout(g), g.nodes.select("node").distinct().select("node", F.explode(F.sequence(F.lit(24), F.lit(33))).alias("t"))), "SELECT a.node, x.t, b.node IS NOT NULL AS alive FROM (SELECT DISTINCT node FROM alive) a CROSS JOIN (SELECT CAST(i AS INTEGER) AS t FROM range(24, 34) r(i)) x LEFT JOIN alive b ON b.node = a.node AND b.t = x.t")
+_s("s19_rollup_day_to_month", "cosupp_day", lambda g: g.rolled(sources.TimeAxis.calendar("day", sources.ORIGIN).coarser("month"), 0, sources.MONTHS).one_way().select("t", "src", "dst"), "SELECT DISTINCT CAST((year(DATE '1995-01-01' + t) - 1995) * 12 + month(DATE '1995-01-01' + t) - 1 AS INTEGER) AS t, src, dst FROM e WHERE src < dst")
+_s("g12_window_union", "cosupp_week", lambda g: g.window(100, 109, "union"), "SELECT DISTINCT src, dst FROM e WHERE t BETWEEN 100 AND 109")
+_s("g12_window_intersection", "cosupp_week", lambda g: g.window(100, 101, "intersection"), "SELECT src, dst FROM e WHERE t BETWEEN 100 AND 101 GROUP BY 1, 2 HAVING count(*) = 2")
+_s("g12_current", "copart_month", lambda g: g.current()[1], "SELECT src, dst FROM e WHERE t = 79")
+_s("t1_lifetimes", "cosupp_week", lambda g: timeindex.lifetimes(storage.layout(g), 100, 139), "SELECT node, CAST(count(*) AS INTEGER) AS n_points, max(m) AS longest_run FROM (SELECT node, CAST(count(*) OVER (PARTITION BY node, g) AS INTEGER) AS m FROM (SELECT node, t - row_number() OVER (PARTITION BY node ORDER BY t) AS g FROM alive WHERE t BETWEEN 100 AND 139)) GROUP BY node")
+
+
+def _algebra(g: EvolvingGraph) -> DataFrame:
+    early = lifespan.canonical(g.nodes.where("t < 60"), ["node"])
+    pairs = g.one_way().where("src <= 20").select("src", "dst").distinct()
+    a, b = early.toDF("src", "la"), early.toDF("dst", "lb")
+    rows = pairs.join(a, "src").join(b, "dst")
+    return rows.select("src", "dst", lifespan.duration(lifespan.intersect(F.col("la"), F.col("lb"))).alias("shared"), lifespan.duration(lifespan.union(F.col("la"), F.col("lb"))).alias("either"))
+
+
+ORACLE_SQL["s14_lifespan_algebra"] = f"WITH {tables_sql('cosupp_week')}, ends AS (SELECT node, t FROM alive WHERE t < 60), p AS (SELECT DISTINCT src, dst FROM e WHERE src < dst AND src <= 20), l AS (SELECT node, list(t) AS ts FROM ends GROUP BY node) SELECT p.src, p.dst, CAST(len(list_intersect(a.ts, b.ts)) AS INTEGER) AS shared, CAST(len(a.ts) + len(b.ts) - len(list_intersect(a.ts, b.ts)) AS INTEGER) AS either FROM p JOIN l a ON a.node = p.src JOIN l b ON b.node = p.dst"
+
+
+def _report(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    g = graph(spark, sf_dir, name)
+    return storage.report([storage.layout(g, k) for k in ("single", "multi")]).drop("size_mb")
+
+
+for _g in ("copart_month", "cosupp_week", "trade_day"):
+    _one = "true" if _g == "trade_day" else "src < dst"
+    add(f"w10_report_{_g}", partial(_report, name=_g), f"WITH {tables_sql(_g)}, a AS (SELECT count(DISTINCT node) AS entity_nodes, count(DISTINCT t) AS time_nodes, count(*) AS time_links FROM alive) SELECT 'single' AS layout, entity_nodes, (SELECT count(*) FROM (SELECT DISTINCT src, dst FROM e WHERE {_one})) AS relation_edges, time_nodes, time_links, CAST(2 AS BIGINT) AS n_types FROM a UNION ALL SELECT 'multi', entity_nodes, (SELECT count(*) FROM e WHERE {_one}), time_nodes, time_links, time_nodes + 1 FROM a")
+
+
+# P: what the index settles.
+def _pruned(spark: SparkSession, sf_dir: str, kind: str, form: str) -> DataFrame:
+    name = workload.SETTINGS[kind][0]
+    return planner.prune(batch(spark, sf_dir, kind), lay(spark, sf_dir, name), form).select("qid", F.size("c").alias("n_candidates"), "resolved")
+
+
+_CAND = "c AS (SELECT q.qid, q.t_lo, q.t_hi, q.r, count(b.node) AS n FROM q LEFT JOIN alive a ON a.node = q.src AND a.t BETWEEN t_lo AND t_hi LEFT JOIN alive b ON b.node = q.dst AND b.t = a.t GROUP BY ALL) SELECT qid, CAST(n AS INTEGER) AS n_candidates, "
+for _kind, _form, _case in [("some", "some", "CASE WHEN n = 0 THEN false END"), ("every", "every", "CASE WHEN n < t_hi - t_lo + 1 THEN false END"), ("at_least_month", "at_least", "CASE WHEN r <= 0 THEN true WHEN n < r OR r > t_hi - t_lo + 1 THEN false END")]:
+    _g = workload.SETTINGS[_kind][0]
+    add(f"p_prune_{_form}", partial(_pruned, kind=_kind, form=_form), f"WITH {tables_sql(_g)}, {workload.sql(f'(SELECT count(*) FROM {_NODES[_g]})', _kind)}, {_CAND} {_case} AS resolved FROM c")
+
+
+# Q8, Q9, T: pairs connected longest.
+def _all_pairs_sql(name: str, lo: int, hi: int) -> str:
+    return f"WITH RECURSIVE {tables_sql(name)}, walk(u, t, node) AS (SELECT node, t, node FROM alive WHERE t BETWEEN {lo} AND {hi} UNION SELECT w.u, w.t, e.dst FROM walk w JOIN e ON e.t = w.t AND e.src = w.node), pt AS (SELECT u, node AS v, t FROM walk WHERE u < node)"
+
+
+def _top_sql(name: str, lo: int, hi: int, k: int, mode: str) -> str:
+    value = "SELECT u, v, CAST(count(*) AS INTEGER) AS value FROM pt GROUP BY 1, 2" if mode == "total" else "SELECT u, v, max(m) AS value FROM (SELECT u, v, CAST(count(*) AS INTEGER) AS m FROM (SELECT u, v, t - row_number() OVER (PARTITION BY u, v ORDER BY t) AS g FROM pt) GROUP BY u, v, g) GROUP BY 1, 2"
+    return f"{_all_pairs_sql(name, lo, hi)}, val AS ({value}) SELECT CAST(row_number() OVER (ORDER BY value DESC, u, v) AS INTEGER) AS rank, u, v, value FROM val ORDER BY value DESC, u, v LIMIT {k}"
+
+
+for _g, _lo, _hi in (("cosupp_week", 100, 109), ("copart_month", 24, 33)):
+    add(f"q8_topk_longest_{_g}", lambda spark, sf_dir, g=_g, lo=_lo, hi=_hi: topk.longest(lay(spark, sf_dir, g), lo, hi, 10), _top_sql(_g, _lo, _hi, 10, "continuous"))
+    add(f"q9_topk_most_{_g}", lambda spark, sf_dir, g=_g, lo=_lo, hi=_hi: topk.most(lay(spark, sf_dir, g), lo, hi, 10), _top_sql(_g, _lo, _hi, 10, "total"))
+add("t2_topk_k_seeds", lambda spark, sf_dir: topk.longest(lay(spark, sf_dir, "copart_month"), 24, 33, 10, seeds="k"))
+add("w13_topk_agreement", lambda spark, sf_dir: topk.overlap(topk.longest(lay(spark, sf_dir, "cosupp_week"), 100, 109, 10), topk.most(lay(spark, sf_dir, "cosupp_week"), 100, 109, 10)))
+
+# G1-G11: other questions about the past.
+_DIST = "walk(qid, t, node, hop) AS (SELECT qid, t, node, 0 FROM q JOIN alive ON node = src AND t BETWEEN t_lo AND t_hi UNION SELECT w.qid, w.t, e.dst, w.hop + 1 FROM walk w JOIN e ON e.t = w.t AND e.src = w.node WHERE w.hop < 18), d AS (SELECT w.qid, w.t, CAST(min(hop) AS INTEGER) AS dist FROM walk w JOIN q ON q.qid = w.qid AND q.dst = w.node GROUP BY 1, 2)"
+
+
+def _distance_sql(kind: str, body: str) -> str:
+    name = workload.SETTINGS[kind][0]
+    return f"WITH RECURSIVE {tables_sql(name)}, {workload.sql(f'(SELECT count(*) FROM {_NODES[name]})', kind)}, {_DIST} {body}"
+
+
+def _dist(spark: SparkSession, sf_dir: str, f: Callable, kind: str = "at_day") -> DataFrame:
+    return f(lay(spark, sf_dir, workload.SETTINGS[kind][0]), batch(spark, sf_dir, kind))
+
+
+workload.SETTINGS["distance"] = ("cosupp_day", "700", "709", "1 + qid % 3")
+_D = "distance"
+add("g2_distance_per_time", partial(_dist, f=distance.per_time, kind=_D), _distance_sql(_D, "SELECT qid, t, dist FROM d"))
+add("g3_distance_mean", partial(_dist, f=distance.mean, kind=_D), _distance_sql(_D, "SELECT q.qid, CASE WHEN count(d.t) = any_value(t_hi) - any_value(t_lo) + 1 THEN avg(dist) END AS dist FROM q LEFT JOIN d USING (qid) GROUP BY 1"))
+add("g3_distance_mean_skipping", partial(_dist, f=lambda a, b: distance.mean(a, b, True), kind=_D), _distance_sql(_D, "SELECT q.qid, avg(dist) AS dist FROM q LEFT JOIN d USING (qid) GROUP BY 1"))
+add("g4_distance_minimum", partial(_dist, f=distance.minimum, kind=_D), _distance_sql(_D, "SELECT q.qid, min(dist) AS dist FROM q LEFT JOIN d USING (qid) GROUP BY 1"))
+add("g5_distance_at_least", partial(_dist, f=distance.at_least, kind=_D), _distance_sql(_D, ", k AS (SELECT qid, dist, row_number() OVER (PARTITION BY qid ORDER BY dist, t) AS k FROM d) SELECT q.qid, k.dist FROM q LEFT JOIN k ON k.qid = q.qid AND k.k = q.r".lstrip()))
+add("g6_distance_when_first", partial(_dist, f=lambda a, b: distance.when(a, b, "=", 2, "first"), kind=_D), _distance_sql(_D, "SELECT qid, min(t) AS t FROM d WHERE dist = 2 GROUP BY 1"))
+add("g6_distance_when_total", partial(_dist, f=lambda a, b: distance.when(a, b, "<=", 2, "total"), kind=_D), _distance_sql(_D, "SELECT qid, t FROM d WHERE dist <= 2"))
+add("g7_topk_within_distance", lambda spark, sf_dir: topk.within_distance(lay(spark, sf_dir, "cosupp_day"), 700, 709, 10, 2), f"WITH {tables_sql('cosupp_day')}, w AS (SELECT * FROM e WHERE t BETWEEN 700 AND 709), pt AS (SELECT src AS u, dst AS v, t FROM w WHERE src < dst UNION SELECT a.src, b.dst, a.t FROM w a JOIN w b ON a.t = b.t AND a.dst = b.src AND a.src < b.dst), val AS (SELECT u, v, CAST(count(*) AS INTEGER) AS value FROM pt GROUP BY 1, 2) SELECT CAST(row_number() OVER (ORDER BY value DESC, u, v) AS INTEGER) AS rank, u, v, value FROM val ORDER BY value DESC, u, v LIMIT 10")
+_TRI = f"WITH {tables_sql('cosupp_day')}, w AS (SELECT * FROM e WHERE t BETWEEN 700 AND 709 AND src < dst), tri AS (SELECT x.t, x.src AS a, x.dst AS b, y.dst AS c FROM w x JOIN w y ON x.t = y.t AND x.dst = y.src JOIN w z ON z.t = x.t AND z.src = x.src AND z.dst = y.dst)"
+add("g8_triangle_first", lambda spark, sf_dir: pattern.when(lay(spark, sf_dir, "cosupp_day"), "triangle", 700, 709), f"{_TRI} SELECT a, b, c, min(t) AS t FROM tri GROUP BY 1, 2, 3")
+add("g9_triangle_topk", lambda spark, sf_dir: pattern.topk(lay(spark, sf_dir, "cosupp_day"), "triangle", 700, 709, 10), f"{_TRI}, val AS (SELECT a, b, c, CAST(count(*) AS INTEGER) AS value FROM tri GROUP BY 1, 2, 3) SELECT CAST(row_number() OVER (ORDER BY value DESC, a, b, c) AS INTEGER) AS rank, a, b, c, value FROM val ORDER BY value DESC, a, b, c LIMIT 10")
+add("g8_star_total", lambda spark, sf_dir: pattern.when(lay(spark, sf_dir, "cosupp_day"), "star-4", 700, 709, "total"), f"WITH {tables_sql('cosupp_day')} SELECT src AS a, CAST(count(*) AS INTEGER) AS n_points FROM (SELECT t, src FROM e WHERE t BETWEEN 700 AND 709 GROUP BY 1, 2 HAVING count(*) >= 4) GROUP BY 1")
+add("g8_wedge_longest", lambda spark, sf_dir: pattern.when(lay(spark, sf_dir, "cosupp_day"), "wedge", 700, 701, "longest"), f"WITH {tables_sql('cosupp_day')}, w AS (SELECT * FROM e WHERE t BETWEEN 700 AND 701), wd AS (SELECT x.t, x.dst AS a, x.src AS b, y.dst AS c FROM w x JOIN w y ON x.t = y.t AND x.src = y.src AND x.dst < y.dst), runs AS (SELECT a, b, c, min(t) AS lo, max(t) AS hi, CAST(max(t) - min(t) + 1 AS INTEGER) AS len FROM (SELECT *, t - row_number() OVER (PARTITION BY a, b, c ORDER BY t) AS g FROM wd) GROUP BY a, b, c, g) SELECT * FROM runs QUALIFY row_number() OVER (PARTITION BY a, b, c ORDER BY len DESC, lo) = 1")
+add("g10_edge_longest", lambda spark, sf_dir: historical.longest_run(graph(spark, sf_dir, "cosupp_week").one_way(), ["src", "dst"]), f"WITH {tables_sql('cosupp_week')}, runs AS (SELECT src, dst, min(t) AS lo, max(t) AS hi, CAST(max(t) - min(t) + 1 AS INTEGER) AS len FROM (SELECT *, t - row_number() OVER (PARTITION BY src, dst ORDER BY t) AS g FROM e WHERE src < dst) GROUP BY src, dst, g) SELECT * FROM runs QUALIFY row_number() OVER (PARTITION BY src, dst ORDER BY len DESC, lo) = 1")
+add("g11_edge_topk", lambda spark, sf_dir: historical.topk(graph(spark, sf_dir, "cosupp_week").one_way(), ["src", "dst"], 20, "continuous"), f"WITH {tables_sql('cosupp_week')}, val AS (SELECT src, dst, max(m) AS value FROM (SELECT src, dst, CAST(count(*) AS INTEGER) AS m FROM (SELECT *, t - row_number() OVER (PARTITION BY src, dst ORDER BY t) AS g FROM e WHERE src < dst) GROUP BY src, dst, g) GROUP BY 1, 2) SELECT CAST(row_number() OVER (ORDER BY value DESC, src, dst) AS INTEGER) AS rank, src, dst, value FROM val ORDER BY value DESC, src, dst LIMIT 20")
+
+# K5 itself, operational time, events.
+add("k5_component_labels", lambda spark, sf_dir: traverse.components(lay(spark, sf_dir, "copart_month"), 24, 33), f"{_all_pairs_sql('copart_month', 24, 33)} SELECT t, u AS node, min(node) AS comp FROM walk GROUP BY 1, 2")
+_FOLLOW = "f AS (SELECT *, CAST(date_diff('hour', TIMESTAMP '2024-01-01', ts) AS INTEGER) AS t, lag(user_id) OVER (PARTITION BY event_type, date_diff('hour', TIMESTAMP '2024-01-01', ts) ORDER BY ts, event_id) AS prev FROM events), o AS (SELECT * FROM f WHERE prev IS NOT NULL AND prev <> user_id)"
+add("s15_user_hour_edges", lambda spark, sf_dir: graph(spark, sf_dir, "user_hour").one_way().select("t", "src", "dst"), f"WITH {_FOLLOW} SELECT DISTINCT t, least(prev, user_id) AS src, greatest(prev, user_id) AS dst FROM o")
+add("s16_operational_edges", lambda spark, sf_dir: sources.ops_n(spark, sf_dir, 50, 2400).one_way().select("t", "src", "dst"), f"WITH {_FOLLOW}, r AS (SELECT CAST((row_number() OVER (ORDER BY ts, event_id) - 1) // 50 AS INTEGER) AS t, value >= 50 AS is_add, least(prev, user_id) AS src, greatest(prev, user_id) AS dst, ts, event_id FROM o), l AS (SELECT src, dst, t, arg_max(is_add, (ts, event_id)) AS is_add FROM r GROUP BY 1, 2, 3), s AS (SELECT *, lead(t, 1, 2401) OVER (PARTITION BY src, dst ORDER BY t) AS until FROM l) SELECT CAST(unnest(range(t, until)) AS INTEGER) AS t, src, dst FROM s WHERE is_add AND until > t")
+add("x_stream_user_hour", streaming.replayed_user_hour, "SELECT CAST(date_diff('hour', TIMESTAMP '2024-01-01', ts) AS INTEGER) AS t, count(*) AS n_events, count(DISTINCT user_id) AS n_users FROM events GROUP BY 1")
+
+# W11-W14: the grid of layouts, index and truth, and the sweep over interval lengths and batch sizes.
+add("w11_grid", metrics.grid)
+add("w12_point_query_layouts", metrics.point_query)
+add("w14_sweep", metrics.sweep)

@@ -13,13 +13,13 @@ def bindings(lay: Layout, motif: str, lo: int, hi: int) -> tuple[DataFrame, list
     """(t, nodes) of each occurrence, each once: edge, wedge, triangle, or star-k by its centre."""
     g = lay.graph
     g.check(lo, hi)
-    e = g.edges.where(F.col("t").between(lo, hi))
+    e = g.edges.where(F.col("t").between(lo, hi)).select("t", "src", "dst")
     one = g.one_way().where(F.col("t").between(lo, hi))
     if motif == "edge":
         return one.select("t", F.col("src").alias("a"), F.col("dst").alias("b")), ["a", "b"]
     if motif == "wedge":
-        x = e.select("t", F.col("src").alias("b"), F.col("dst").alias("a"))
-        y = e.select("t", F.col("src").alias("b"), F.col("dst").alias("c"))
+        x = e.toDF("t", "b", "a")
+        y = e.toDF("t", "b", "c")
         return x.join(y, ["t", "b"]).where("a < c").select("t", "a", "b", "c"), ["a", "b", "c"]
     if motif == "triangle":
         if g.directed:

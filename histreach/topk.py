@@ -35,7 +35,7 @@ def _search(lay: Layout, lo: int, hi: int, k: int, mode: str, ties: str, seeds:
     lay.graph.check(lo, hi)
     life = timeindex.lifetimes(lay, lo, hi)
     bound = "longest_run" if tight and mode == "continuous" else "n_points"
-    order = Window.orderBy(F.desc(bound), "node")
+    order = Window.orderBy(F.desc("bound"), "node")
     # one row an active node; the rank decides the batch
     nodes = cut(life.select("node", F.col(bound).alias("bound")).withColumn("place", F.row_number().over(order.partitionBy(F.lit(0)))))
     if seeds == "k":
