@@ -11,7 +11,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import Prefix, mixed, texts_of
+from .common import Prefix, lean, mixed, texts_of
 from .exchange import MESSAGE, answers, bit_bytes, bits, dealt, from_bits, from_planes, group_starts, message, partitioned, per_group, planes, rows_of
 
 RESULT = "doc_id long, n_words long, n_removed long, kept_text string"
@@ -162,9 +162,9 @@ def find_and_remove(docs: DataFrame, window: int = 50, block: int = 25) -> DataF
         kept = pa.array(kept, pa.binary()).cast(pa.string())
         return pa.table([table.column("doc_id"), pa.array(n_words), pa.array(n_removed), kept], names=["doc_id", "n_words", "n_removed", "kept_text"])
 
-    first = rows.groupBy("pid").applyInArrow(ask, MESSAGE).groupBy("bucket").applyInArrow(match, MESSAGE)
-    second = rows.groupBy("pid").cogroup(first.groupBy("pid")).applyInArrow(extend, MESSAGE).groupBy("bucket").applyInArrow(decide, MESSAGE)
-    return rows.groupBy("pid").cogroup(second.groupBy("pid")).applyInArrow(remove, RESULT)
+    first = rows.groupBy("pid").applyInArrow(lean(ask), MESSAGE).groupBy("bucket").applyInArrow(lean(match), MESSAGE)
+    second = rows.groupBy("pid").cogroup(first.groupBy("pid")).applyInArrow(lean(extend), MESSAGE).groupBy("bucket").applyInArrow(lean(decide), MESSAGE)
+    return rows.groupBy("pid").cogroup(second.groupBy("pid")).applyInArrow(lean(remove), RESULT)
 
 
 def _answers(got: list[tuple], flags: np.ndarray, kind: int) -> pa.Table:

@@ -14,7 +14,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import BYTE_VALUE, Prefix, mixed, sums, texts_of
+from .common import BYTE_VALUE, Prefix, lean, mixed, sums, texts_of
 from .exchange import MESSAGE, answers, bits, dealt, from_bits, from_planes, group_starts, message, partitioned, per_group, planes, rows_of
 
 RESULT = "doc_id long, n_bytes long, n_removed long, n_spans long, kept binary"
@@ -246,6 +246,6 @@ def find_and_remove(docs: DataFrame, length: int = 200) -> DataFrame:
         kept = pa.Array.from_buffers(pa.large_binary(), len(texts), [None, pa.py_buffer(kept_at.astype(np.int64)), pa.py_buffer(np.ascontiguousarray(bytes_[~gone]))])
         return pa.table([table.column("doc_id"), pa.array(np.diff(at)), pa.array(n_removed), pa.array(sums(edge, at - at[0])), kept.cast(pa.binary())], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept"])
 
-    first = rows.groupBy("pid").applyInArrow(ask, MESSAGE).groupBy("bucket").applyInArrow(match, MESSAGE)
-    second = rows.groupBy("pid").cogroup(first.groupBy("pid")).applyInArrow(send, MESSAGE).groupBy("bucket").applyInArrow(order_suffixes, MESSAGE)
-    return rows.groupBy("pid").cogroup(second.groupBy("pid")).applyInArrow(remove, RESULT)
+    first = rows.groupBy("pid").applyInArrow(lean(ask), MESSAGE).groupBy("bucket").applyInArrow(lean(match), MESSAGE)
+    second = rows.groupBy("pid").cogroup(first.groupBy("pid")).applyInArrow(lean(send), MESSAGE).groupBy("bucket").applyInArrow(lean(order_suffixes), MESSAGE)
+    return rows.groupBy("pid").cogroup(second.groupBy("pid")).applyInArrow(lean(remove), RESULT)

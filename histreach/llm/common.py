@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import functools
 import uuid
 from collections.abc import Iterator
 
@@ -171,6 +173,26 @@ def texts_of(batch: pa.RecordBatch | pa.Table, column: str = "text", step: int =
         lo = hi
 
 
+def release() -> None:
+    """Gives freed memory back to the system, as a worker process that is used again would keep it."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
+
+
+def lean(f):
+    """f, with its memory given back after each call."""
+
+    @functools.wraps(f)
+    def run(*args):
+        out = f(*args)
+        release()
+        return out
+
+    return run
+
+
 def sums(flags: np.ndarray, at: np.ndarray) -> np.ndarray:
     """Sum of flags over each range at[r]:at[r + 1]."""
     total = np.zeros(len(flags) + 1, dtype=np.int64)

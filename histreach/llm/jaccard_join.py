@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Prefix, mixed, texts_of, written
+from .common import Prefix, lean, mixed, texts_of, written
 from .exchange import MESSAGE, answers, bits, dealt, from_bits, from_planes, group_starts, message, partitioned, per_group, planes, rows_of
 from .links import components
 
@@ -50,19 +50,21 @@ class Sets:
     """A partition's distinct shingle sets: members sorted within first[i]:first[i + 1], and each row's set."""
 
     def __init__(self, table: pa.Table, width: int, lower: bool):
-        keys, rows, lo_row = [], [], 0
+        keys, rows = [], []
         for lo, hi, texts in texts_of(table):
             words = texts.words(lower)
             prefix, count = Prefix(words.hash), np.diff(words.first)
             whole = np.flatnonzero((count > 0) & (count < width))
             at = np.flatnonzero(words.row[: max(0, len(words.row) - width + 1)] == words.row[width - 1 :])
-            keys += [prefix.rolling(width)[at] if len(at) else np.zeros(0, np.uint64), prefix.of(words.first[whole], words.first[whole + 1]) ^ _SALT]
-            rows += [words.row[at] + lo, whole + lo]
-        key, row = mixed(np.concatenate([*keys, np.zeros(0, np.uint64)])), np.concatenate([*rows, np.zeros(0, np.int64)])
-        order = np.lexsort((key, row))
-        key, row = key[order], row[order]
-        new = group_starts(key) | group_starts(row)
-        key, row = key[new], row[new]
+            key = mixed(np.concatenate([prefix.rolling(width)[at] if len(at) else np.zeros(0, np.uint64), prefix.of(words.first[whole], words.first[whole + 1]) ^ _SALT]))
+            row = np.concatenate([words.row[at], whole])
+            order = np.lexsort((key, row))
+            key, row = key[order], row[order]
+            new = group_starts(key) | group_starts(row)
+            keys.append(key[new])
+            rows.append((row[new] + lo).astype(np.int32))
+        key, row = np.concatenate([*keys, np.zeros(0, np.uint64)]), np.concatenate([*rows, np.zeros(0, np.int32)])
+        del keys, rows
         n = np.bincount(row, minlength=table.num_rows)
         first = np.concatenate([[0], np.cumsum(n)])
         total = np.zeros(len(key) + 1, dtype=np.uint64)
@@ -75,7 +77,7 @@ class Sets:
         self.first = np.concatenate([[0], np.cumsum(self.n)])
         take = np.repeat(first[one] - self.first[:-1], self.n) + np.arange(self.first[-1])
         self.key = key[take]
-        self.set = np.repeat(np.arange(len(one)), self.n)
+        self.set = np.repeat(np.arange(len(one), dtype=np.int32), self.n)
 
     def distinct(self, least: int) -> tuple[np.ndarray, np.ndarray]:
         """Distinct shingles of sets with at least so many, in order; whether more than one set here has each."""
@@ -144,8 +146,8 @@ def links(docs: DataFrame, width: int = 3, percent: int = 90, lower: bool = True
         out.append(_rows(_SUBSET, pid, token=np.concatenate([*token, np.zeros(0, np.uint64)]), sig=np.array(sig, np.uint64), n=np.array(size, np.int64), p=np.array(left, np.int64)))
         return pa.concat_tables(out)
 
-    told = rows.groupBy("pid").applyInArrow(ask, MESSAGE).groupBy("bucket").applyInArrow(count, MESSAGE)
-    found = written(rows.groupBy("pid").cogroup(told.groupBy("pid")).applyInArrow(emit, _FOUND), "shingles")
+    told = rows.groupBy("pid").applyInArrow(lean(ask), MESSAGE).groupBy("bucket").applyInArrow(lean(count), MESSAGE)
+    found = written(rows.groupBy("pid").cogroup(told.groupBy("pid")).applyInArrow(lean(emit), _FOUND), "shingles")
     kind = lambda k, *columns: found.where(F.col("kind") == k).select(*columns)
 
     # Small sets: all that share a subset of c link with the smallest of them, if any two do.
@@ -208,7 +210,7 @@ def verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
                     out.append(sig)
         return pa.table([pa.array(out, pa.int64()), pa.array([lead] * len(out), pa.int64())], names=["a", "b"])
 
-    return members.join(sets, "sig").select("lead", "share", "sig", "body").groupBy("lead", "share").applyInArrow(compare, "a long, b long")
+    return members.join(sets, "sig").select("lead", "share", "sig", "body").groupBy("lead", "share").applyInArrow(lean(compare), "a long, b long")
 
 
 def classes(docs: DataFrame, width: int = 3, percent: int = 90, lower: bool = True) -> DataFrame:

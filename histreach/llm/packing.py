@@ -16,7 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import texts_of, written
+from .common import release, texts_of, written
 from .tokens import encoder, tokenizer_path, with_end
 
 PIECES = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long"
@@ -40,6 +40,7 @@ def pieces(docs: DataFrame, size: int = 2048, end_id: int = 1, path: str | None
                 data = memoryview(np.ascontiguousarray(ids, dtype="<u4")).cast("B")
                 begin = at[:-1][row] + start
                 crc = [zlib.crc32(data[4 * a : 4 * (a + n)]) for a, n in zip(begin.tolist(), length.tolist())]
+                release()
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(lo, hi - lo).take(pa.array(row)), pa.array(start), pa.array(length), pa.array(crc, pa.int64()), pa.array(total[row])], names=[x.split()[0] for x in PIECES.split(", ")])
 
     return docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text").mapInArrow(run, PIECES)
