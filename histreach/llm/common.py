@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import ctypes
-import functools
 import uuid
 from collections.abc import Iterator
 
@@ -184,13 +183,17 @@ def release() -> None:
 def lean(f):
     """f, with its memory given back after each call."""
 
-    @functools.wraps(f)
-    def run(*args):
-        out = f(*args)
+    def one(table: pa.Table) -> pa.Table:
+        out = f(table)
         release()
         return out
 
-    return run
+    def two(left: pa.Table, right: pa.Table) -> pa.Table:
+        out = f(left, right)
+        release()
+        return out
+
+    return one if f.__code__.co_argcount == 1 else two
 
 
 def sums(flags: np.ndarray, at: np.ndarray) -> np.ndarray:
