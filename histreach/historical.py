@@ -25,8 +25,8 @@ def first(rows: DataFrame, keys: list[str]) -> DataFrame:
 def longest_run(rows: DataFrame, keys: list[str]) -> DataFrame:
     """(keys, lo, hi, len): the longest unbroken stretch, the earliest of equal ones; a run open at the end counts."""
     runs = lifespan.points_to_intervals(rows, keys).withColumn("len", (F.col("hi") - F.col("lo") + 1).cast("int"))
-    best = runs.groupBy(*keys).agg(F.max_by(F.struct("lo", "hi", "len"), F.struct("len", -F.col("lo"))).alias("b"))
-    return best.select(*keys, "b.lo", "b.hi", "b.len")
+    best = runs.groupBy(*keys).agg(F.max_by(F.struct("lo", "hi", "len"), F.struct("len", -F.col("lo"))).alias("_best"))
+    return best.select(*keys, "_best.lo", "_best.hi", "_best.len")
 
 
 def total(rows: DataFrame, keys: list[str]) -> DataFrame:
