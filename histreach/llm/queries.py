@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import block_repeats, byte_repeats, decontaminate, jaccard_join, packing, pii, quality, wrappers
+from . import block_repeats, byte_repeats, decontaminate, fixity, jaccard_join, packing, pii, quality, token_files, wrappers
 from .common import documents
 
 
@@ -18,6 +18,14 @@ def op2_word_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", "n_removed", F.sha2(F.col("kept_text").cast("binary"), 256).alias("kept_sha256"))
 
 
+def op3_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_files.counts(documents(spark, sf_dir))
+
+
+def op4_fixity_audit(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fixity.drill(spark.read.parquet(f"{sf_dir}/pages.parquet")).select("page_id", "state")
+
+
 def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.find(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
@@ -43,5 +51,7 @@ def op10_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.score(documents(spark, sf_dir))
 
 
-QUERIES = {f.__name__: f for f in (op1_personal_data, op2_word_repeats, op5_decontamination, op6_main_text, op7_byte_repeats, op8_packing, op9_jaccard_join, op10_quality_rules)}
-ORACLE_SQL: dict[str, str] = {}
+QUERIES = {f.__name__: f for f in (op1_personal_data, op2_word_repeats, op3_token_counts, op4_fixity_audit, op5_decontamination, op6_main_text, op7_byte_repeats, op8_packing, op9_jaccard_join, op10_quality_rules)}
+ORACLE_SQL: dict[str, str] = {
+    "op4_fixity_audit": "SELECT page_id, 'damaged' AS state FROM pages WHERE page_id % 97 = 1 AND length(html) > 0",
+}
