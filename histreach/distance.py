@@ -7,11 +7,12 @@ from pyspark.sql import functions as F
 
 from . import historical, planner, traverse
 from .iterate import cut
-from .storage import Layout
+from .storage import Layout, prepared
 
 
 def per_time(lay: Layout, queries: DataFrame, max_hops: int | None = None) -> DataFrame:
     """(qid, t, dist) where a path exists; the hop at which a traversal first meets the target."""
+    lay = prepared(lay, *planner.span(queries))
     asked = planner.candidates(lay, queries)
     targets = queries.select("qid", F.col("dst").alias("node"))
     seen = traverse.typed(lay, asked.select("qid", "t", F.col("src").alias("node")), max_hops, targets)

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from . import timeindex, traverse
 from .iterate import Counters
-from .storage import Layout
+from .storage import Layout, prepared
 
 KERNELS = ("typed", "labelled", "label_sets", "words", "both_ends", "items", "components")
 
@@ -67,6 +67,7 @@ def reach_times(lay: Layout, queries: DataFrame, use_index: bool | None = None,
     if hi < lo:
         return queries.select("qid", F.col("t_lo").cast("int").alias("t")).limit(0)
     lay.graph.check(lo, hi)
+    lay = prepared(lay, lo, hi)
     asked = candidates(lay, queries) if use_index else expand(queries)
     if counters is not None:
         counters.pruned += expand(queries).count() - asked.count() if use_index else 0

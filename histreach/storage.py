@@ -6,12 +6,13 @@ point; words: 64 points of an edge's life in one number; items: who took part in
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .functions import lifespan
+from .iterate import cut
 from .model import EvolvingGraph
 from .sources import write_by_point
 
@@ -98,6 +99,23 @@ def layout(g: EvolvingGraph, kind: str = "multi", index: bool = True, path: str
     return Layout(kind, g, tables, index, path)
 
 
+def prepared(lay: Layout, lo: int, hi: int) -> Layout:
+    """The layout's tables for lo..hi worked out once, as every hop reads them again; stored layouts stay as they are."""
+    if lay.path:
+        return lay
+    inside = F.col("t").between(lo, hi)
+    words = F.col("w").between(lo // lifespan.WORD, hi // lifespan.WORD)
+    tables = dict(lay.tables)
+    tables["index"] = cut(lay["index"].where(words if lay.kind == "words" else inside))
+    if lay.kind == "items":
+        tables |= {n: cut(lay[n]) for n in ("interaction", "item_index")}
+    else:
+        # a label says all points of an edge's life, so single edges cannot be narrowed to an interval
+        tables["edges"] = cut(lay["edges"] if lay.kind == "single" else lay["edges"].where(words if lay.kind == "words" else inside))
+    graph = replace(lay.graph, nodes=tables["index"], edges=tables["edges"]) if lay.kind == "multi" else lay.graph
+    return replace(lay, tables=tables, graph=graph)
+
+
 def report(layouts: list[Layout]) -> DataFrame:
     """One row a layout: entity nodes, relation edges, time points and links of the index, types, MB on disk."""
     out = None

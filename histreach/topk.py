@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from . import historical, timeindex, traverse
 from .iterate import Counters, cut
-from .storage import Layout
+from .storage import Layout, prepared
 
 
 def _pairs(lay: Layout, comp: DataFrame | None, seeds: DataFrame, done: DataFrame | None, lo: int, hi: int, max_hops: int | None) -> DataFrame:
@@ -33,6 +33,7 @@ def _pairs(lay: Layout, comp: DataFrame | None, seeds: DataFrame, done: DataFram
 
 def _search(lay: Layout, lo: int, hi: int, k: int, mode: str, ties: str, seeds: str, batch: int, max_hops: int | None, tight: bool, counters: Counters | None) -> DataFrame:
     lay.graph.check(lo, hi)
+    lay = prepared(lay, lo, hi)
     life = timeindex.lifetimes(lay, lo, hi)
     bound = "longest_run" if tight and mode == "continuous" else "n_points"
     order = Window.orderBy(F.desc("bound"), "node")

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from .functions import lifespan
 from .iterate import Counters, cut
-from .storage import Layout
+from .storage import Layout, prepared
 
 Step = Callable[[DataFrame], DataFrame]
 
@@ -155,8 +155,8 @@ def components(lay: Layout, lo: int, hi: int) -> DataFrame:
     """
     if lay.graph.directed:
         raise ValueError("components need an undirected graph")
+    lay = prepared(lay, lo, hi) if lay.kind == "multi" else lay
     edges = lay.graph.edges.where(F.col("t").between(lo, hi)).select("t", "src", "dst")
-    edges = cut(edges)
     label = cut(lay.graph.nodes.where(F.col("t").between(lo, hi)).select("t", "node", F.col("node").alias("comp")))
     before = None
     while True:
