@@ -13,14 +13,16 @@ from . import planner
 from .historical import lift
 from .storage import Layout
 
-_SIZE = F.col("t_hi") - F.col("t_lo") + 1
+
+def _size() -> Column:
+    return F.col("t_hi") - F.col("t_lo") + 1
 
 
 def _counted(todo: DataFrame, found: DataFrame, end: int) -> DataFrame:
     """got: points met so far; seen, left: points of the interval passed and to come."""
     got = found.groupBy("qid").agg(F.count("*").alias("got"))
     seen = F.greatest(F.lit(0), F.least(F.lit(end), F.col("t_hi")) - F.col("t_lo") + 1)
-    return todo.join(got, "qid", "left").withColumn("got", F.coalesce("got", F.lit(0))).withColumn("seen", seen).withColumn("left", _SIZE - F.col("seen"))
+    return todo.join(got, "qid", "left").withColumn("got", F.coalesce("got", F.lit(0))).withColumn("seen", seen).withColumn("left", _size() - F.col("seen"))
 
 
 def times(lay: Layout, queries: DataFrame, wave: str | int, done: Column | None, **how) -> DataFrame:
@@ -47,5 +49,5 @@ def some(lay: Layout, queries: DataFrame, wave: str | int = "hop", **how) -> Dat
 def at_least(lay: Layout, queries: DataFrame, wave: str | int = "hop", **how) -> DataFrame:
     """queries.r points or more; r of 0 or less holds always. Stops when r is met or out of reach."""
     done = (F.col("got") >= F.col("r")) | (F.col("got") + F.col("left") < F.col("r"))
-    open_ = queries.where((F.col("r") > 0) & (F.col("r") <= _SIZE))
+    open_ = queries.where((F.col("r") > 0) & (F.col("r") <= _size()))
     return lift(times(lay, open_, wave, done, **how), queries, "at_least")
