@@ -24,7 +24,7 @@ def keep_one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
     """
     found = jaccard_join.classes(docs, SHINGLE, SIMILARITY)
     chosen = written(found.where("n_shingles = 0 or doc_id = component_id").select("doc_id").distinct(), "chosen")
-    named = docs.join(chosen, "doc_id", "left_semi").withColumn("_text", F.xxhash64("text")).dropDuplicates(["doc_id", "_text"]).select(*docs.columns)
+    named = docs.join(chosen.hint("merge"), "doc_id", "left_semi").withColumn("_text", F.xxhash64("text")).dropDuplicates(["doc_id", "_text"]).select(*docs.columns)
     return named.unionByName(docs.where("doc_id is null"))
 
 

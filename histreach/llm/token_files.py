@@ -142,4 +142,5 @@ def counts(docs: DataFrame, end_id: int = 49407, tokenizer: str | None = None, d
     width = np.dtype(dtype).itemsize
     files = kept.groupBy("path").agg((F.max("n_tokens") * width).alias("n_bytes"))
     found = stitch(scan(blocks_of(spark, files, width, block_ids), end_id, dtype, block_ids))
-    return kept.select("path", "ordinal", "doc_id").join(found, ["path", "ordinal"]).select("doc_id", "n_tokens", "start")
+    # merged: the list compresses so well that its size on disk would pass for a small one
+    return kept.select("path", "ordinal", "doc_id").hint("merge").join(found, ["path", "ordinal"]).select("doc_id", "n_tokens", "start")
