@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import tempfile
 import uuid
 from dataclasses import dataclass, field
@@ -19,11 +20,26 @@ def shared(spark: SparkSession) -> str:
 
 
 def scratch(spark: SparkSession, name: str) -> str:
-    return f"{shared(spark)}/{name}-{uuid.uuid4().hex[:12]}"
+    """A new path in the shared folder, removed when the driver ends."""
+    path = f"{shared(spark)}/{name}-{uuid.uuid4().hex[:12]}"
+    atexit.register(_remove, spark, path)
+    return path
+
+
+def _remove(spark: SparkSession, path: str) -> None:
+    try:
+        target = spark._jvm.org.apache.hadoop.fs.Path(path)
+        target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+    except Exception:  # noqa: BLE001 - the session may be gone; the folder's owner cleans it then
+        return
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """A reliable checkpoint, which a lost executor does not take along."""
+    """A reliable checkpoint in the shared folder, there after an executor is lost.
+
+    Shuffle output of the first run is used again while it is written, so only the last stage runs twice; for the many
+    small frontiers of a traversal that is quicker than a written table.
+    """
     shared(df.sparkSession)
     return df.checkpoint()
 
