@@ -196,13 +196,13 @@ def lean(f):
     return one if f.__code__.co_argcount == 1 else two
 
 
-def group_sum(rows: DataFrame) -> DataFrame:
+def group_sum(rows: DataFrame, kind: str = "<f8") -> DataFrame:
     """(slice, n, body): the sums of n and of the float arrays in body for each slice of a vector."""
 
     def add(table: pa.Table) -> pa.Table:
         total = None
         for body in table.column("body"):
-            part = np.frombuffer(body.as_py(), "<f8")
+            part = np.frombuffer(body.as_py(), kind)
             total = part.copy() if total is None else np.add(total, part, out=total)
         return pa.table([table.column("slice").slice(0, 1), pa.array([sum(table.column("n").to_pylist())]), pa.array([total.tobytes()])], names=["slice", "n", "body"])
 
