@@ -8,9 +8,10 @@ from functools import partial
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import distance, historical, metrics, pattern, planner, reach, sources, storage, streaming, timeindex, topk, traverse, when, workload
+from . import distance, historical, metrics, pattern, planner, reach, sources, sqlapi, storage, streaming, timeindex, topk, traverse, when, workload
 from .functions import lifespan
 from .model import EvolvingGraph
+from .operators import joins
 from .storage import Layout
 
 GRAPHS = {"copart_month": sources.copart_month, "cosupp_week": sources.cosupp_week, "cosupp_day": sources.cosupp_day, "trade_day": sources.trade_day, "user_hour": sources.user_hour}
@@ -100,7 +101,7 @@ for _name, _kind, _form in [
 # B1-B5, K1-K6: layouts, kernels and the index, on one workload each.
 for _name, _layout, _kernel, _index in [
     ("b1_single_no_index", "single", "labelled", False), ("b2_single_index", "single", "labelled", True), ("b3_multi_no_index", "multi", "typed", False), ("b4_multi_index", "multi", "typed", True), ("b5_items", "items", "items", True),
-    ("k2_label_sets", "single", "label_sets", True), ("k3_words", "words", "words", True), ("k3_words_no_index", "words", "words", False), ("k5_components", "multi", "components", True), ("k6_both_ends", "words", "both_ends", True),
+    ("k2_label_sets", "single", "label_sets", True), ("k4_items_dated", "items", "items_dated", True), ("k3_words", "words", "words", True), ("k3_words_no_index", "words", "words", False), ("k5_components", "multi", "components", True), ("k6_both_ends", "words", "both_ends", True),
 ]:
     add(f"{_name}_some", partial(_ask, kind="some", form="some", layout=_layout, kernel=_kernel, use_index=_index), answer_sql("some", "some"))
 for _name, _kind, _form, _layout, _kernel in [
@@ -228,7 +229,36 @@ add("s15_user_hour_edges", lambda spark, sf_dir: graph(spark, sf_dir, "user_hour
 add("s16_operational_edges", lambda spark, sf_dir: sources.ops_n(spark, sf_dir, 50, 2400).one_way().select("t", "src", "dst"), f"WITH {_FOLLOW}, r AS (SELECT CAST((row_number() OVER (ORDER BY ts, event_id) - 1) // 50 AS INTEGER) AS t, value >= 50 AS is_add, least(prev, user_id) AS src, greatest(prev, user_id) AS dst, ts, event_id FROM o), l AS (SELECT src, dst, t, arg_max(is_add, (ts, event_id)) AS is_add FROM r GROUP BY 1, 2, 3), s AS (SELECT *, lead(t, 1, 2401) OVER (PARTITION BY src, dst ORDER BY t) AS until FROM l) SELECT CAST(unnest(range(t, until)) AS INTEGER) AS t, src, dst FROM s WHERE is_add AND until > t")
 add("x_stream_user_hour", streaming.replayed_user_hour, "SELECT CAST(date_diff('hour', TIMESTAMP '2024-01-01', ts) AS INTEGER) AS t, count(*) AS n_events, count(DISTINCT user_id) AS n_users FROM events GROUP BY 1")
 
+# Joins over time, and the SQL surface.
+def _overlaps(spark: SparkSession, sf_dir: str) -> DataFrame:
+    runs = lifespan.points_to_intervals(graph(spark, sf_dir, "cosupp_week").one_way(), ["src", "dst"])
+    asked = spark.range(20).selectExpr("id qid", "cast(id * 17 as int) t_lo", "cast(id * 17 + id % 5 as int) t_hi")
+    return joins.interval_overlap(runs, asked).groupBy("qid").agg(F.count("*").alias("n_spans"), F.countDistinct("src", "dst").alias("n_edges"))
+
+
+add("x_interval_join", _overlaps, f"WITH {tables_sql('cosupp_week')}, runs AS (SELECT src, dst, min(t) AS lo, max(t) AS hi FROM (SELECT *, t - row_number() OVER (PARTITION BY src, dst ORDER BY t) AS g FROM e WHERE src < dst) GROUP BY src, dst, g) SELECT qid, count(*) AS n_spans, count(DISTINCT (src, dst)) AS n_edges FROM runs JOIN (SELECT i AS qid, i * 17 AS t_lo, i * 17 + i % 5 AS t_hi FROM range(20) x(i)) ON lo <= t_hi AND hi >= t_lo GROUP BY 1")
+
+
+def _state(spark: SparkSession, sf_dir: str) -> DataFrame:
+    (events,) = sources.load(spark, sf_dir, "events")
+    hour = sources.TimeAxis.calendar("hour", sources.EVENTS_ORIGIN).point(F.col("ts"))
+    ops = events.select("user_id", hour.alias("t"), F.col("event_type").alias("op"))
+    asked = events.select("user_id").distinct().select("user_id", F.explode(F.sequence(F.lit(0), F.lit(700), F.lit(100))).alias("at"))
+    return joins.state_at(ops, asked, ["user_id"])
+
+
+add("x_state_at", _state, "WITH o AS (SELECT user_id, CAST(date_diff('hour', TIMESTAMP '2024-01-01', ts) AS INTEGER) AS t, max(event_type) AS op FROM events GROUP BY 1, 2), a AS (SELECT DISTINCT user_id, CAST(i AS INTEGER) AS at FROM events, range(0, 701, 100) r(i)) SELECT a.user_id, a.at, o.op AS state FROM a ASOF LEFT JOIN o ON a.user_id = o.user_id AND a.at >= o.t")
+
+
+def _sql_lifespans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    sqlapi.register(spark)
+    storage.layout(graph(spark, sf_dir, "cosupp_week"), "single").register()
+    return spark.sql("SELECT src, dst, lo, hi FROM hr_edges, LATERAL lifespan_intervals(label) WHERE src < dst AND label_has(label, 100)")
+
+
+add("x_sql_lifespan_intervals", _sql_lifespans, f"WITH {tables_sql('cosupp_week')}, runs AS (SELECT src, dst, min(t) AS lo, max(t) AS hi FROM (SELECT *, t - row_number() OVER (PARTITION BY src, dst ORDER BY t) AS g FROM e WHERE src < dst) GROUP BY src, dst, g) SELECT * FROM runs WHERE (src, dst) IN (SELECT (src, dst) FROM e WHERE t = 100)")
+
 # W11-W14: the grid of layouts, index and truth, and the sweep over interval lengths and batch sizes.
-add("w11_grid", metrics.grid)
+add("w11_grid", partial(metrics.grid, kinds=("some",)))
 add("w12_point_query_layouts", metrics.point_query)
 add("w14_sweep", metrics.sweep)

@@ -12,7 +12,7 @@ from . import timeindex, traverse
 from .iterate import Counters
 from .storage import Layout, prepared
 
-KERNELS = ("typed", "labelled", "label_sets", "words", "both_ends", "items", "components")
+KERNELS = ("typed", "labelled", "label_sets", "words", "both_ends", "items", "items_dated", "components")
 
 
 def choose(lay: Layout) -> str:
@@ -94,6 +94,7 @@ def reach_times(lay: Layout, queries: DataFrame, use_index: bool | None = None,
             "labelled": lambda: traverse.labelled(lay, seeds, "per_instant", targets=stop, counters=counters),
             "label_sets": lambda: traverse.labelled(lay, seeds, "time_set", counters=counters),
             "items": lambda: traverse.via_items(lay, seeds, targets=stop, counters=counters),
+            "items_dated": lambda: traverse.via_items(lay, seeds, "before", targets=stop, counters=counters),
         }[kernel]()
         found = walk.join(targets, ["qid", "node"], "left_semi").select("qid", "t")
     return found.select("qid", "t").union(own).distinct()
