@@ -35,8 +35,12 @@ def keep_clean_of_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -
 
 
 def hide_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents, each span of personal data replaced by its kind."""
-    return pii.redact(docs)
+    """All documents, each span of personal data replaced by its kind; n_chars follows the text."""
+    hidden = pii.redact(docs)
+    if "n_chars" not in docs.columns:
+        return hidden
+    length = F.coalesce(F.length("text").cast("long"), F.col("n_chars"))
+    return hidden.withColumn("n_chars", length).select(*docs.columns)
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
