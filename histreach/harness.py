@@ -259,6 +259,6 @@ def _sql_lifespans(spark: SparkSession, sf_dir: str) -> DataFrame:
 add("x_sql_lifespan_intervals", _sql_lifespans, f"WITH {tables_sql('cosupp_week')}, runs AS (SELECT src, dst, min(t) AS lo, max(t) AS hi FROM (SELECT *, t - row_number() OVER (PARTITION BY src, dst ORDER BY t) AS g FROM e WHERE src < dst) GROUP BY src, dst, g) SELECT * FROM runs WHERE (src, dst) IN (SELECT (src, dst) FROM e WHERE t = 100)")
 
 # W11-W14: the grid of layouts, index and truth, and the sweep over interval lengths and batch sizes.
-add("w11_grid", partial(metrics.grid, kinds=("some",)))
+add("w11_grid", partial(metrics.grid, kinds=("some",), per_class=100, windows=1))
 add("w12_point_query_layouts", metrics.point_query)
 add("w14_sweep", metrics.sweep)

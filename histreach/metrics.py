@@ -29,7 +29,7 @@ def _graph(spark: SparkSession, sf_dir: str, name: str):
     return graph(spark, sf_dir, name), spark.read.parquet(f"{sf_dir}/{_NODES[name]}.parquet").count()
 
 
-def grid(spark: SparkSession, sf_dir: str, kinds: tuple[str, ...] = ("at", "every", "some"), per_class: int = 250) -> DataFrame:
+def grid(spark: SparkSession, sf_dir: str, kinds: tuple[str, ...] = ("at", "every", "some"), per_class: int = 250, windows: int = 2) -> DataFrame:
     """Per kind, way and truth: the mean time of a query in its batch, with what the traversals touched.
 
     The batch of each truth value is picked from a pool over several windows, as many of each as the pool has.
@@ -40,7 +40,7 @@ def grid(spark: SparkSession, sf_dir: str, kinds: tuple[str, ...] = ("at", "ever
         g, nodes = _graph(spark, sf_dir, workload.SETTINGS[kind][0])
         g = g.cached()
         layouts = {k: storage.layout(g, k) for k in ("single", "multi", "words")}
-        pool = cut(workload.pool(spark, nodes, kind, range(0, 20, 10)))
+        pool = cut(workload.pool(spark, nodes, kind, range(0, 10 * windows, 10)))
         truth = cut(workload.balanced(_truth(forms[kind], kind, layouts["multi"], pool), per_class))
         for value in (True, False):
             batch = cut(pool.join(truth.where(F.col("reachable") == value), "qid", "left_semi"))
