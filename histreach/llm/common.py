@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 #: White space between words (space, tab, line feed, vertical tab, form feed, carriage return).
 WHITE_SPACE = (32, 9, 10, 11, 12, 13)
 #: Most bytes of text that one vectorised step holds; a longer text makes a step of its own.
-STEP_BYTES = 2 << 20
+STEP_BYTES = 1 << 20
 
 _IS_SPACE = np.zeros(256, dtype=bool)
 _IS_SPACE[list(WHITE_SPACE)] = True

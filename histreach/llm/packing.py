@@ -30,7 +30,7 @@ def pieces(docs: DataFrame, size: int = 2048, end_id: int = 1, path: str | None
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words = encoder(path)
         for batch in batches:
-            for lo, hi, texts in texts_of(batch, step=4 << 20):
+            for lo, hi, texts in texts_of(batch, step=2 << 20):
                 ids, at = with_end(*words.encode(texts), end_id)
                 total = np.diff(at)
                 many = -(-total // size)

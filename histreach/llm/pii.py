@@ -19,7 +19,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import texts_of
+from .common import release, texts_of
 
 # The base patterns and the order of their kinds.
 BASE_KINDS = ("email", "ip", "card", "phone")
@@ -318,6 +318,7 @@ def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", weight
                     added[r] = len(more)
                 names = [x.split()[0] for x in SCHEMA.split(", ")]
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id").slice(lo, n), *map(pa.array, counts), pa.array(digest, pa.string()), pa.array(listed, pa.string()), pa.array(added)], names=names)
+            release()
 
     return docs.selectExpr(f"cast(`{id_col}` as long) doc_id", f"cast(`{text_col}` as string) text").mapInArrow(run, SCHEMA)
 
@@ -352,5 +353,6 @@ def redact(docs: DataFrame, text_col: str = "text", weights: dict | None = None)
                     continue
                 new = [redacted_text(v, weights) if r in read and (v := column[lo + r].as_py()) is not None else column[lo + r].as_py() for r in range(hi - lo)]
                 yield batch.slice(lo, hi - lo).set_column(index, batch.schema.field(index), pa.array(new, column.type))
+            release()
 
     return docs.mapInArrow(run, docs.schema)

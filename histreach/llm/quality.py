@@ -10,7 +10,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .common import Texts, mixed, sums, texts_of
+from .common import Texts, mixed, release, sums, texts_of
 
 SCHEMA = "doc_id long, n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, base_failed boolean, kept boolean, dup_line_chars long, dup_ngram_chars long, top_ngram_chars long"
 _SYMBOLS = np.zeros(256, dtype=bool)
@@ -118,6 +118,7 @@ def score(docs: DataFrame, limits: Limits = Limits(), id_col: str = "doc_id", te
             for lo, hi, texts in texts_of(batch):
                 out = measures(texts, limits) | {"doc_id": batch.column("doc_id").slice(lo, hi - lo)}
                 yield pa.RecordBatch.from_arrays([x if isinstance(x := out[c], pa.Array) else pa.array(x) for c in names], names=names)
+            release()
 
     return docs.selectExpr(f"cast(`{id_col}` as long) doc_id", f"cast(`{text_col}` as string) text").mapInArrow(run, SCHEMA)
 
@@ -130,5 +131,6 @@ def good(docs: DataFrame, limits: Limits = Limits()) -> DataFrame:
         for batch in batches:
             for lo, hi, texts in texts_of(batch):
                 yield batch.slice(lo, hi - lo).filter(pa.array(measures(texts, limits)["kept"]))
+            release()
 
     return docs.mapInArrow(run, docs.schema).select(*columns)

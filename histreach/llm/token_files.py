@@ -44,7 +44,7 @@ def write_flat(docs: DataFrame, folder: str, end_id: int, tokenizer: str | None
         ids: list = []
         with store.open_output_stream(f"{root}/{name}") as out:
             for batch in batches:
-                for lo, hi, texts in texts_of(batch, step=4 << 20):
+                for lo, hi, texts in texts_of(batch, step=2 << 20):
                     flat, _ = with_end(*encoder(tokenizer).encode(texts), end_id)
                     out.write(np.ascontiguousarray(flat, dtype=dtype).tobytes())
                     n_tokens += len(flat)

@@ -14,7 +14,7 @@ import pandas as pd
 from .common import Texts
 
 #: Most words whose ids are kept; beyond it the store starts anew.
-STORE_WORDS = 2_000_000
+STORE_WORDS = 800_000
 _OPEN: dict[str, "WordEncoder"] = {}
 
 
