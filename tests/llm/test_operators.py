@@ -357,6 +357,38 @@ def test_decontamination(spark, empty):
     assert decontaminate.find(empty, bench).count() == 0 and decontaminate.find(docs, bench.limit(0)).count() == 0
 
 
+def test_decontamination_misses_no_pair_that_the_checks_confirm(spark):
+    """Against the checks run on every passage and item; a leak here fills less than half of its passages."""
+    import numpy as np
+
+    r = random.Random(11)
+    word = lambda: "".join(r.choice("abcdefghijklmnopqrst") for _ in range(r.randint(3, 8)))
+    vocabulary = [word() for _ in range(250)]
+    items = [[r.choice(vocabulary) for _ in range(r.choice([5, 6, 8, 11, 15, 24, 40]))] for _ in range(60)]
+    texts = []
+    for d in range(200):
+        w = [r.choice(vocabulary) for _ in range(r.randint(0, 300))]
+        leak = list(items[d % 60])
+        for _ in range(d // 60 * len(leak) // 9):
+            leak[r.randrange(len(leak))] = word()
+        at = r.randint(0, len(w))
+        texts.append(" ".join(w[:at] + leak + w[at:]))
+    want = set()
+    known = [(i, decontaminate._words_of(" ".join(w))) for i, w in enumerate(items)]
+    known = [(i, decontaminate.Item(w), decontaminate.Item(w[-5:])) for i, w in known]
+    for d, text in enumerate(texts):
+        hashes = decontaminate._words_of(text)
+        for i, item, answer in known:
+            for at in range(0, len(hashes), decontaminate.HALF):
+                said = decontaminate.confirm(item, answer, hashes, at, 0.7)
+                if said and (said[1] >= 0.5 or said[0] >= 0.9 * item.size):
+                    want.add((d, i))
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    bench = spark.createDataFrame([(i, " ".join(w)) for i, w in enumerate(items)], "item_id long, text string")
+    got = {(x.doc_id, x.item_id) for x in decontaminate.find(docs, bench).collect()}
+    assert got == want and len(want) >= 120
+
+
 PAGE = "<!DOCTYPE html><html><head><title>T{i}</title><style>p{{}}</style><script>var t='</p>';</script></head><body><header>Site</header><nav><ul><li><a href='/'>Home</a></li><li><a>More</a></li></ul></nav><div class='cookie-notice'>We use cookies {i}</div><article><h1>Title {i}</h1><p>First &amp; {a}\n  text<br>more<p>Second {b} <script>x()</script><b>bold</b><aside>Related {i}</aside><div class='ad'>Buy {i}</div><ul><li>one {i}<li>two</ul><form><input>Send {i}</form><section id='comments'><p>Nice {i}</p></section></article><footer>&copy; {i}</footer></body></html>"
 
 
