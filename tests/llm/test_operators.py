@@ -389,6 +389,23 @@ def test_decontamination_misses_no_pair_that_the_checks_confirm(spark):
     assert got == want and len(want) >= 120
 
 
+def test_decontamination_of_short_items_and_frequent_words(spark):
+    r = random.Random(12)
+    common = ["the", "of", "and", "to", "in", "is"]
+    rare = ["".join(r.choice("abcdefghijklmnopqrst") for _ in range(7)) for _ in range(4000)]
+    texts = [" ".join(r.choice(common) if r.random() < 0.6 else r.choice(rare) for _ in range(200)) for _ in range(300)]
+    frequent = "to the of the in and and is of to to of in is is the the and"
+    texts[7] += " " + frequent
+    texts[8] += " Zwei kurze, Worte"
+    texts[9] += " Worte kurze zwei kurze andere Worte"
+    texts[10] += " einzeln"
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    bench = spark.createDataFrame([(1, frequent), (2, "zwei kurze Worte"), (3, "Einzeln")], "item_id long, text string")
+    got = {(x.doc_id, x.item_id): x.cosine for x in decontaminate.find(docs, bench).collect()}
+    assert {(7, 1), (8, 2), (10, 3)} <= set(got) and {d for d, i in got if i > 1} == {8, 10}
+    assert got[7, 1] > 0
+
+
 PAGE = "<!DOCTYPE html><html><head><title>T{i}</title><style>p{{}}</style><script>var t='</p>';</script></head><body><header>Site</header><nav><ul><li><a href='/'>Home</a></li><li><a>More</a></li></ul></nav><div class='cookie-notice'>We use cookies {i}</div><article><h1>Title {i}</h1><p>First &amp; {a}\n  text<br>more<p>Second {b} <script>x()</script><b>bold</b><aside>Related {i}</aside><div class='ad'>Buy {i}</div><ul><li>one {i}<li>two</ul><form><input>Send {i}</form><section id='comments'><p>Nice {i}</p></section></article><footer>&copy; {i}</footer></body></html>"
 
 
