@@ -419,6 +419,18 @@ def test_main_text(spark):
     assert (got[100], got[101], got[102], got[103]) == ("", "", "plain words", "a\n\nb <i>")
 
 
+def test_main_text_of_several_elements(spark):
+    split = "<body><nav>Home</nav><h1>Title {i}</h1><div>First {a}</div><div>Second {i} text</div><div>Third {a} {i}</div><footer>End</footer></body>"
+    two = "<body><main><article><p>One {a}</p></article><article><p>Two {i}</p></article></main><section id='comments'><article><p>Nice {i}</p></article></section></body>"
+    rows = [(i, f"http://split/{i}", split.format(i=i, a="alpha " * (i + 3))) for i in range(12)]
+    rows += [(100 + i, f"http://two/{i}", two.format(i=i, a="alpha " * (i + 3))) for i in range(12)]
+    got = {r.page_id: r.text.split("\n\n") for r in wrappers.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    for i in range(12):
+        a = " ".join(["alpha"] * (i + 3))
+        assert got[i] == [f"Title {i}", f"First {a}", f"Second {i} text", f"Third {a} {i}"]
+        assert got[100 + i] == [f"One {a}", f"Two {i}"]
+
+
 def test_wrapper_finds_groups_and_slots():
     said = wrappers.wrapper_of([PAGE.format(i=i, a=f"x{i}" * 40, b="y" * i) for i in range(2, 6)])
     assert said["main"] == "article"
