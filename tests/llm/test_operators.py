@@ -431,6 +431,24 @@ def test_main_text_of_several_elements(spark):
         assert got[100 + i] == [f"One {a}", f"Two {i}"]
 
 
+def test_own_texts_are_those_of_all_pages(spark):
+    page = "<body><article><h1>T {i}</h1><h2>Method</h2><div>{note}</div><p>Enjoy</p><section>Print this</section><p>{a} {i}</p></article></body>"
+    rows = [(i, f"http://one/{i}", page.format(i=i, a="word " * (i + 2), note="Serves four" if i % 40 else "Serves two")) for i in range(200)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    got = {r.page_id: r.text.split("\n\n") for r in wrappers.extract(df).collect()}
+    for i in range(200):
+        a = " ".join(["word"] * (i + 2))
+        assert got[i] == [f"T {i}", "Method", "Serves four" if i % 40 else "Serves two", "Enjoy", f"{a} {i}"]
+
+
+def test_wrapper_of_long_pages():
+    def page(i):
+        return "<body><article>" + "".join(f"<{'bdi'[k % 3]}>x {k}</{'bdi'[k % 3]}><{'uqsa'[k * k % 4]}>y {k * i}</{'uqsa'[k * k % 4]}>" for k in range(150)) + "<div>Print</div></article></body>"
+
+    said = wrappers.wrapper_of([page(i) for i in range(1, 6)])
+    assert said["main"] == "article" and "Print" in said["own"]
+
+
 def test_wrapper_finds_groups_and_slots():
     said = wrappers.wrapper_of([PAGE.format(i=i, a=f"x{i}" * 40, b="y" * i) for i in range(2, 6)])
     assert said["main"] == "article"
