@@ -441,6 +441,12 @@ def test_own_texts_are_those_of_all_pages(spark):
         assert got[i] == [f"T {i}", "Method", "Serves four" if i % 40 else "Serves two", "Enjoy", f"{a} {i}"]
 
 
+def test_own_texts_may_be_long():
+    note = "This text is the same on all pages of the host and longer than eighty characters, as notices of rights are."
+    said = wrappers.wrapper_of([f"<body><article><h1>T {i}</h1><p>{'word ' * (i + 20)}</p><section>{note}</section></article></body>" for i in range(5)])
+    assert said["own"] == [note]
+
+
 def test_wrapper_of_long_pages():
     def page(i):
         return "<body><article>" + "".join(f"<{'bdi'[k % 3]}>x {k}</{'bdi'[k % 3]}><{'uqsa'[k * k % 4]}>y {k * i}</{'uqsa'[k * k % 4]}>" for k in range(150)) + "<div>Print</div></article></body>"
