@@ -106,7 +106,7 @@ def features(text: str, lo: int, hi: int, tokens: int) -> list[str] | None:
     """Of the whole span; None where no entity can be."""
     span = text[lo:hi]
     digits = _only_digits(span)
-    if len(span) > 120 or not (digits or "@" in span or "at)" in span or "at]" in span):
+    if len(span) > 120 and tokens > 1 or not (digits or "@" in span or "at)" in span or "at]" in span):
         return None
     first, last = span[0], span[-1]
     if not (first.isalnum() or first in "+(") or not last.isalnum():

@@ -123,6 +123,11 @@ def test_personal_data_field_generalises():
     assert pii.redacted_text(text, weights) == 'set token = "[SECRET]" in version 4.0 of 2021-03-04'
 
 
+def test_long_secret_of_one_token():
+    secret = hashlib.sha512(b"x").hexdigest()
+    assert pii.redacted_text(f'set token = "{secret}" in version 4.0', pii.trained()) == 'set token = "[SECRET]" in version 4.0'
+
+
 def test_field_maximises_over_all_segmentations():
     """The dynamic programme against every segmentation of a short stretch."""
     weights = pii.trained()
