@@ -31,10 +31,12 @@ _CARD = re.compile(r"[0-9](?:[\x20-]?[0-9]){12,}")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 
-#: Longest entity, in tokens; other tokens stand alone.
-MOST_TOKENS = 16
+#: Longest entity, in tokens, and in characters where it has more than one token; other tokens stand alone.
+MOST_TOKENS, MOST_CHARS = 16, 120
 _TOKEN = re.compile(r"[^\W_]+|[^\s\w]|_")
-_ACTIVE = re.compile(r"\S*[0-9@]\S*|[(\[]at[)\]]")
+_RUN = re.compile(r"\S+")
+_DIGIT_OR_AT = re.compile(r"[0-9@]")
+_MASKED_AT = re.compile(r"[(\[]at[)\]]")
 _HEX = re.compile(r"[0-9a-f]+|[0-9A-F]+")
 _KEY_HEAD = re.compile(r"(?i)(token|secret|password|passwd|api_?key|access_?key|bearer|key)[\"']?\s*[:=]?\s*[\"']?$")
 _CALL_HEAD = re.compile(r"(?i)(tel|phone|call|mobile|fax|telefon|tél)\W*$")
@@ -75,7 +77,7 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
         for i in range(0, len(numbers) - len(numbers) % 4, 4):
             four = numbers[i : i + 4]
             end = place + sum(map(len, four)) + 3
-            if all(len(x.lstrip("0")) <= 3 and int(x) <= 255 for x in four):
+            if all(len(x := part.lstrip("0")) <= 3 and int(x or 0) <= 255 for part in four):
                 out.append(("ip", place, end))
             place = end + 1
     for m in _CARD.finditer(text):
@@ -104,9 +106,11 @@ def _shape(span: str) -> str:
 
 def features(text: str, lo: int, hi: int, tokens: int) -> list[str] | None:
     """Of the whole span; None where no entity can be."""
+    if tokens > 1 and hi - lo > MOST_CHARS:
+        return None
     span = text[lo:hi]
     digits = _only_digits(span)
-    if len(span) > 120 and tokens > 1 or not (digits or "@" in span or "at)" in span or "at]" in span):
+    if not (digits or "@" in span or "at)" in span or "at]" in span):
         return None
     first, last = span[0], span[-1]
     if not (first.isalnum() or first in "+(") or not last.isalnum():
@@ -126,7 +130,7 @@ def features(text: str, lo: int, hi: int, tokens: int) -> list[str] | None:
     if "@" in span or re.search(r"[(\[]at[)\]]", span):
         out.append(f"mailish={bool(re.search(r'\.[A-Za-z]{2,}$', span))},{span.count('@')},{' ' in span}")
     if letters == 0 and span.count(".") == 3 and n:
-        out.append(f"quad={all(x.isdigit() and int(x[-9:]) < 256 for x in span.split('.'))}")
+        out.append(f"quad={all(x.isascii() and x.isdigit() and int(x[-9:]) < 256 for x in span.split('.'))}")
     if span.isalnum() and len(span) >= 16:
         out.append(f"key={bool(_HEX.fullmatch(span))},{min(len(span) // 8, 6)},{bool(letters and n)}")
     if _KEY_HEAD.search(before):
@@ -254,11 +258,19 @@ def trained(n: int = 360, rounds: int = 8, seed: int = 11) -> dict:
     return dict(weights)
 
 
+def active(text: str) -> Iterator[tuple[int, int]]:
+    """Runs without white space that hold a digit or an at sign, and masked at signs elsewhere; linear in the text."""
+    for run in _RUN.finditer(text):
+        if _DIGIT_OR_AT.search(text, *run.span()):
+            yield run.span()
+        else:
+            yield from (m.span() for m in _MASKED_AT.finditer(text, *run.span()))
+
+
 def field_spans(text: str, weights: dict) -> list[tuple[str, int, int]]:
     """The best segmentation around everything that holds a digit or an at sign."""
     out, stretches = [], []
-    for m in _ACTIVE.finditer(text):
-        lo, hi = m.start(), m.end()
+    for lo, hi in active(text):
         for _ in range(2):  # two words on either side
             lo = text.rfind(" ", max(0, lo - 40), max(0, lo - 1)) + 1 or max(0, lo - 40)
             hi = k if (k := text.find(" ", hi + 1, hi + 40)) > 0 else min(len(text), hi + 40)
@@ -296,7 +308,8 @@ def find(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", weight
     """Counts and spans of each document; a map without a shuffle.
 
     A null text is empty and has no span; null ids stay null; repeated rows are searched each by itself; other
-    columns are not read; an empty table gives an empty result; offsets are code points of the whole text.
+    columns are not read; an empty table gives an empty result; offsets are code points of the whole text. Base spans
+    have any length; a span that the field adds is one token of any length, or up to 16 tokens and 120 characters.
     """
     weights = trained() if weights is None else weights
 
@@ -339,7 +352,11 @@ def redacted_text(text: str, weights: dict) -> str:
 
 
 def redact(docs: DataFrame, text_col: str = "text", weights: dict | None = None) -> DataFrame:
-    """docs with each span replaced by its kind in brackets; overlapping spans become one. A null text stays null."""
+    """docs with each span replaced by its kind in brackets; overlapping spans become one.
+
+    A null text stays null, an empty one empty; repeated rows are read each by itself; other columns, whatever their names,
+    pass unchanged; an empty table gives an empty one.
+    """
     weights = trained() if weights is None else weights
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

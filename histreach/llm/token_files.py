@@ -17,7 +17,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .common import release, shared_path, texts_of, written
-from .tokens import encoder, tokenizer_path, with_end
+from .tokens import encoder, tokenizer_path, vocabulary_end, with_end
 
 FILES = "path string, n_tokens long, first_doc long, n_docs long"
 ENDS = "path string, block long, n_ends long, first_end long, last_end long, n_ids long, body binary"
@@ -32,7 +32,7 @@ def opened(path: str) -> tuple[fs.FileSystem, str]:
 def write_flat(docs: DataFrame, folder: str, end_id: int, tokenizer: str | None = None, dtype: str = "<u2") -> DataFrame:
     """Token files in a shared folder, one for each task, and a list of them. A null text is an empty document.
 
-    A task that runs again writes under a new name; only the files that the list names count.
+    end_id must be an id that no text gives (separator() names one). A task that runs again writes under a new name; only the files that the list names count.
     """
     tokenizer = tokenizer or tokenizer_path()
 
@@ -131,13 +131,27 @@ def listed(spark: SparkSession, folder: str) -> DataFrame:
     return spark.read.format("binaryFile").load(folder).select("path", F.col("length").alias("n_bytes"))
 
 
-def counts(docs: DataFrame, end_id: int = 49407, tokenizer: str | None = None, dtype: str = "<u2", block_ids: int = BLOCK_IDS) -> DataFrame:
+def separator(tokenizer: str | None, dtype: str, end_id: int | None = None) -> int:
+    """An id that no text can give: the first one behind the vocabulary, special tokens counted, unless end_id names one.
+
+    The text of a special token is encoded as that token, so an id of the vocabulary would end a document early; such an
+    id, or one that dtype cannot hold, is refused.
+    """
+    ids = vocabulary_end(tokenizer or tokenizer_path())
+    end_id = ids if end_id is None else end_id
+    if end_id < ids or end_id > np.iinfo(dtype).max:
+        raise ValueError(f"{end_id} cannot divide documents: texts have ids below {ids}, and {dtype} ends at {np.iinfo(dtype).max}")
+    return end_id
+
+
+def counts(docs: DataFrame, end_id: int | None = None, tokenizer: str | None = None, dtype: str = "<u2", block_ids: int = BLOCK_IDS) -> DataFrame:
     """doc_id, n_tokens (the separator counted) and start of each document, read back from flat files by scan.
 
-    A null or empty text is a separator alone; repeated rows are documents of their own; a null id stays null; other
+    The separator lies outside the vocabulary, so texts that hold a special token's text count it like any other. A null or empty text is a separator alone; repeated rows are documents of their own; a null id stays null; other
     columns are not read; an empty table gives an empty result; a document may be longer than many blocks.
     """
     spark = docs.sparkSession
+    end_id = separator(tokenizer, dtype, end_id)
     kept = written(write_flat(docs, shared_path(spark, "tokens"), end_id, tokenizer, dtype), "token-files")
     width = np.dtype(dtype).itemsize
     files = kept.groupBy("path").agg((F.max("n_tokens") * width).alias("n_bytes"))

@@ -75,6 +75,13 @@ class WordEncoder:
         return ids, total[words.first]
 
 
+def vocabulary_end(path: str) -> int:
+    """One more than the largest id, special tokens counted."""
+    from tokenizers import Tokenizer
+
+    return max(Tokenizer.from_file(path).get_vocab(with_added_tokens=True).values()) + 1
+
+
 def encoder(path: str) -> WordEncoder:
     if path not in _OPEN:
         _OPEN[path] = WordEncoder(path)

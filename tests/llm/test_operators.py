@@ -128,6 +128,19 @@ def test_long_secret_of_one_token():
     assert pii.redacted_text(f'set token = "{secret}" in version 4.0', pii.trained()) == 'set token = "[SECRET]" in version 4.0'
 
 
+def test_personal_data_in_long_unbroken_text():
+    import time
+
+    weights = pii.trained()
+    assert pii.base_spans("0" * 5000 + "1.2.3.4") == [("ip", 0, 5007)] and pii.base_spans("1.2.3." + "9" * 5000) == []
+    began = time.perf_counter()
+    for c in ("a", "(", "1", "é"):
+        pii.spans_of(c * 1_000_000, weights)
+    assert time.perf_counter() - began < 20
+    assert list(pii.active("x ab(at)c.d 7 (at)9 yy")) == [(4, 8), (12, 13), (14, 19)]
+    pii.spans_of("1.2.3.² and ٣.1.1.1", weights)
+
+
 def test_field_maximises_over_all_segmentations():
     """The dynamic programme against every segmentation of a short stretch."""
     weights = pii.trained()
@@ -300,6 +313,23 @@ def test_token_counts(corpus, empty, block):
     assert token_files.counts(empty).count() == 0
 
 
+def test_token_counts_with_the_text_of_special_tokens(spark):
+    from tokenizers import Tokenizer
+
+    tokenizer = Tokenizer.from_file(tokenizer_path())
+    texts = ["a b", "x <|endoftext|> y", "z z z z", "w", "<|endoftext|><|endoftext|>", None]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1)
+    got = {r.doc_id: (r.n_tokens, r.start) for r in token_files.counts(docs, block_ids=3).collect()}
+    want, at = {}, 0
+    for i, t in enumerate(texts):
+        n = len(tokenizer.encode(t or "", add_special_tokens=False).ids) + 1
+        want[i], at = (n, at), at + n
+    assert got == want
+    for end_id, dtype in ((49407, "<u2"), (1 << 16, "<u2")):
+        with pytest.raises(ValueError):
+            token_files.counts(docs, end_id, dtype=dtype)
+
+
 def test_file_that_ends_without_separator(spark, tmp_path):
     import numpy as np
 
