@@ -281,16 +281,96 @@ def test_packing(corpus, empty):
     assert packing.pack(empty).count() == 0
 
 
+def item_by_item(histogram, size):
+    """Fills of the packs when each item goes to the shortest pack, a new one while fewer are open than all tokens need."""
+    most = -(-sum(k * v for k, v in histogram.items()) // size)
+    room, todo = [], collections.Counter(histogram)
+    while todo:
+        length = max(todo)
+        todo[length] -= 1
+        if not todo[length]:
+            del todo[length]
+        best = max(range(len(room)), key=lambda i: room[i], default=None)
+        if best is not None and room[best] >= length:
+            room[best] -= length
+        elif len(room) < most:
+            room.append(size - length)
+        else:
+            todo[length - room[best]] += 1
+            room[best] = 0
+    return sorted(size - r for r in room)
+
+
+def filled(segments):
+    fill, parts = collections.Counter(), collections.defaultdict(list)
+    for whole, rank, count, start, length, per, first, offset in segments.tolist():
+        for k in range(count):
+            s, o = first + k // per, offset + k % per * length
+            parts[s].append((o, length))
+            fill[s] += length
+    for s, spans in parts.items():  # without gaps
+        at = 0
+        for o, n in sorted(spans):
+            assert o == at
+            at += n
+    return fill
+
+
+@pytest.mark.parametrize("histogram", [{100: 1000}, {1: 1000}, {700: 300, 600: 300}, {1000: 10, 30: 5000}, {1100: 50}, {2048: 3, 1: 1}, {}])
+def test_plan_leaves_little_padding(histogram):
+    fill = filled(packing.plan(histogram, 2048))
+    total = sum(k * v for k, v in histogram.items())
+    assert len(fill) == -(-total // 2048) and sum(fill.values()) == total and all(n <= 2048 for n in fill.values())
+
+
 def test_plan_is_shortest_pack_first():
-    histogram = {7: 3, 5: 4, 3: 5, 1: 20}
-    segments = packing.plan(histogram, 10)
-    room = collections.Counter()
-    for length, _, count, first, offset in segments.tolist():
-        for s in range(first, first + count):
-            assert offset + length <= 10
-            room[s] += length
-    assert sum(room.values()) == sum(k * v for k, v in histogram.items()) and max(room.values()) <= 10
-    assert {length: sum(c for n, _, c, _, _ in segments.tolist() if n == length) for length in histogram} == histogram
+    r = random.Random(3)
+    for _ in range(300):
+        size = r.choice([10, 16, 40])
+        histogram = {r.randint(1, size): r.randint(1, 30) for _ in range(r.randint(1, 8))}
+        segments = packing.plan(histogram, size)
+        fill = filled(segments)
+        assert sorted(fill.values()) == item_by_item(histogram, size), (histogram, size)
+        # every rank of every length is placed once, whole or in parts that follow one another
+        keys, first, chosen = packing.by_rank(segments)
+        for whole, many in histogram.items():
+            for rank in range(many):
+                e = int((keys <= (whole << 44) + rank).sum()) - 1
+                at = 0
+                for w, lo, count, start, length, *_ in chosen[first[e] : first[e + 1]].tolist():
+                    assert w == whole and lo <= rank < lo + count and start == at
+                    at += length
+                assert at == whole
+
+
+def test_packing_cuts_the_last_pieces(spark):
+    import zlib
+
+    import numpy as np
+    from tokenizers import Tokenizer
+
+    texts = [" ".join(["the"] * (699 + i % 3)) for i in range(60)]
+    ids = [Tokenizer.from_file(tokenizer_path()).encode(t, add_special_tokens=False).ids + [1] for t in texts]
+    docs = spark.createDataFrame([(i % 50, t, i) for i, t in enumerate(texts)], "doc_id long, text string, uid int")
+    out = packing.pack(docs)
+    row = packing.padding(out).first()
+    assert row.n_sequences == -(-sum(map(len, ids)) // 2048) and row.padding < 0.05
+    spans = collections.defaultdict(list)
+    crcs = collections.Counter()
+    for p in out.collect():
+        spans[p.sequence_id].append((p.offset, p.length))
+        crcs[p.doc_id, p.start, p.length, p.ids_crc32] += 1
+    assert any(n < 700 for _, _, n, _ in crcs)
+    for x in spans.values():
+        at = 0
+        for o, n in sorted(x):
+            assert o == at
+            at += n
+    known = collections.defaultdict(list)
+    for i, x in enumerate(ids):
+        known[i % 50].append(x)
+    for d, start, n, crc in crcs:
+        assert crc in {zlib.crc32(np.array(x[start : start + n], "<u4").tobytes()) for x in known[d]}
 
 
 def test_special_token_text_and_case(spark):
