@@ -2,7 +2,8 @@
 
 Two sets of which the larger is small meet in a common subset of fixed size, so each small set enumerates the subsets
 that a partner may share. A large set scans the inverted lists of its rarest shingles, as many as a partner cannot miss
-all of; the boundary lies where enumerating costs more than scanning. How rare a shingle is, is counted over all texts.
+all of. How rare a shingle is, is counted over all texts, and so are the lengths of the lists: the boundary lies at the
+size from which enumerating subsets costs more than scanning lists of the lengths that were counted.
 """
 
 from __future__ import annotations
@@ -38,10 +39,44 @@ def subsets(n: int, percent: int) -> int:
     return out
 
 
-def boundary(percent: int, ratio: float = 2.0) -> int:
-    """The least size that is large: where subsets outnumber a set's shingles by more than ratio."""
+#: Subsets for each shingle, at most; beyond it a set is large whatever the lists cost.
+MOST_SUBSETS = 64
+_LEVELS = 256
+
+
+def smallest_boundary(percent: int) -> int:
+    """Sets below this size have no partner of another size, so nothing is gained by scanning their lists."""
     n = 1
-    while subsets(n, percent) <= ratio * n and n < 1000:
+    while subsets(n, percent) == 1 and n < 1000:
+        n += 1
+    return n
+
+
+def boundary(percent: int, lists: np.ndarray) -> int:
+    """The least size that is large, from lists[v], how many inverted lists have 2**(v / 8) sets.
+
+    A small set costs a row for each subset. A large one costs its own row of shingles and, for each list it scans, a row
+    and a comparison with each of the list's sets; it scans its rarest shingles, so the lists' lengths are the least of
+    as many postings as the set has shingles.
+    """
+    length = 2.0 ** (np.arange(_LEVELS) / 8)
+    posting = lists * length
+    total = posting.sum()
+    above = 1 - np.cumsum(posting) / total if total else np.zeros(_LEVELS)  # a posting's list is longer than so
+    above = np.clip(above, 0, 1)
+    n = smallest_boundary(percent)
+    while subsets(n, percent) <= MOST_SUBSETS * n and n < 1000:
+        scanned = n - needed(n, percent) + 1
+        # the j-th least of n postings is longer than a level if fewer than j of them are at most that long
+        cost, log_fact = n * _SET_BYTES / 16, np.concatenate([[0.0], np.cumsum(np.log(np.arange(1, n + 1)))])
+        with np.errstate(divide="ignore"):
+            up, down = np.log(above), np.log1p(-above)
+        chance = np.array([np.exp(log_fact[n] - log_fact[i] - log_fact[n - i] + (i * down if i else 0) + ((n - i) * up if n > i else 0)) for i in range(scanned)])
+        for j in range(1, scanned + 1):
+            longer = np.clip(chance[:j].sum(axis=0), 0, 1)
+            cost += 1 + length[0] + (np.diff(length, append=length[-1]) * longer).sum()
+        if subsets(n, percent) > cost:
+            break
         n += 1
     return n
 
@@ -92,12 +127,11 @@ def links(docs: DataFrame, width: int = 3, percent: int = 90, lower: bool = True
     Rows with equal sets share a sig. Sets link when 100 * overlap >= percent * union; no link is left out.
     """
     rows, buckets = partitioned(docs)
-    large = boundary(percent)
-    listed = needed(large, percent)  # sets from this size on can have a large partner
+    least_listed = needed(smallest_boundary(percent), percent)
 
     def ask(table: pa.Table) -> pa.Table:
         pid = table.column("pid")[0].as_py()
-        keys, more = Sets(table, width, lower).distinct(listed)
+        keys, more = Sets(table, width, lower).distinct(least_listed)
         met, bounds, short = dealt(keys, buckets)
         return message([(k, pid, 1, int(b - a), planes(short[a:b], 4) + bits(more[a:b])) for k, a, b in zip(met.tolist(), bounds, bounds[1:])])
 
@@ -108,16 +142,24 @@ def links(docs: DataFrame, width: int = 3, percent: int = 90, lower: bool = True
         order = np.argsort(keys, kind="stable")
         level = np.zeros(len(keys), dtype=np.uint8)
         total = per_group(group_starts(keys[order]), many[order], np.add)
-        level[order] = np.minimum(255, 8 * np.log2(np.maximum(total, 1)))  # eighths of a doubling; 0 is once
+        level[order] = np.minimum(_LEVELS - 1, 8 * np.log2(np.maximum(total, 1)))  # eighths of a doubling; 0 is once
         ends = np.cumsum([x[3] for x in got])
-        return message([(bucket, pid, 1, n, level[e - n : e].tobytes()) for (bucket, pid, _, n, _), e in zip(got, ends)])
+        often = np.bincount(level[order][group_starts(keys[order])], minlength=_LEVELS)
+        stats = [(int(v), -1, 2, int(often[v]), b"") for v in np.flatnonzero(often)]
+        return message([(bucket, pid, 1, n, level[e - n : e].tobytes()) for (bucket, pid, _, n, _), e in zip(got, ends)] + stats)
 
     def emit(table: pa.Table, said: pa.Table) -> pa.Table:
         pid, sets = table.column("pid")[0].as_py(), Sets(table, width, lower)
         out = [_rows(_DOC, pid, doc_id=table.column("doc_id"), sig=sets.row_sig, n=sets.row_n)]
-        keys, _ = sets.distinct(listed)
+        keys, _ = sets.distinct(least_listed)
         met, bounds, _ = dealt(keys, buckets)
         told = answers(said, 1)
+        lists = np.zeros(_LEVELS)
+        for v, _, kind, n, _ in rows_of(said):
+            if kind == 2:
+                lists[v] = n
+        large = boundary(percent, lists)
+        listed = needed(large, percent)  # sets from this size on can have a large partner
         level = np.concatenate([*(np.frombuffer(told[k][1], np.uint8) for k in met.tolist()), np.zeros(0, np.uint8)])
         big = np.flatnonzero(sets.n[sets.set] >= listed)
         key, owner = sets.key[big], sets.set[big]
@@ -147,6 +189,11 @@ def links(docs: DataFrame, width: int = 3, percent: int = 90, lower: bool = True
         return pa.concat_tables(out)
 
     told = rows.groupBy("pid").applyInArrow(lean(ask), MESSAGE).groupBy("bucket").applyInArrow(lean(count), MESSAGE)
+    # how long all lists are, 256 rows at most, goes to every partition, so that all draw the same boundary
+    lengths = told.where("kind = 2").groupBy("bucket").agg(F.sum("n").alias("n"))
+    everyone = docs.sparkSession.range(2 * buckets).select(F.col("id").cast("int").alias("pid"))
+    lengths = everyone.crossJoin(F.broadcast(lengths)).select("bucket", "pid", F.lit(2).alias("kind"), "n", F.lit(b"").alias("body"))
+    told = told.where("kind = 1").unionByName(lengths)
     found = written(rows.groupBy("pid").cogroup(told.groupBy("pid")).applyInArrow(lean(emit), _FOUND), "shingles")
     kind = lambda k, *columns: found.where(F.col("kind") == k).select(*columns)
 

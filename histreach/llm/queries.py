@@ -64,7 +64,7 @@ ORACLE_SQL: dict[str, str] = {
         kept AS (SELECT doc_id, string_agg(word, ' ' ORDER BY k) AS t FROM each ANTI JOIN gone USING (doc_id, k) GROUP BY 1)
         SELECT w.doc_id, CAST(len(ws) AS BIGINT) AS n_words, (SELECT count(*) FROM gone g WHERE g.doc_id = w.doc_id) AS n_removed, sha256(coalesce(t, '')) AS kept_sha256
         FROM w LEFT JOIN kept USING (doc_id)""",
-    "op4_fixity_audit": "SELECT page_id, 'damaged' AS state FROM pages WHERE page_id % 97 = 1 AND length(html) > 0",
+    "op4_fixity_audit": "SELECT page_id, CASE WHEN page_id % 193 = 2 THEN 'missing' ELSE 'damaged' END AS state FROM pages WHERE page_id % 193 = 2 OR page_id % 97 = 1 AND length(html) > 0",
     "op9_jaccard_join": f"""
         WITH RECURSIVE w AS (SELECT doc_id, {_WORDS.format(_SMALL)} AS ws FROM documents),
         g AS (SELECT doc_id, CASE WHEN len(ws) = 0 THEN [] WHEN len(ws) < 3 THEN [array_to_string(ws, ' ')] ELSE list_distinct(list_transform(range(1, len(ws) - 1), lambda i: array_to_string(ws[i:i + 2], ' '))) END AS g FROM w),

@@ -444,6 +444,64 @@ def test_fixity(spark, tmp_path):
     assert fixity.drill(pages.limit(0)).count() == 0
 
 
+def _replica(tmp_path, name, members):
+    import os
+
+    os.makedirs(tmp_path / name, exist_ok=True)
+    (tmp_path / name / "x.warc.gz").write_bytes(b"".join(members))
+    return ("x", name, f"file://{tmp_path}/{name}/x.warc.gz")
+
+
+@pytest.mark.parametrize("case", ["lost", "longer", "header", "first", "last", "extra", "twins", "swallowed"])
+def test_fixity_finds_no_more_than_what_differs(spark, tmp_path, case):
+    import gzip
+
+    n = 400
+    plain = [fixity.record(i if i % 50 else 7, f"http://h/{i}", (f"<p>{i}</p>" * (i % 9 + 1)).encode()) for i in range(n)]
+    good = [gzip.compress(x, 1, mtime=0) for x in plain]
+    bad, want = list(good), []
+    if case == "lost":
+        del bad[123]
+        want = [(123, "missing")]
+    elif case == "longer":
+        bad[200] = gzip.compress(fixity.record(7, "http://h/200", b"q" * 5000), 1, mtime=0)
+        want = [(200, "damaged")]
+    elif case in {"header", "swallowed"}:  # cannot be unpacked; one is longer than what is read at once
+        if case == "swallowed":
+            big = gzip.compress(fixity.record(88, "http://h/88", random.Random(1).randbytes(3 << 20)), 0, mtime=0)
+            good[88] = bad[88] = big
+            bad[88] = big[:40] + b"\xff" * 40 + big[80:]
+            want = [(88, "damaged")]
+        else:
+            bad[77] = bytes([good[77][0] ^ 255]) + good[77][1:]
+            want = [(77, "damaged")]
+    elif case == "first":
+        del bad[0]
+        want = [(0, "missing")]
+    elif case == "last":
+        del bad[-1]
+        want = [(n - 1, "missing")]
+    elif case == "extra":
+        bad.insert(300, gzip.compress(fixity.record(999, "u", b"new"), 1, mtime=0))
+        want = [(300, "extra")]
+    elif case == "twins":  # records that share an id
+        del bad[50]
+        want = [(50, "missing")]
+    rows = [_replica(tmp_path, "a", good), _replica(tmp_path, "b", bad)]
+    archives = spark.createDataFrame(rows, "archive string, replica string, path string")
+    assert sorted((r.seq, r.state) for r in fixity.audit(archives, fan=4).collect()) == want
+    levels = fixity.tree(fixity.records(archives), 4)[1:]
+    if case in {"lost", "longer"}:  # few ranges of any level differ
+        for level in levels:
+            sides = [{(r.key, bytes(r.digest)) for r in level.where(F.col("replica") == x).collect()} for x in "ab"]
+            assert len(sides[0] ^ sides[1]) <= 4
+
+
+def test_fixity_of_clashing_columns_and_null_ids(spark):
+    pages = spark.createDataFrame([(None, None, "x", 1, "y"), (3, "u", None, 2, "z"), (3, "u", None, 2, "z"), (98, "v", "long text", 3, "w")], "page_id long, url string, html string, seq int, archive string")
+    assert [(r.page_id, r.state) for r in fixity.drill(pages).collect()] == [(98, "damaged")]
+
+
 def test_decontamination(spark, empty):
     r = random.Random(3)
     word = lambda: "".join(r.choice("abcdefghijklmnopqrst") for _ in range(r.randint(3, 8)))
