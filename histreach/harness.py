@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
@@ -10,6 +11,7 @@ from pyspark.sql import functions as F
 
 from . import distance, historical, metrics, pattern, planner, reach, sources, sqlapi, storage, streaming, timeindex, topk, traverse, when, workload
 from .functions import lifespan
+from .iterate import cut, scratch
 from .model import EvolvingGraph
 from .operators import joins
 from .storage import Layout
@@ -24,8 +26,25 @@ def graph(spark: SparkSession, sf_dir: str, name: str) -> EvolvingGraph:
     return GRAPHS[name](spark, sf_dir)
 
 
+_STORED: dict[tuple, Layout] = {}
+
+
 def lay(spark: SparkSession, sf_dir: str, name: str, kind: str = "multi") -> Layout:
-    return storage.layout(graph(spark, sf_dir, name), kind)
+    """The layout as stored tables in the shared folder: written once a session, and read by every query after that.
+
+    All layouts are built from the stored snapshots and interactions, so the join that makes them runs once.
+    """
+    key = (spark.sparkContext.applicationId, sf_dir, name, kind)
+    if key not in _STORED:
+        g = graph(spark, sf_dir, name)
+        if kind == "multi":
+            if g.interaction is not None:
+                kept = cut(g.interaction)
+                g = replace(EvolvingGraph.from_interactions(kept, g.lo, g.hi), interaction=kept)
+        else:
+            g = lay(spark, sf_dir, name).graph
+        _STORED[key] = storage.layout(g, kind, path=scratch(spark, f"{name}-{kind}"), stretch=True)
+    return _STORED[key]
 
 
 def batch(spark: SparkSession, sf_dir: str, kind: str) -> DataFrame:
@@ -109,9 +128,13 @@ for _name, _kind, _form, _layout, _kernel in [
 ]:
     add(_name, partial(_ask, kind=_kind, form=_form, layout=_layout, kernel=_kernel), answer_sql(_kind, _form))
 
-# E1, E2: chronological stretches with the stop rule of each type.
-for _name, _kind, _form, _wave in [("e1_wave_some", "some", "some", 5), ("e2_wave_every", "every", "every", 2), ("e2_wave_at_least", "at_least", "at_least", 5), ("e2_wave_first", "first", "first", 5), ("e2_wave_longest_run", "longest_run", "longest_run", 20)]:
-    add(_name, partial(_ask, kind=_kind, form=_form, wave=_wave, kernel="components"), answer_sql(_kind, _form))
+# E1: one point at a time on typed edges; E2: stretches; E3: all points together, with the rules after each hop.
+for _name, _kind, _form, _wave, _kernel in [
+    ("e1_point_by_point_some", "some", "some", 1, "typed"), ("e1_point_by_point_every", "every", "every", 1, "typed"), ("e1_point_by_point_components", "first", "first", 1, "components"),
+    ("e2_wave_some", "some", "some", 5, "typed"), ("e2_wave_every", "every", "every", 2, "components"), ("e2_wave_at_least", "at_least", "at_least", 5, "components"), ("e2_wave_first", "first", "first", 5, "components"), ("e2_wave_longest_run", "longest_run", "longest_run", 20, "components"),
+    ("e3_hop_some", "some", "some", "hop", "typed"), ("e3_hop_every", "every", "every", "hop", "typed"), ("e3_hop_at_least", "at_least", "at_least", "hop", "typed"), ("e3_hop_first", "first", "first", "hop", "typed"), ("e3_hop_longest_run", "longest_run_month", "longest_run", "hop", "typed"),
+]:
+    add(_name, partial(_ask, kind=_kind, form=_form, wave=_wave, kernel=_kernel), answer_sql(_kind, _form))
 
 
 # S: layouts, snapshots, lifespans, index.
@@ -133,7 +156,6 @@ _s("s12_words", "copart_month", storage.build_words, "SELECT src, dst, CAST(t //
 _s("s13_edge_intervals", "cosupp_week", lambda g: lifespan.points_to_intervals(g.one_way(), ["src", "dst"]), "SELECT src, dst, min(t) AS lo, max(t) AS hi FROM (SELECT src, dst, t, t - row_number() OVER (PARTITION BY src, dst ORDER BY t) AS g FROM e WHERE src < dst) GROUP BY src, dst, g")
 _s("s13_round_trip", "cosupp_week", lambda g: lifespan.intervals_to_points(g.edge_lifespans(), ["src", "dst"]), "SELECT src, dst, t FROM e WHERE src < dst")
 _s("s13_words_round_trip", "copart_month", lambda g: lifespan.from_words(storage.build_words(g), ["src", "dst"]), "SELECT src, dst, t FROM e")
-_s("s14_lifespan_algebra", "cosupp_week", lambda g: _algebra(g), "SELECT a.src, a.dst, CAST(sum(CASE WHEN b.t IS NOT NULL AND a.t IS NOT NULL THEN 1 ELSE 0 END) AS INTEGER) AS shared, CAST(count(*) AS INTEGER) AS either FROM (SELECT p.src, p.dst, x.t AS t, y.t AS u FROM p JOIN ends x ON x.node = p.src LEFT JOIN ends y ON y.node = p.dst AND y.t = x.t UNION ALL SELECT p.src, p.dst, NULL, y.t FROM p JOIN ends y ON y.node = p.dst LEFT JOIN ends x ON x.node = p.src AND x.t = y.t WHERE x.t IS NULL) a(src, dst, t, u) LEFT JOIN (SELECT 1 AS one, NULL AS t) d ON false LEFT JOIN (SELECT DISTINCT t FROM ends) b ON b.t = a.u GROUP BY 1, 2", ", ends AS (SELECT node, t FROM alive WHERE t < 60), p AS (SELECT DISTINCT src, dst FROM e WHERE src < dst AND src <= 20)")
 _s("s18_present", "copart_month", lambda g: timeindex.present(storage.layout(g), g.nodes.select("node").distinct().select("node", F.explode(F.sequence(F.lit(24), F.lit(33))).alias("t"))), "SELECT a.node, x.t, b.node IS NOT NULL AS alive FROM (SELECT DISTINCT node FROM alive) a CROSS JOIN (SELECT CAST(i AS INTEGER) AS t FROM range(24, 34) r(i)) x LEFT JOIN alive b ON b.node = a.node AND b.t = x.t")
 _s("s19_rollup_day_to_month", "cosupp_day", lambda g: g.rolled(sources.TimeAxis.calendar("day", sources.ORIGIN).coarser("month"), 0, sources.MONTHS).one_way().select("t", "src", "dst"), "SELECT DISTINCT CAST((year(DATE '1995-01-01' + t) - 1995) * 12 + month(DATE '1995-01-01' + t) - 1 AS INTEGER) AS t, src, dst FROM e WHERE src < dst")
 _s("g12_window_union", "cosupp_week", lambda g: g.window(100, 109, "union"), "SELECT DISTINCT src, dst FROM e WHERE t BETWEEN 100 AND 109")
@@ -142,25 +164,32 @@ _s("g12_current", "copart_month", lambda g: g.current()[1], "SELECT src, dst FRO
 _s("t1_lifetimes", "cosupp_week", lambda g: timeindex.lifetimes(storage.layout(g), 100, 139), "SELECT node, CAST(count(*) AS INTEGER) AS n_points, max(m) AS longest_run FROM (SELECT node, CAST(count(*) OVER (PARTITION BY node, g) AS INTEGER) AS m FROM (SELECT node, t - row_number() OVER (PARTITION BY node ORDER BY t) AS g FROM alive WHERE t BETWEEN 100 AND 139)) GROUP BY node")
 
 
-def _algebra(g: EvolvingGraph) -> DataFrame:
-    early = lifespan.canonical(g.nodes.where("t < 60"), ["node"])
-    pairs = g.one_way().where("src <= 20").select("src", "dst").distinct()
-    a, b = early.toDF("src", "la"), early.toDF("dst", "lb")
-    rows = pairs.join(a, "src").join(b, "dst")
+def _algebra(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Of every pair that ever has an edge: for how many points both ends lived, and for how many either did."""
+    g = lay(spark, sf_dir, "cosupp_week").graph
+    life = cut(g.node_lifespans())
+    pairs = g.one_way().select("src", "dst").distinct()
+    rows = pairs.join(life.toDF("src", "la"), "src").join(life.toDF("dst", "lb"), "dst")
     return rows.select("src", "dst", lifespan.duration(lifespan.intersect(F.col("la"), F.col("lb"))).alias("shared"), lifespan.duration(lifespan.union(F.col("la"), F.col("lb"))).alias("either"))
 
 
-ORACLE_SQL["s14_lifespan_algebra"] = f"WITH {tables_sql('cosupp_week')}, ends AS (SELECT node, t FROM alive WHERE t < 60), p AS (SELECT DISTINCT src, dst FROM e WHERE src < dst AND src <= 20), l AS (SELECT node, list(t) AS ts FROM ends GROUP BY node) SELECT p.src, p.dst, CAST(len(list_intersect(a.ts, b.ts)) AS INTEGER) AS shared, CAST(len(a.ts) + len(b.ts) - len(list_intersect(a.ts, b.ts)) AS INTEGER) AS either FROM p JOIN l a ON a.node = p.src JOIN l b ON b.node = p.dst"
+add("s14_lifespan_algebra", _algebra, f"WITH {tables_sql('cosupp_week')}, p AS (SELECT DISTINCT src, dst FROM e WHERE src < dst), l AS (SELECT node, count(*) AS n FROM alive GROUP BY node), b AS (SELECT p.src, p.dst, count(*) AS n FROM p JOIN alive x ON x.node = p.src JOIN alive y ON y.node = p.dst AND y.t = x.t GROUP BY 1, 2) SELECT b.src, b.dst, CAST(b.n AS INTEGER) AS shared, CAST(x.n + y.n - b.n AS INTEGER) AS either FROM b JOIN l x ON x.node = b.src JOIN l y ON y.node = b.dst")
 
 
 def _report(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    g = graph(spark, sf_dir, name)
-    return storage.report([storage.layout(g, k) for k in ("single", "multi")]).drop("size_mb")
+    kinds = [k for k in storage.KINDS if k != "items" or name != "trade_day"]
+    return storage.report([lay(spark, sf_dir, name, k) for k in kinds])
 
 
 for _g in ("copart_month", "cosupp_week", "trade_day"):
     _one = "true" if _g == "trade_day" else "src < dst"
-    add(f"w10_report_{_g}", partial(_report, name=_g), f"WITH {tables_sql(_g)}, a AS (SELECT count(DISTINCT node) AS entity_nodes, count(DISTINCT t) AS time_nodes, count(*) AS time_links FROM alive) SELECT 'single' AS layout, entity_nodes, (SELECT count(*) FROM (SELECT DISTINCT src, dst FROM e WHERE {_one})) AS relation_edges, time_nodes, time_links, CAST(2 AS BIGINT) AS n_types FROM a UNION ALL SELECT 'multi', entity_nodes, (SELECT count(*) FROM e WHERE {_one}), time_nodes, time_links, time_nodes + 1 FROM a")
+    _rows = [("single", f"(SELECT count(*) FROM (SELECT DISTINCT src, dst FROM e WHERE {_one}))", "CAST(2 AS BIGINT)"), ("multi", f"(SELECT count(*) FROM e WHERE {_one})", "time_nodes + 1"), ("words", f"(SELECT count(*) FROM (SELECT DISTINCT src, dst, t // 64 FROM e WHERE {_one}))", "CAST(2 AS BIGINT)")]
+    if _g != "trade_day":
+        _rows.append(("items", "(SELECT count(*) FROM (SELECT DISTINCT item, node FROM inter))", "CAST(3 AS BIGINT)"))
+    _each = " UNION ALL ".join(f"SELECT '{k}' AS layout, entity_nodes, {n} AS relation_edges, time_nodes, time_links, {types} AS n_types FROM a" for k, n, types in _rows)
+    add(f"w10_report_{_g}", lambda spark, sf_dir, name=_g: _report(spark, sf_dir, name).drop("size_mb"), f"WITH {tables_sql(_g)}, a AS (SELECT count(DISTINCT node) AS entity_nodes, count(DISTINCT t) AS time_nodes, count(*) AS time_links FROM alive) {_each}")
+add("c4_sizes_copart_month", partial(_report, name="copart_month"))
+add("c4_sizes_cosupp_week", partial(_report, name="cosupp_week"))
 
 
 # P: what the index settles.
@@ -169,6 +198,13 @@ def _pruned(spark: SparkSession, sf_dir: str, kind: str, form: str) -> DataFrame
     return planner.prune(batch(spark, sf_dir, kind), lay(spark, sf_dir, name), form).select("qid", F.size("c").alias("n_candidates"), "resolved")
 
 
+def _bounded(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """P5: no run of connected points is longer than the longest run of points at which both ends live."""
+    q = batch(spark, sf_dir, "longest_run_month")
+    return planner.prune(q, lay(spark, sf_dir, "copart_month"), "longest_run").select("qid", "bound", "resolved")
+
+
+add("p5_run_bound", _bounded, f"WITH {tables_sql('copart_month')}, {workload.sql('(SELECT count(*) FROM part)', 'longest_run_month')}, c AS (SELECT q.qid, a.t FROM q JOIN alive a ON a.node = q.src AND a.t BETWEEN t_lo AND t_hi JOIN alive b ON b.node = q.dst AND b.t = a.t), runs AS (SELECT qid, count(*) AS n FROM (SELECT qid, t - row_number() OVER (PARTITION BY qid ORDER BY t) AS g FROM c) GROUP BY qid, g) SELECT q.qid, CAST(coalesce(max(n), 0) AS INTEGER) AS bound, CASE WHEN max(n) IS NULL THEN false END AS resolved FROM q LEFT JOIN runs USING (qid) GROUP BY q.qid")
 _CAND = "c AS (SELECT q.qid, q.t_lo, q.t_hi, q.r, count(b.node) AS n FROM q LEFT JOIN alive a ON a.node = q.src AND a.t BETWEEN t_lo AND t_hi LEFT JOIN alive b ON b.node = q.dst AND b.t = a.t GROUP BY ALL) SELECT qid, CAST(n AS INTEGER) AS n_candidates, "
 for _kind, _form, _case in [("some", "some", "CASE WHEN n = 0 THEN false END"), ("every", "every", "CASE WHEN n < t_hi - t_lo + 1 THEN false END"), ("at_least_month", "at_least", "CASE WHEN r <= 0 THEN true WHEN n < r OR r > t_hi - t_lo + 1 THEN false END")]:
     _g = workload.SETTINGS[_kind][0]
@@ -185,11 +221,35 @@ def _top_sql(name: str, lo: int, hi: int, k: int, mode: str) -> str:
     return f"{_all_pairs_sql(name, lo, hi)}, val AS ({value}) SELECT CAST(row_number() OVER (ORDER BY value DESC, u, v) AS INTEGER) AS rank, u, v, value FROM val ORDER BY value DESC, u, v LIMIT {k}"
 
 
-for _g, _lo, _hi in (("cosupp_week", 100, 109), ("copart_month", 24, 33)):
+TOPK = (("cosupp_week", 100, 109), ("copart_month", 24, 33))
+
+
+def _value_sql(mode: str) -> str:
+    if mode == "total":
+        return "SELECT u, v, CAST(count(*) AS INTEGER) AS value FROM pt GROUP BY 1, 2"
+    return "SELECT u, v, max(m) AS value FROM (SELECT u, v, CAST(count(*) AS INTEGER) AS m FROM (SELECT u, v, t - row_number() OVER (PARTITION BY u, v ORDER BY t) AS g FROM pt) GROUP BY u, v, g) GROUP BY 1, 2"
+
+
+def _k_seeds_sql(name: str, lo: int, hi: int, k: int) -> str:
+    """val, and near: the values of pairs with an end among the k nodes that live longest without a break."""
+    return f"{_all_pairs_sql(name, lo, hi)}, val AS ({_value_sql('continuous')}), life AS (SELECT node, max(m) AS b FROM (SELECT node, count(*) AS m FROM (SELECT node, t - row_number() OVER (PARTITION BY node ORDER BY t) AS g FROM alive WHERE t BETWEEN {lo} AND {hi}) GROUP BY node, g) GROUP BY node), seeds AS (SELECT node FROM life ORDER BY b DESC, node LIMIT {k}), near AS (SELECT * FROM val WHERE u IN (SELECT node FROM seeds) OR v IN (SELECT node FROM seeds) ORDER BY value DESC, u, v LIMIT {k})"
+
+
+for _g, _lo, _hi in TOPK:
     add(f"q8_topk_longest_{_g}", lambda spark, sf_dir, g=_g, lo=_lo, hi=_hi: topk.longest(lay(spark, sf_dir, g), lo, hi, 10), _top_sql(_g, _lo, _hi, 10, "continuous"))
     add(f"q9_topk_most_{_g}", lambda spark, sf_dir, g=_g, lo=_lo, hi=_hi: topk.most(lay(spark, sf_dir, g), lo, hi, 10), _top_sql(_g, _lo, _hi, 10, "total"))
-add("t2_topk_k_seeds", lambda spark, sf_dir: topk.longest(lay(spark, sf_dir, "copart_month"), 24, 33, 10, seeds="k"))
-add("w13_topk_agreement", lambda spark, sf_dir: topk.overlap(topk.longest(lay(spark, sf_dir, "cosupp_week"), 100, 109, 10), topk.most(lay(spark, sf_dir, "cosupp_week"), 100, 109, 10)))
+    add(f"t2_topk_k_seeds_{_g}", lambda spark, sf_dir, g=_g, lo=_lo, hi=_hi: topk.longest(lay(spark, sf_dir, g), lo, hi, 10, seeds="k"), f"{_k_seeds_sql(_g, _lo, _hi, 10)} SELECT CAST(row_number() OVER (ORDER BY value DESC, u, v) AS INTEGER) AS rank, u, v, value FROM near")
+    add(
+        f"c8_recall_k_seeds_{_g}",
+        lambda spark, sf_dir, g=_g, lo=_lo, hi=_hi: topk.recall(topk.longest(lay(spark, sf_dir, g), lo, hi, 10, seeds="k"), topk.longest(lay(spark, sf_dir, g), lo, hi, 10)),
+        f"{_k_seeds_sql(_g, _lo, _hi, 10)}, top AS (SELECT value FROM val ORDER BY value DESC, u, v LIMIT 10), m AS (SELECT min(value) AS least, count(*) AS k FROM top) SELECT k, (SELECT count(*) FROM near, m WHERE value >= least) AS hits, (SELECT count(*) FROM near, m WHERE value >= least) / k AS recall FROM m",
+    )
+    add(
+        f"w13_topk_agreement_{_g}",
+        lambda spark, sf_dir, g=_g, lo=_lo, hi=_hi: topk.overlap(topk.longest(lay(spark, sf_dir, g), lo, hi, 10), topk.most(lay(spark, sf_dir, g), lo, hi, 10)),
+        f"{_all_pairs_sql(_g, _lo, _hi)}, a AS (SELECT u, v FROM ({_value_sql('continuous')}) ORDER BY value DESC, u, v LIMIT 10), b AS (SELECT u, v FROM ({_value_sql('total')}) ORDER BY value DESC, u, v LIMIT 10) SELECT (SELECT count(*) FROM a JOIN b USING (u, v)) AS shared, (SELECT count(*) FROM a) AS k",
+    )
+add("c3_topk_runs", lambda spark, sf_dir: metrics.topk_runs(spark, sf_dir).select("graph", "mode", "n_pairs", "best", "least"), " UNION ALL ".join(f"SELECT '{g}' AS graph, '{mode}' AS mode, count(*) AS n_pairs, max(value) AS best, min(value) AS least FROM ({_top_sql(g, lo, hi, 10, how)})" for g, lo, hi in TOPK for mode, how in (("longest", "continuous"), ("most", "total"))))
 
 # G1-G11: other questions about the past.
 _DIST = "walk(qid, t, node, hop) AS (SELECT qid, t, node, 0 FROM q JOIN alive ON node = src AND t BETWEEN t_lo AND t_hi UNION SELECT w.qid, w.t, e.dst, w.hop + 1 FROM walk w JOIN e ON e.t = w.t AND e.src = w.node WHERE w.hop < 18), d AS (SELECT w.qid, w.t, CAST(min(hop) AS INTEGER) AS dist FROM walk w JOIN q ON q.qid = w.qid AND q.dst = w.node GROUP BY 1, 2)"
@@ -212,13 +272,14 @@ add("g3_distance_mean_skipping", partial(_dist, f=lambda a, b: distance.mean(a,
 add("g4_distance_minimum", partial(_dist, f=distance.minimum, kind=_D), _distance_sql(_D, "SELECT q.qid, min(dist) AS dist FROM q LEFT JOIN d USING (qid) GROUP BY 1"))
 add("g5_distance_at_least", partial(_dist, f=distance.at_least, kind=_D), _distance_sql(_D, ", k AS (SELECT qid, dist, row_number() OVER (PARTITION BY qid ORDER BY dist, t) AS k FROM d) SELECT q.qid, k.dist FROM q LEFT JOIN k ON k.qid = q.qid AND k.k = q.r".lstrip()))
 add("g6_distance_when_first", partial(_dist, f=lambda a, b: distance.when(a, b, "=", 2, "first"), kind=_D), _distance_sql(_D, "SELECT qid, min(t) AS t FROM d WHERE dist = 2 GROUP BY 1"))
+add("g6_distance_when_longest", partial(_dist, f=lambda a, b: distance.when(a, b, "<=", 2, "longest"), kind=_D), _distance_sql(_D, ", times AS (SELECT qid, t FROM d WHERE dist <= 2), ".lstrip() + _RUNS + " SELECT * FROM best"))
 add("g6_distance_when_total", partial(_dist, f=lambda a, b: distance.when(a, b, "<=", 2, "total"), kind=_D), _distance_sql(_D, "SELECT qid, t FROM d WHERE dist <= 2"))
 add("g7_topk_within_distance", lambda spark, sf_dir: topk.within_distance(lay(spark, sf_dir, "cosupp_day"), 700, 709, 10, 2), f"WITH {tables_sql('cosupp_day')}, w AS (SELECT * FROM e WHERE t BETWEEN 700 AND 709), pt AS (SELECT src AS u, dst AS v, t FROM w WHERE src < dst UNION SELECT a.src, b.dst, a.t FROM w a JOIN w b ON a.t = b.t AND a.dst = b.src AND a.src < b.dst), val AS (SELECT u, v, CAST(count(*) AS INTEGER) AS value FROM pt GROUP BY 1, 2) SELECT CAST(row_number() OVER (ORDER BY value DESC, u, v) AS INTEGER) AS rank, u, v, value FROM val ORDER BY value DESC, u, v LIMIT 10")
 _TRI = f"WITH {tables_sql('cosupp_day')}, w AS (SELECT * FROM e WHERE t BETWEEN 700 AND 709 AND src < dst), tri AS (SELECT x.t, x.src AS a, x.dst AS b, y.dst AS c FROM w x JOIN w y ON x.t = y.t AND x.dst = y.src JOIN w z ON z.t = x.t AND z.src = x.src AND z.dst = y.dst)"
 add("g8_triangle_first", lambda spark, sf_dir: pattern.when(lay(spark, sf_dir, "cosupp_day"), "triangle", 700, 709), f"{_TRI} SELECT a, b, c, min(t) AS t FROM tri GROUP BY 1, 2, 3")
 add("g9_triangle_topk", lambda spark, sf_dir: pattern.topk(lay(spark, sf_dir, "cosupp_day"), "triangle", 700, 709, 10), f"{_TRI}, val AS (SELECT a, b, c, CAST(count(*) AS INTEGER) AS value FROM tri GROUP BY 1, 2, 3) SELECT CAST(row_number() OVER (ORDER BY value DESC, a, b, c) AS INTEGER) AS rank, a, b, c, value FROM val ORDER BY value DESC, a, b, c LIMIT 10")
 add("g8_star_total", lambda spark, sf_dir: pattern.when(lay(spark, sf_dir, "cosupp_day"), "star-4", 700, 709, "total"), f"WITH {tables_sql('cosupp_day')} SELECT src AS a, CAST(count(*) AS INTEGER) AS n_points FROM (SELECT t, src FROM e WHERE t BETWEEN 700 AND 709 GROUP BY 1, 2 HAVING count(*) >= 4) GROUP BY 1")
-add("g8_wedge_longest", lambda spark, sf_dir: pattern.when(lay(spark, sf_dir, "cosupp_day"), "wedge", 700, 701, "longest"), f"WITH {tables_sql('cosupp_day')}, w AS (SELECT * FROM e WHERE t BETWEEN 700 AND 701), wd AS (SELECT x.t, x.dst AS a, x.src AS b, y.dst AS c FROM w x JOIN w y ON x.t = y.t AND x.src = y.src AND x.dst < y.dst), runs AS (SELECT a, b, c, min(t) AS lo, max(t) AS hi, CAST(max(t) - min(t) + 1 AS INTEGER) AS len FROM (SELECT *, t - row_number() OVER (PARTITION BY a, b, c ORDER BY t) AS g FROM wd) GROUP BY a, b, c, g) SELECT * FROM runs QUALIFY row_number() OVER (PARTITION BY a, b, c ORDER BY len DESC, lo) = 1")
+add("g8_wedge_longest", lambda spark, sf_dir: pattern.when(lay(spark, sf_dir, "cosupp_day"), "wedge", 700, 709, "longest"), f"WITH {tables_sql('cosupp_day')}, w AS (SELECT * FROM e WHERE t BETWEEN 700 AND 709), wd AS (SELECT x.t, x.dst AS a, x.src AS b, y.dst AS c FROM w x JOIN w y ON x.t = y.t AND x.src = y.src AND x.dst < y.dst), runs AS (SELECT a, b, c, min(t) AS lo, max(t) AS hi, CAST(max(t) - min(t) + 1 AS INTEGER) AS len FROM (SELECT *, t - row_number() OVER (PARTITION BY a, b, c ORDER BY t) AS g FROM wd) GROUP BY a, b, c, g) SELECT * FROM runs QUALIFY row_number() OVER (PARTITION BY a, b, c ORDER BY len DESC, lo) = 1")
 add("g10_edge_longest", lambda spark, sf_dir: historical.longest_run(graph(spark, sf_dir, "cosupp_week").one_way(), ["src", "dst"]), f"WITH {tables_sql('cosupp_week')}, runs AS (SELECT src, dst, min(t) AS lo, max(t) AS hi, CAST(max(t) - min(t) + 1 AS INTEGER) AS len FROM (SELECT *, t - row_number() OVER (PARTITION BY src, dst ORDER BY t) AS g FROM e WHERE src < dst) GROUP BY src, dst, g) SELECT * FROM runs QUALIFY row_number() OVER (PARTITION BY src, dst ORDER BY len DESC, lo) = 1")
 add("g11_edge_topk", lambda spark, sf_dir: historical.topk(graph(spark, sf_dir, "cosupp_week").one_way(), ["src", "dst"], 20, "continuous"), f"WITH {tables_sql('cosupp_week')}, val AS (SELECT src, dst, max(m) AS value FROM (SELECT src, dst, CAST(count(*) AS INTEGER) AS m FROM (SELECT *, t - row_number() OVER (PARTITION BY src, dst ORDER BY t) AS g FROM e WHERE src < dst) GROUP BY src, dst, g) GROUP BY 1, 2) SELECT CAST(row_number() OVER (ORDER BY value DESC, src, dst) AS INTEGER) AS rank, src, dst, value FROM val ORDER BY value DESC, src, dst LIMIT 20")
 
@@ -258,7 +319,38 @@ def _sql_lifespans(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 add("x_sql_lifespan_intervals", _sql_lifespans, f"WITH {tables_sql('cosupp_week')}, runs AS (SELECT src, dst, min(t) AS lo, max(t) AS hi FROM (SELECT *, t - row_number() OVER (PARTITION BY src, dst ORDER BY t) AS g FROM e WHERE src < dst) GROUP BY src, dst, g) SELECT * FROM runs WHERE (src, dst) IN (SELECT (src, dst) FROM e WHERE t = 100)")
 
-# W11-W14: the grid of layouts, index and truth, and the sweep over interval lengths and batch sizes.
-add("w11_grid", partial(metrics.grid, kinds=("some",), per_class=100, windows=1))
-add("w12_point_query_layouts", metrics.point_query)
-add("w14_sweep", metrics.sweep)
+# W11: the grid of layouts, index and truth, a query for each type; the SQL works the truth of the pool out by itself.
+def _grid_sql(kind: str, per_class: int = 250) -> str:
+    name, shifts, n = metrics.GRID[kind]
+    g = workload.SETTINGS[name][0]
+    holds = {"every": "c = t_hi - t_lo + 1", "at_least": "c >= r"}.get(kind, "c > 0")
+    ways = ", ".join(f"('{layout}', '{kernel}', {str(index).lower()})" for layout, kernel, index in metrics.WAYS)
+    return (
+        f"WITH RECURSIVE {tables_sql(g)}, {workload.pool_sql(f'(SELECT count(*) FROM {_NODES[g]})', name, shifts, n)}, "
+        "walk(t, u, node) AS (SELECT t, node, node FROM alive UNION SELECT w.t, w.u, e.dst FROM walk w JOIN e ON e.t = w.t AND e.src = w.node), comp AS (SELECT t, u AS node, min(node) AS comp FROM walk GROUP BY 1, 2), "
+        "n AS (SELECT q.qid, t_lo, t_hi, r, count(b.node) AS c FROM q LEFT JOIN comp a ON a.node = q.src AND a.t BETWEEN t_lo AND t_hi LEFT JOIN comp b ON b.node = q.dst AND b.t = a.t AND b.comp = a.comp GROUP BY ALL), "
+        f"truth AS (SELECT {holds} AS truth, least(count(*), {per_class}) AS n_queries FROM n GROUP BY 1) "
+        f"SELECT '{kind}' AS kind, layout, kernel, use_index, CAST(truth AS VARCHAR) AS truth, n_queries, n_queries AS n_right FROM truth, (VALUES {ways}) v(layout, kernel, use_index)"
+    )
+
+
+for _kind in metrics.GRID:
+    add(f"w11_grid_{_kind}", lambda spark, sf_dir, kind=_kind: metrics.grid(spark, sf_dir, (kind,)).select(*metrics.ANSWERS), _grid_sql(_kind))
+
+# W12: the point query on all layouts; W14: lengths of the interval and sizes of the batch; C7: what traversals touch.
+_W12 = ", ".join(f"('{layout}', '{kernel}', {str(index).lower()})" for layout, kernel, index in [*metrics.WAYS, ("items", "items", True)])
+add("w12_point_query_layouts", lambda spark, sf_dir: metrics.point_query(spark, sf_dir).select(*metrics.ANSWERS), _times_sql("at") + f", s AS (SELECT count(*) AS n_queries, count(*) FILTER (c > 0) AS n_true FROM n) SELECT 'at' AS kind, layout, kernel, use_index, n_true || ' true' AS truth, n_queries, n_queries AS n_right FROM s, (VALUES {_W12}) v(layout, kernel, use_index)".lstrip())
+_SWEPT = " UNION ALL ".join(f"SELECT {length} AS n_points, {n} AS n_queries, count(*) AS n_met FROM times WHERE t < {length} AND qid < {n}" for length, n in metrics.SWEEP)
+add("w14_sweep", lambda spark, sf_dir: metrics.sweep(spark, sf_dir).drop("ms"), _times_sql("all_times") + _SWEPT)
+_TOUCHED = "SELECT false AS rules, {index} AS use_index, count(*) AS points_visited, (SELECT CAST(sum(t_hi - t_lo + 1) AS BIGINT) FROM q) - count(*) AS pruned, {resolved} AS resolved, (SELECT count(*) FROM {w}) - count(*) AS frontier_rows, (SELECT count(*) FROM {w} w JOIN e ON e.t = w.t AND e.src = w.node) AS edges_touched FROM {seeds}"
+_some = workload.SETTINGS["some"][0]
+add(
+    "c7_work_counters",
+    lambda spark, sf_dir: metrics.work(spark, sf_dir).drop("hops"),
+    f"WITH RECURSIVE {tables_sql(_some)}, {workload.sql(f'(SELECT count(*) FROM {_NODES[_some]})', 'some')}, points AS (SELECT qid, src AS node, dst, CAST(unnest(range(t_lo, t_hi + 1)) AS INTEGER) AS t FROM q), c AS (SELECT p.* FROM points p SEMI JOIN alive a ON a.node = p.node AND a.t = p.t), c2 AS (SELECT c.* FROM c SEMI JOIN alive b ON b.node = c.dst AND b.t = c.t), "
+    "w0(qid, t, node) AS (SELECT qid, t, node FROM points UNION SELECT w.qid, w.t, e.dst FROM w0 w JOIN e ON e.t = w.t AND e.src = w.node), w1(qid, t, node) AS (SELECT qid, t, node FROM c2 UNION SELECT w.qid, w.t, e.dst FROM w1 w JOIN e ON e.t = w.t AND e.src = w.node) "
+    + _TOUCHED.format(index="false", resolved="CAST(0 AS BIGINT)", w="w0", seeds="points")
+    + " UNION ALL "
+    + _TOUCHED.format(index="true", resolved="(SELECT count(*) FROM q ANTI JOIN c2 USING (qid))", w="w1", seeds="c2"),
+)
+add("c7_rules_saved", lambda spark, sf_dir: metrics.work(spark, sf_dir, "at_least_month", (False, True)))

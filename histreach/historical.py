@@ -46,10 +46,13 @@ def topk(rows: DataFrame, keys: list[str], k: int, mode: str = "total", ties: st
 
 
 def ranked(value: DataFrame, keys: list[str], k: int, ties: str = "stable") -> DataFrame:
+    """The k best rows with their rank; with ties='all' also those as good as the k-th, which share its rank.
+
+    Rows that rank ahead are at most k - 1 and come from a bounded sort; nothing ranks all rows in one task.
+    """
     best = value.orderBy(F.desc("value"), *keys).limit(k)
-    if ties == "all":
-        least = best.agg(F.min("value").alias("least"))
-        value = value.crossJoin(F.broadcast(least)).where("value >= least").drop("least")  # against one row
-        return value.withColumn("rank", F.rank().over(Window.partitionBy(F.lit(0)).orderBy(F.desc("value"))).cast("int")).select("rank", *keys, "value")
-    # at most k rows reach the window
-    return best.withColumn("rank", F.row_number().over(Window.partitionBy(F.lit(0)).orderBy(F.desc("value"), *keys)).cast("int")).select("rank", *keys, "value")
+    if ties != "all":  # at most k rows reach the window
+        return best.withColumn("rank", F.row_number().over(Window.partitionBy(F.lit(0)).orderBy(F.desc("value"), *keys)).cast("int")).select("rank", *keys, "value")
+    best = best.withColumn("rank", F.rank().over(Window.partitionBy(F.lit(0)).orderBy(F.desc("value"))).cast("int"))
+    levels = best.groupBy("value").agg(F.min("rank").alias("rank"))  # at most k values
+    return value.join(F.broadcast(levels), "value").select("rank", *keys, "value")

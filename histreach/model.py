@@ -10,6 +10,17 @@ from pyspark.sql import functions as F
 from .functions import lifespan
 
 
+#: Points of a folder, where a stored history has too many points for a folder each; its column.
+STRETCH, FOLDER = 32, "stretch"
+
+
+def within(df: DataFrame, lo: int, hi: int) -> DataFrame:
+    """Rows of points lo..hi; of a stored table only the folders that can hold them are read."""
+    if FOLDER in df.columns:
+        df = df.where(F.col(FOLDER).between(lo // STRETCH, hi // STRETCH))
+    return df.where(F.col("t").between(lo, hi))
+
+
 @dataclass(frozen=True)
 class EvolvingGraph:
     """edges(t, src, dst): both orientations where undirected; nodes(t, node); lo..hi: the points of the history."""
@@ -51,7 +62,7 @@ class EvolvingGraph:
         return EvolvingGraph.from_edges(alive.where(F.col("t").between(lo, hi)), lo, hi, directed)
 
     def snapshot(self, t: int) -> tuple[DataFrame, DataFrame]:
-        return self.nodes.where(F.col("t") == t).select("node"), self.edges.where(F.col("t") == t).select("src", "dst")
+        return within(self.nodes, t, t).select("node"), within(self.edges, t, t).select("src", "dst")
 
     def current(self) -> tuple[DataFrame, DataFrame]:
         return self.snapshot(self.hi)
@@ -59,7 +70,7 @@ class EvolvingGraph:
     def window(self, lo: int, hi: int, how: str = "union") -> DataFrame:
         """Edges that exist at some (union) or at every (intersection) point of lo..hi."""
         self.check(lo, hi)
-        inside = self.edges.where(F.col("t").between(lo, hi))
+        inside = within(self.edges, lo, hi)
         if how == "union":
             return inside.select("src", "dst").distinct()
         return inside.groupBy("src", "dst").agg(F.count("*").alias("n")).where(F.col("n") == hi - lo + 1).select("src", "dst")

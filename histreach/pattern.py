@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import historical
+from .model import within
 from .storage import Layout
 
 
@@ -13,8 +14,8 @@ def bindings(lay: Layout, motif: str, lo: int, hi: int) -> tuple[DataFrame, list
     """(t, nodes) of each occurrence, each once: edge, wedge, triangle, or star-k by its centre."""
     g = lay.graph
     g.check(lo, hi)
-    e = g.edges.where(F.col("t").between(lo, hi)).select("t", "src", "dst")
-    one = g.one_way().where(F.col("t").between(lo, hi))
+    e = within(g.edges, lo, hi).select("t", "src", "dst")
+    one = within(g.one_way(), lo, hi)
     if motif == "edge":
         return one.select("t", F.col("src").alias("a"), F.col("dst").alias("b")), ["a", "b"]
     if motif == "wedge":

@@ -1,12 +1,13 @@
 """Were two nodes connected at a point, at every, at some, or at least r points of an interval?
 
 Each takes a layout and a batch of queries and gives (qid, reachable), one row a query. wave: 'hop' lets all points go
-together; a number lets so many points go at a time, in order, and drops queries whose answer is settled.
+together; a number lets so many points go at a time, in order. Either way queries whose answer is settled are dropped,
+after each hop or after each stretch; rules=False keeps them, to measure what the rules save.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import planner
@@ -14,21 +15,11 @@ from .historical import lift
 from .storage import Layout
 
 
-def _size() -> Column:
-    return F.col("t_hi") - F.col("t_lo") + 1
-
-
-def _counted(todo: DataFrame, found: DataFrame, end: int) -> DataFrame:
-    """got: points met so far; seen, left: points of the interval passed and to come."""
-    got = found.groupBy("qid").agg(F.count("*").alias("got"))
-    seen = F.greatest(F.lit(0), F.least(F.lit(end), F.col("t_hi")) - F.col("t_lo") + 1)
-    return todo.join(got, "qid", "left").withColumn("got", F.coalesce("got", F.lit(0))).withColumn("seen", seen).withColumn("left", _size() - F.col("seen"))
-
-
-def times(lay: Layout, queries: DataFrame, wave: str | int, done: Column | None, **how) -> DataFrame:
-    if wave == "hop" or done is None:
-        return planner.reach_times(lay, queries, **how)
-    return planner.in_waves(lay, queries, int(wave), lambda todo, found, end: _counted(todo, found, end).where(done).select("qid"), **how)
+def times(lay: Layout, queries: DataFrame, wave: str | int, kind: str, rules: bool = True, **how) -> DataFrame:
+    """(qid, t) of points with a path, as many as the answer of this kind needs."""
+    if wave == "hop":
+        return planner.reach_times(lay, queries, kind=kind if rules else None, **how)
+    return planner.in_waves(lay, queries, int(wave), kind if rules else None, **how)
 
 
 def at(lay: Layout, queries: DataFrame, **how) -> DataFrame:
@@ -37,17 +28,16 @@ def at(lay: Layout, queries: DataFrame, **how) -> DataFrame:
 
 
 def every(lay: Layout, queries: DataFrame, wave: str | int = "hop", **how) -> DataFrame:
-    """Stops at the first point without a path."""
-    return lift(times(lay, queries, wave, F.col("got") < F.col("seen"), **how), queries, "all")
+    """Stops at the first point without a path; none is searched if the index lacks an end at some point."""
+    return lift(times(lay, queries, wave, "every", **how), queries, "all")
 
 
 def some(lay: Layout, queries: DataFrame, wave: str | int = "hop", **how) -> DataFrame:
     """Stops at the first point with a path."""
-    return lift(times(lay, queries, wave, F.col("got") > 0, **how), queries, "any")
+    return lift(times(lay, queries, wave, "some", **how), queries, "any")
 
 
 def at_least(lay: Layout, queries: DataFrame, wave: str | int = "hop", **how) -> DataFrame:
     """queries.r points or more; r of 0 or less holds always. Stops when r is met or out of reach."""
-    done = (F.col("got") >= F.col("r")) | (F.col("got") + F.col("left") < F.col("r"))
-    open_ = queries.where((F.col("r") > 0) & (F.col("r") <= _size()))
-    return lift(times(lay, open_, wave, done, **how), queries, "at_least")
+    open_ = queries.where((F.col("r") > 0) & (F.col("r") <= F.col("t_hi") - F.col("t_lo") + 1))
+    return lift(times(lay, open_, wave, "at_least", **how), queries, "at_least")

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..model import EvolvingGraph
+from ..model import FOLDER, STRETCH, EvolvingGraph
 from ..timeaxis import TimeAxis
 
 DAYS, WEEKS, MONTHS = 2404, 343, 79  # last points of the orders' history
@@ -32,9 +32,15 @@ def read_edges(spark: SparkSession, path: str, fmt: str = "parquet", operations:
     return spark.read.format(fmt).schema(schema).options(**options).load(path)
 
 
-def write_by_point(df: DataFrame, path: str, mode: str = "overwrite") -> None:
-    """One folder for each point; with dynamic overwrite a point's rows are replaced, others stay."""
-    df.repartition("t").sortWithinPartitions("t", df.columns[0]).write.mode(mode).option("partitionOverwriteMode", "dynamic").partitionBy("t").parquet(path)
+def write_by_point(df: DataFrame, path: str, mode: str = "overwrite", stretch: bool = False) -> None:
+    """One folder for each point; with dynamic overwrite a point's rows are replaced, others stay.
+
+    stretch: one folder for some points in a row, sorted by point, where points are many and small.
+    """
+    if stretch:
+        df = df.withColumn(FOLDER, F.expr(f"t div {STRETCH}").cast("int"))
+    key = FOLDER if stretch else "t"
+    df.repartition(key).sortWithinPartitions("t", df.columns[0]).write.mode(mode).option("partitionOverwriteMode", "dynamic").partitionBy(key).parquet(path)
 
 
 def write_bucketed(df: DataFrame, table: str, keys: list[str], buckets: int, partition: str | None = None) -> None:

@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 
 from .functions import lifespan
 from .iterate import cut
-from .model import EvolvingGraph
+from .model import FOLDER, EvolvingGraph, within
 from .sources import write_by_point
 
 KINDS = ("single", "multi", "words", "items")
@@ -26,6 +26,7 @@ class Layout:
     tables: dict[str, DataFrame] = field(repr=False)
     index: bool = True
     path: str | None = None
+    closed: list = field(default_factory=list, repr=False)  # stretches whose components are stored
 
     def __getitem__(self, name: str) -> DataFrame:
         return self.tables[name]
@@ -40,11 +41,11 @@ class Layout:
             bit = f"w = {t // 64} and getbit(bits, {t % 64}) = 1"
             return self["index"].where(bit).select("node"), self["edges"].where(bit).select("src", "dst")
         if self.kind == "items":
-            items = self["item_index"].where(F.col("t") == t).select("item")
+            items = within(self["item_index"], t, t).select("item")
             part = self["interaction"].join(items, "item", "left_semi")
             edges = part.join(part.select("item", F.col("node").alias("dst")), "item").where("node <> dst")
-            return self["index"].where(F.col("t") == t).select("node"), edges.select(F.col("node").alias("src"), "dst").distinct()
-        return self["index"].where(F.col("t") == t).select("node"), self["edges"].where(F.col("t") == t).select("src", "dst")
+            return within(self["index"], t, t).select("node"), edges.select(F.col("node").alias("src"), "dst").distinct()
+        return within(self["index"], t, t).select("node"), within(self["edges"], t, t).select("src", "dst")
 
     def register(self) -> None:
         """Temporary views for SQL users."""
@@ -73,8 +74,16 @@ def node_life_from_edges(g: EvolvingGraph, include_isolated: bool = True) -> Dat
     return (seen.union(g.nodes.select("node", "t")) if include_isolated else seen).distinct()
 
 
-def layout(g: EvolvingGraph, kind: str = "multi", index: bool = True, path: str | None = None) -> Layout:
-    """Lazy tables, or with a path Parquet there: partitioned by point where rows have one."""
+#: Points from which on a stored layout has a folder for a stretch of points, not for each.
+MANY_POINTS = 400
+
+
+def layout(g: EvolvingGraph, kind: str = "multi", index: bool = True, path: str | None = None, stretch: bool | None = None) -> Layout:
+    """Lazy tables, or with a path Parquet there: partitioned by point where rows have one.
+
+    stretch: a folder for some points in a row, as snapshots are small; by default where points are many.
+    """
+    stretch = g.hi - g.lo >= MANY_POINTS if stretch is None else stretch
     if kind not in KINDS:
         raise ValueError(f"no such layout: {kind}")
     tables = {"index": lifespan.to_words(g.nodes, ["node"]) if kind == "words" else g.nodes}
@@ -92,26 +101,22 @@ def layout(g: EvolvingGraph, kind: str = "multi", index: bool = True, path: str
         spark = g.edges.sparkSession
         for name, df in tables.items():
             if "t" in df.columns:
-                write_by_point(df, f"{path}/{name}")
+                write_by_point(df.drop(FOLDER), f"{path}/{name}", stretch=stretch)
             else:
                 df.write.mode("overwrite").parquet(f"{path}/{name}")
             tables[name] = spark.read.parquet(f"{path}/{name}")
+        if kind == "multi":
+            g = replace(g, edges=tables["edges"], nodes=tables["index"])
     return Layout(kind, g, tables, index, path)
 
 
 def prepared(lay: Layout, lo: int, hi: int) -> Layout:
-    """The layout's tables for lo..hi worked out once, as every hop reads them again; stored layouts stay as they are."""
-    if lay.path:
-        return lay
-    inside = F.col("t").between(lo, hi)
+    """The layout's tables for lo..hi, worked out once if they are not stored, as every hop reads them again."""
     words = F.col("w").between(lo // lifespan.WORD, hi // lifespan.WORD)
-    tables = dict(lay.tables)
-    tables["index"] = cut(lay["index"].where(words if lay.kind == "words" else inside))
-    if lay.kind == "items":
-        tables |= {n: cut(lay[n]) for n in ("interaction", "item_index")}
-    else:
-        # a label says all points of an edge's life, so single edges cannot be narrowed to an interval
-        tables["edges"] = cut(lay["edges"] if lay.kind == "single" else lay["edges"].where(words if lay.kind == "words" else inside))
+    keep = (lambda df: df) if lay.path else cut
+    part = lambda df: df.where(words) if "w" in df.columns else within(df, lo, hi) if "t" in df.columns else df
+    # a label says all points of an edge's life, so single edges cannot be narrowed to an interval
+    tables = {name: keep(part(df)) for name, df in lay.tables.items() if name != "node_life"}
     graph = replace(lay.graph, nodes=tables["index"], edges=tables["edges"]) if lay.kind == "multi" else lay.graph
     return replace(lay, tables=tables, graph=graph)
 
@@ -126,7 +131,7 @@ def report(layouts: list[Layout]) -> DataFrame:
         relation = {"single": lambda: lay["edges"].where(once), "multi": lambda: lay["edges"].where(once), "words": lambda: lay["edges"].where(once), "items": lambda: lay["interaction"]}[lay.kind]()
         row = g.nodes.agg(F.countDistinct("node").alias("entity_nodes"), F.countDistinct("t").alias("time_nodes"), F.count("*").alias("time_links"))
         row = row.crossJoin(relation.agg(F.count("*").alias("relation_edges")))  # one row by one row
-        row = row.withColumn("n_types", F.col("time_nodes") + 1 if lay.kind == "multi" else F.lit(2).cast("long"))
+        row = row.withColumn("n_types", F.col("time_nodes") + 1 if lay.kind == "multi" else F.lit(3 if lay.kind == "items" else 2).cast("long"))
         row = row.withColumn("layout", F.lit(lay.kind)).withColumn("size_mb", F.lit(_megabytes(spark, lay.path)).cast("double"))
         row = row.select("layout", "entity_nodes", "relation_edges", "time_nodes", "time_links", "n_types", "size_mb")
         out = row if out is None else out.unionByName(row)

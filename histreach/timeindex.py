@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .functions import lifespan
+from .model import within
 from .storage import Layout
 
 
@@ -14,7 +15,7 @@ def points(lay: Layout, lo: int, hi: int) -> DataFrame:
     if lay.kind == "words":
         words = lay["index"].where(F.col("w").between(lo // 64, hi // 64))
         return lifespan.from_words(words, ["node"]).where(F.col("t").between(lo, hi))
-    return lay["index"].where(F.col("t").between(lo, hi)).select("node", "t")
+    return within(lay["index"], lo, hi).select("node", "t")
 
 
 def active_nodes(lay: Layout, lo: int, hi: int, mode: str = "any") -> DataFrame:

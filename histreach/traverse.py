@@ -1,170 +1,293 @@
 """Traversals of many queries at many points at once.
 
 Each takes seeds(qid, t, node) and gives visited(qid, t, node, hop). A path lies within one snapshot. With targets
-(qid, node), a query's point is done as soon as its target is met there.
+(qid, node), a query's point is done as soon as its target is met there; with settled, after each hop the points that
+can no longer change an answer are done too.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .functions import lifespan
-from .iterate import Counters, cut
+from .iterate import Counters, Rounds, cut, near
+from .model import within
 from .storage import Layout, prepared
 
 Step = Callable[[DataFrame], DataFrame]
+#: (points met, points still open), both (qid, t), to the points or whole queries to close; whether the points met in the
+#: last round are enough for it.
+Settled = tuple[Callable[[DataFrame, DataFrame], DataFrame], bool]
+#: Edges of a snapshot that one task joins up; a larger snapshot is dealt to several and joined by rounds.
+PIECE = 1_000_000
 
 
-def _spread(seeds: DataFrame, step: Step, max_hops: int | None, targets: DataFrame | None, counters: Counters | None) -> DataFrame:
-    """Hop by hop: neighbours of the frontier, without what was seen before."""
-    frontier = cut(seeds.select("qid", "t", "node").distinct())
-    visited = frontier.withColumn("hop", F.lit(0))
-    hop = 0
-    while max_hops is None or hop < max_hops:
+def _none() -> Column:
+    return F.lit(0).cast("long")
+
+
+def _aimed(seeds: DataFrame, targets: DataFrame | None, keys: list[str]) -> DataFrame:
+    """Seeds with the node that ends their search, carried along so that no hop has to join for it; null without one."""
+    if targets is None:
+        return seeds.select(*keys, F.lit(None).cast(seeds.schema["node"].dataType).alias("goal"))
+    return seeds.select(*keys).join(targets.select("qid", F.col("node").alias("goal")), "qid", "left").select(*keys, "goal")
+
+
+def _spread(lay: Layout, seeds: DataFrame, step: Step, max_hops: int | None, targets: DataFrame | None, counters: Counters | None, settled: Settled | None = None) -> DataFrame:
+    """Hop by hop: neighbours of the frontier, without what was seen before.
+
+    Both come together in one aggregation. Where edges go both ways, a neighbour was seen in the last two rounds or never.
+    """
+    walk = Rounds(seeds.sparkSession, "walk")
+    rows = walk.land(_aimed(seeds, targets, ["qid", "t", "node"]).distinct())
+    while rows and (max_hops is None or len(walk.sizes) <= max_hops):
+        open_ = walk.last()
         if targets is not None:
-            met = frontier.join(targets, ["qid", "node"], "left_semi").select("qid", "t")
-            frontier = frontier.join(met, ["qid", "t"], "left_anti")
-        hop += 1
-        frontier = cut(step(frontier).distinct().join(visited, ["qid", "t", "node"], "left_anti"))
-        rows = frontier.count()
+            met = open_.where("node = goal").select("qid", "t").distinct()
+            open_ = open_.join(near(met, rows), ["qid", "t"], "left_anti")
+            if settled is not None:
+                rule, last_is_enough = settled
+                got = met if last_is_enough else walk.all().where("node = goal").select("qid", "t").distinct()
+                gone = rule(got, open_.select("qid", "t").distinct())
+                open_ = open_.join(near(gone, rows), gone.columns, "left_anti")
+        reached = step(near(open_, rows)).withColumn("new", F.lit(1))
+        if counters is not None and counters.edges:
+            counters.edges_touched += reached.count()
+        seen = walk.all().drop("hop") if lay.graph.directed else walk.recent()[0]
+        both = reached.unionByName(seen.withColumn("new", F.lit(0)))
+        fresh = both.groupBy("qid", "t", "node").agg(F.min("new").alias("new"), F.min("goal").alias("goal")).where("new = 1")
+        rows = walk.land(fresh.select("qid", "t", "node", "goal"))
         if counters is not None:
             counters.hop(rows)
-        if not rows:
-            break
-        visited = visited.union(frontier.withColumn("hop", F.lit(hop)))
-    return visited
+    return walk.all().select("qid", "t", "node", "hop")
 
 
-def typed(lay: Layout, seeds: DataFrame, max_hops: int | None = None, targets: DataFrame | None = None, counters: Counters | None = None) -> DataFrame:
+def typed(lay: Layout, seeds: DataFrame, max_hops: int | None = None, targets: DataFrame | None = None, counters: Counters | None = None, settled: Settled | None = None) -> DataFrame:
     """Over the edges of each point's own type: the join's key holds the point, so only its partitions are read."""
     edges = lay["edges"].select("t", F.col("src").alias("node"), "dst")
-    return _spread(seeds, lambda f: f.join(edges, ["t", "node"]).select("qid", "t", F.col("dst").alias("node")), max_hops, targets, counters)
+    return _spread(lay, seeds, lambda f: edges.join(f, ["t", "node"]).select("qid", "t", F.col("dst").alias("node"), "goal"), max_hops, targets, counters, settled)
 
 
-def labelled(lay: Layout, seeds: DataFrame, mode: str = "per_instant", max_hops: int | None = None, targets: DataFrame | None = None, counters: Counters | None = None) -> DataFrame:
+def labelled(lay: Layout, seeds: DataFrame, mode: str = "per_instant", max_hops: int | None = None, targets: DataFrame | None = None, counters: Counters | None = None, settled: Settled | None = None) -> DataFrame:
     """Over single edges whose label is read at every touch; per instant, or with the set of instants a node has left."""
     edges = lay["edges"].select(F.col("src").alias("node"), "dst", "label")
     if mode == "per_instant":
-        step = lambda f: f.join(edges, "node").where(lifespan.label_has(F.col("label"), F.col("t"))).select("qid", "t", F.col("dst").alias("node"))
-        return _spread(seeds, step, max_hops, targets, counters)
-    frontier = cut(seeds.groupBy("qid", "node").agg(F.collect_set("t").alias("times")))
-    visited, hop = frontier.withColumn("hop", F.lit(0)), 0
-    while max_hops is None or hop < max_hops:
-        hop += 1
+        step = lambda f: edges.join(f, "node").where(lifespan.label_has(F.col("label"), F.col("t"))).select("qid", "t", F.col("dst").alias("node"), "goal")
+        return _spread(lay, seeds, step, max_hops, targets, counters, settled)
+    walk = Rounds(seeds.sparkSession, "walk")
+    rows = walk.land(seeds.groupBy("qid", "node").agg(F.collect_set("t").alias("times")))
+    while rows and (max_hops is None or len(walk.sizes) <= max_hops):
         shared = F.array_intersect("times", lifespan.from_label(F.col("label")))
-        reached = frontier.join(edges, "node").select("qid", F.col("dst").alias("node"), shared.alias("times")).where(F.size("times") > 0)
-        reached = reached.groupBy("qid", "node").agg(F.array_distinct(F.flatten(F.collect_set("times"))).alias("times"))
-        seen = visited.groupBy("qid", "node").agg(F.flatten(F.collect_list("times")).alias("seen"))
-        fresh = reached.join(seen, ["qid", "node"], "left").withColumn("times", F.array_except("times", F.coalesce("seen", F.array().cast("array<int>"))))
-        frontier = cut(fresh.where(F.size("times") > 0).select("qid", "node", "times"))
-        rows = frontier.count()
+        reached = edges.join(near(walk.last(), rows), "node").select("qid", F.col("dst").alias("node"), shared.alias("times")).where(F.size("times") > 0)
+        seen = walk.all().drop("hop") if lay.graph.directed else walk.recent()[0]
+        none = F.array().cast("array<int>")
+        both = reached.select("qid", "node", "times", none.alias("old")).unionByName(seen.select("qid", "node", none.alias("times"), F.col("times").alias("old")))
+        flat = lambda c: F.flatten(F.collect_set(c))
+        fresh = both.groupBy("qid", "node").agg(F.array_except(flat("times"), flat("old")).alias("times")).where(F.size("times") > 0)
+        rows = walk.land(fresh)
         if counters is not None:
             counters.hop(rows)
-        if not rows:
-            break
-        visited = visited.union(frontier.withColumn("hop", F.lit(hop)))
-    return visited.select("qid", F.explode("times").alias("t"), "node", "hop")
+    return walk.all().select("qid", F.explode("times").alias("t"), "node", "hop")
 
 
-def via_items(lay: Layout, seeds: DataFrame, check: str = "after", max_hops: int | None = None, targets: DataFrame | None = None, counters: Counters | None = None) -> DataFrame:
+def via_items(lay: Layout, seeds: DataFrame, check: str = "after", max_hops: int | None = None, targets: DataFrame | None = None, counters: Counters | None = None, settled: Settled | None = None) -> DataFrame:
     """From people to all items they took part in, each looked up in the index at the point, then to the items' people.
 
     check='before' joins the index to the interactions first, an ablation that the layout's owners did not have.
     """
-    part, index = lay["interaction"], lay["item_index"]
+    part, index = lay["interaction"].select("item", "node"), lay["item_index"].select("item", "t")
 
     def step(f: DataFrame) -> DataFrame:
         if check == "before":
-            dated = part.join(index, "item")
-            items = f.join(dated, ["node", "t"]).select("qid", "t", "item")
+            items = part.join(index, "item").join(f, ["node", "t"]).select("qid", "t", "item", "goal")
         else:
-            items = f.join(part, "node").select("qid", "t", "item").distinct().join(index, ["item", "t"], "left_semi")
-        return items.join(part, "item").select("qid", "t", "node")
+            items = part.join(f, "node").select("qid", "t", "item", "goal").distinct().join(index, ["item", "t"], "left_semi")
+        return items.join(part, "item").select("qid", "t", "node", "goal")
+
+    return _spread(lay, seeds, step, max_hops, targets, counters, settled)
 
-    return _spread(seeds, step, max_hops, targets, counters)
 
+def _expand(frontier: DataFrame, seen: DataFrame, edges: DataFrame, keys: tuple[str, ...] = ("qid", "w", "node")) -> DataFrame:
+    """One hop over words: the bits that are new at each node, by one aggregation of what is reached and what was seen."""
+    side = [c for c in keys if c not in {"qid", "w", "node"}]
+    on = edges.join(frontier, ["w", "node", *side]).select("qid", "w", F.col("dst").alias("node"), *side, "goal", F.col("bits").bitwiseAND(F.col("ebits")).alias("bits")).where("bits <> 0")
+    both = on.withColumn("old", _none()).unionByName(seen.select(*keys, "goal", _none().alias("bits"), F.col("bits").alias("old")))
+    new = both.groupBy(*keys).agg(F.bit_or("bits").bitwiseAND(F.bitwise_not(F.bit_or("old"))).alias("bits"), F.min("goal").alias("goal"))
+    return new.where("bits <> 0").select(*keys, "goal", "bits")
 
-def words(lay: Layout, seeds: DataFrame, both_ends: bool = False, max_hops: int | None = None, targets: DataFrame | None = None, counters: Counters | None = None) -> DataFrame:
+
+def _less(frontier: DataFrame, gone: DataFrame, rows: int) -> DataFrame:
+    """The frontier without the points gone(qid, w, gone)."""
+    rest = F.col("bits").bitwiseAND(F.bitwise_not(F.coalesce("gone", _none())))
+    return frontier.join(near(gone, rows), ["qid", "w"], "left").withColumn("bits", rest).where("bits <> 0").drop("gone")
+
+
+def words(lay: Layout, seeds: DataFrame, both_ends: bool = False, max_hops: int | None = None, targets: DataFrame | None = None, counters: Counters | None = None, settled: Settled | None = None) -> DataFrame:
     """All queries and 64 points a number: a hop is one join and one bit_or. Gives (qid, w, node, hop, bits).
 
     both_ends needs targets and gives (qid, w, bits): the points at which the two frontiers meet; half the rounds.
     """
     edges = lay["edges"].select("w", F.col("src").alias("node"), "dst", F.col("bits").alias("ebits"))
-    back = lay["edges"].select("w", F.col("dst").alias("node"), F.col("src").alias("dst"), F.col("bits").alias("ebits"))
-
-    def hop_of(frontier: DataFrame, visited: DataFrame, over: DataFrame) -> DataFrame:
-        on = frontier.join(over, ["w", "node"]).select("qid", "w", F.col("dst").alias("node"), F.col("bits").bitwiseAND(F.col("ebits")).alias("bits"))
-        on = on.where("bits <> 0").groupBy("qid", "w", "node").agg(F.bit_or("bits").alias("bits"))
-        seen = visited.groupBy("qid", "w", "node").agg(F.bit_or("bits").alias("seen"))
-        left = F.col("bits").bitwiseAND(F.bitwise_not(F.coalesce("seen", F.lit(0).cast("long"))))
-        return on.join(seen, ["qid", "w", "node"], "left").withColumn("bits", left).where("bits <> 0").select("qid", "w", "node", "bits")
-
-    frontier = cut(lifespan.to_words(seeds, ["qid", "node"]).select("qid", "w", "node", "bits"))
-    visited = frontier.withColumn("hop", F.lit(0))
+    first = _aimed(lifespan.to_words(seeds, ["qid", "node"]), targets, ["qid", "w", "node", "bits"])
     if both_ends:
-        return _meet(frontier, targets, edges, back, hop_of, max_hops, counters)
-    hop = 0
-    while max_hops is None or hop < max_hops:
+        return _meet(lay, first, edges, max_hops, counters)
+    walk = Rounds(seeds.sparkSession, "walk")
+    rows = walk.land(first)
+    while rows and (max_hops is None or len(walk.sizes) <= max_hops):
+        open_ = walk.last()
         if targets is not None:
-            got = frontier.join(targets, ["qid", "node"], "left_semi").groupBy("qid", "w").agg(F.bit_or("bits").alias("got"))
-            rest = F.col("bits").bitwiseAND(F.bitwise_not(F.coalesce("got", F.lit(0).cast("long"))))
-            frontier = frontier.join(got, ["qid", "w"], "left").withColumn("bits", rest).where("bits <> 0").select("qid", "w", "node", "bits")
-        hop += 1
-        frontier = cut(hop_of(frontier, visited, edges))
-        rows = frontier.count()
+            met = open_.where("node = goal")
+            open_ = _less(open_, met.groupBy("qid", "w").agg(F.bit_or("bits").alias("gone")), rows)
+            if settled is not None:
+                rule, last_is_enough = settled
+                points = lambda df: lifespan.from_words(df.groupBy("qid", "w").agg(F.bit_or("bits").alias("bits")), ["qid"])
+                gone = rule(points(met if last_is_enough else walk.all().where("node = goal")), points(open_))
+                if "t" in gone.columns:
+                    open_ = _less(open_, lifespan.to_words(gone, ["qid"]).withColumnRenamed("bits", "gone"), rows)
+                else:
+                    open_ = open_.join(near(gone, rows), "qid", "left_anti")
+        seen = walk.all() if lay.graph.directed else walk.recent()[0]
+        rows = walk.land(_expand(near(open_, rows), seen, edges))
         if counters is not None:
             counters.hop(rows)
-        if not rows:
-            break
-        visited = visited.union(frontier.withColumn("hop", F.lit(hop)))
-    return visited
+    return walk.all().select("qid", "w", "node", "hop", "bits")
 
 
-def _meet(frontier: DataFrame, targets: DataFrame, edges: DataFrame, back: DataFrame, hop_of, max_hops: int | None, counters: Counters | None) -> DataFrame:
-    """Frontiers from source and target in turn; a point is done when one end's nodes meet the other's."""
-    far = cut(frontier.groupBy("qid", "w").agg(F.bit_or("bits").alias("bits")).join(targets, "qid").select("qid", "w", "node", "bits"))
-    sides = [[frontier, frontier, edges], [far, far, back]]
-    met, hop = None, 0
-    while True:
-        a, b = (s[1].groupBy("qid", "w", "node").agg(F.bit_or("bits").alias(n)) for s, n in zip(sides, ("x", "y")))
-        both = a.join(b, ["qid", "w", "node"]).select("qid", "w", F.col("x").bitwiseAND(F.col("y")).alias("bits")).where("bits <> 0")
-        met = cut(both.groupBy("qid", "w").agg(F.bit_or("bits").alias("bits")))
-        if max_hops is not None and hop >= max_hops:
-            return met
-        side = sides[hop % 2]
-        hop += 1
-        got = met.withColumnRenamed("bits", "got")
-        rest = F.col("bits").bitwiseAND(F.bitwise_not(F.coalesce("got", F.lit(0).cast("long"))))
-        open_ = side[0].join(got, ["qid", "w"], "left").withColumn("bits", rest).where("bits <> 0").select("qid", "w", "node", "bits")
-        side[0] = cut(hop_of(open_, side[1], side[2]))
-        rows = side[0].count()
+def _meet(lay: Layout, first: DataFrame, edges: DataFrame, max_hops: int | None, counters: Counters | None) -> DataFrame:
+    """Frontiers from source and target, both a hop further in each round; a point is done where they share a node.
+
+    Balls that did not share a node before a round can do so only in its new nodes or in those of the round before, so
+    nothing older is read. A point at which one side has nowhere left to go is done too. max_hops bounds the path.
+    """
+    both_ways = F.explode(F.array(F.lit(0), F.lit(1)))
+    if lay.graph.directed:
+        back = edges.select("w", F.col("dst").alias("node"), F.col("node").alias("dst"), "ebits")
+        edges = edges.withColumn("side", F.lit(0)).unionByName(back.withColumn("side", F.lit(1)))
+    else:
+        edges = edges.withColumn("side", both_ways)
+    far = first.groupBy("qid", "w", F.col("goal").alias("node")).agg(F.bit_or("bits").alias("bits"), F.min("node").alias("goal"))
+    keys = ("qid", "w", "node", "side")
+    walk = Rounds(first.sparkSession, "walk")
+    ends = first.withColumn("side", F.lit(0)).unionByName(far.withColumn("side", F.lit(1)))
+    rows = walk.land(ends.select(*keys, "goal", "bits"))
+    of = lambda n: F.bit_or(F.when(F.col("side") == n, F.col("bits")).otherwise(_none()))
+
+    def meeting(rounds: DataFrame) -> DataFrame:
+        """(qid, w, bits) at which both sides have a node."""
+        shared = rounds.groupBy("qid", "w", "node").agg(of(0).bitwiseAND(of(1)).alias("bits")).where("bits <> 0")
+        return shared.groupBy("qid", "w").agg(F.bit_or("bits").alias("bits"))
+
+    while rows and (max_hops is None or 2 * len(walk.sizes) <= max_hops + 1):
+        recent, n = walk.recent()
+        live = walk.last().groupBy("qid", "w").agg(of(0).bitwiseAND(of(1)).alias("live")).where("live <> 0")
+        gone = meeting(recent).withColumnRenamed("bits", "gone")
+        mask = live.join(near(gone, n), ["qid", "w"], "left").select("qid", "w", F.col("live").bitwiseAND(F.bitwise_not(F.coalesce("gone", _none()))).alias("mask"))
+        open_ = walk.last().join(near(mask, rows), ["qid", "w"]).withColumn("bits", F.col("bits").bitwiseAND(F.col("mask"))).where("bits <> 0").drop("mask")
+        seen = walk.all() if lay.graph.directed else recent
+        rows = walk.land(_expand(near(open_, rows), seen, edges, keys))
         if counters is not None:
             counters.hop(rows)
-        if not rows:
-            return met
-        side[1] = side[1].union(side[0])
+    if max_hops is None or not walk.sizes[1:]:
+        return meeting(walk.all())
+    # an odd bound lets the last round be used by one side only
+    reach = walk.all() if max_hops % 2 == 0 else walk.all().where(f"side = 0 or hop < {len(walk.sizes) - 1}")
+    return meeting(reach)
+
+
+# ---- components ------------------------------------------------------------------------------------------------
+
+
+def _joined_up(u: np.ndarray, v: np.ndarray, n: int) -> np.ndarray:
+    """Of nodes 0 .. n - 1 with edges (u, v) each one's least reachable node: roots hook on lower roots, paths are halved."""
+    parent = np.arange(n)
+    while len(u):
+        u, v = parent[u], parent[v]
+        apart = u != v
+        u, v = u[apart], v[apart]
+        np.minimum.at(parent, np.maximum(u, v), np.minimum(u, v))
+        while True:
+            up = parent[parent]
+            if (up == parent).all():
+                break
+            parent = up
+    return parent
 
 
-def components(lay: Layout, lo: int, hi: int) -> DataFrame:
-    """(t, node, comp) of undirected snapshots, all points at once: least neighbour, then pointer jumping.
+def _piece(table: pa.Table) -> pa.Table:
+    """A piece of a snapshot: every node with the least one that it reaches by the piece's own edges."""
+    ends = pa.chunked_array([*table.column("src").chunks, *table.column("dst").chunks]).combine_chunks().dictionary_encode()
+    ends = ends.combine_chunks() if isinstance(ends, pa.ChunkedArray) else ends
+    order = pc.array_sort_indices(ends.dictionary).to_numpy()
+    rank = np.empty(len(order), dtype=np.int64)
+    rank[order] = np.arange(len(order))
+    code = rank[ends.indices.to_numpy()]
+    root = _joined_up(code[: table.num_rows], code[table.num_rows :], len(order))
+    nodes = ends.dictionary.take(pa.array(order))
+    one = lambda name: pa.array([table.column(name)[0].as_py()] * len(order), table.schema.field(name).type)
+    return pa.table([one("t"), nodes, nodes.take(pa.array(root)), one("pieces")], names=["t", "node", "comp", "pieces"])
 
-    A node alone is its own component. History does not change, so a point's components are worked out once.
+
+def components(lay: Layout, lo: int, hi: int, counters: Counters | None = None, piece: int = PIECE) -> DataFrame:
+    """(t, node, comp) of undirected snapshots, all points at once; comp is the least node that is reachable.
+
+    A snapshot's edges are dealt to tasks in pieces of bounded size, and each is joined up where it lies. Snapshots of one
+    piece, nearly all, are done then; the others have at most a row a node and piece left, which stars of roots join in
+    rounds that grow with the logarithm of the longest chain. A node alone is its own component; ids may be strings.
+    History does not change: a stored layout keeps the components of the points that were asked, and works out new ones only.
     """
     if lay.graph.directed:
         raise ValueError("components need an undirected graph")
-    lay = prepared(lay, lo, hi) if lay.kind == "multi" else lay
-    edges = lay.graph.edges.where(F.col("t").between(lo, hi)).select("t", "src", "dst")
-    label = cut(lay.graph.nodes.where(F.col("t").between(lo, hi)).select("t", "node", F.col("node").alias("comp")))
-    before = None
+    if not lay.path:
+        return cut(_components(lay, lo, hi, counters, piece))
+    have = lay.closed
+    missing = [t for t in range(lo, hi + 1) if not any(a <= t <= b for a, b, _ in have)]
+    if missing:
+        a, b = missing[0], missing[-1]
+        have.append((a, b, cut(_components(lay, a, b, counters, piece), f"{lay.path}/components/{a}-{b}")))
+    out = None
+    for a, b, rows in have:  # stretches may overlap; a point is read from the last that has it
+        if a <= hi and b >= lo:
+            rows = rows.where(F.col("t").between(max(a, lo), min(b, hi)))
+            out = rows if out is None else out.where(~F.col("t").between(a, b)).unionByName(rows)
+    return out
+
+
+def _components(lay: Layout, lo: int, hi: int, counters: Counters | None, piece: int) -> DataFrame:
+    edges = within(lay.graph.edges, lo, hi).where("src < dst").select("t", "src", "dst")
+    nodes = within(lay.graph.nodes, lo, hi).select("t", "node")
+    sizes = edges.groupBy("t").agg(F.ceil(F.count("*") / piece).cast("int").alias("pieces"))  # one row a point
+    dealt = edges.join(sizes, "t").withColumn("piece", F.pmod(F.xxhash64("src", "dst"), F.col("pieces")).cast("int"))
+    kind = edges.schema["src"].dataType.simpleString()
+    forest = cut(dealt.groupBy("t", "piece").applyInArrow(_piece, f"t int, node {kind}, comp {kind}, pieces int"))
+    done = forest.where("pieces = 1").select("t", "node", "comp")
+    rest = forest.where("pieces > 1 and node <> comp").select("t", F.col("node").alias("u"), F.col("comp").alias("v"))
+    if not rest.isEmpty():
+        done = done.unionByName(_stars(rest, counters))
+    return nodes.join(done, ["t", "node"], "left").select("t", "node", F.coalesce("comp", "node").alias("comp"))
+
+
+def _stars(edges: DataFrame, counters: Counters | None) -> DataFrame:
+    """(t, node, comp) of edges (t, u, v): nodes hang their larger neighbours on their least one, then the smaller ones."""
+    edges = cut(edges.select("t", F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct())
+    state = None
     while True:
-        near = edges.join(label.select("t", F.col("node").alias("dst"), F.col("comp").alias("c")), ["t", "dst"]).groupBy("t", F.col("src").alias("node")).agg(F.min("c").alias("c"))
-        hooked = label.join(near, ["t", "node"], "left").select("t", "node", F.least("comp", "c").alias("comp"))
-        jump = hooked.select("t", F.col("node").alias("comp"), F.col("comp").alias("c"))
-        label = cut(hooked.join(jump, ["t", "comp"], "left").select("t", "node", F.least("comp", "c").alias("comp")))
-        now = label.agg(F.sum("comp")).first()[0]  # labels only fall, so an equal sum means no change
-        if now == before:
-            return label
-        before = now
+        both = edges.unionByName(edges.select("t", F.col("v").alias("u"), F.col("u").alias("v")))
+        least = both.groupBy("t", "u").agg(F.least(F.col("u"), F.min("v")).alias("m"))
+        large = both.join(least, ["t", "u"]).where("v > u").select("t", F.col("v").alias("u"), F.col("m").alias("v")).distinct()
+        least = large.groupBy("t", "u").agg(F.min("v").alias("m"))
+        pair = lambda a, b: F.struct(F.col(a).alias("u"), F.col(b).alias("v"))
+        small = large.join(least, ["t", "u"]).select("t", F.explode(F.array(pair("v", "m"), pair("u", "m"))).alias("e"))
+        edges = cut(small.select("t", "e.u", "e.v").where("u <> v").distinct())
+        if counters is not None:
+            counters.rounds += 1
+        now = edges.agg(F.count("*"), F.sum(F.xxhash64("t", "u", "v").cast("decimal(38,0)"))).first()
+        if now == state:
+            break
+        state = now
+    return edges.select("t", F.col("u").alias("node"), F.col("v").alias("comp")).unionByName(edges.select("t", F.col("v").alias("node"), F.col("v").alias("comp")).distinct())

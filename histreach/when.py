@@ -11,33 +11,23 @@ from .storage import Layout
 
 
 def first(lay: Layout, queries: DataFrame, wave: str | int = "hop", **how) -> DataFrame:
-    """(qid, t), null where never. In waves, a query ends with the first stretch that has a point."""
-    found = reach.times(lay, queries, wave, F.col("got") > 0, **how)
+    """(qid, t), null where never. No point is searched that is later than one already met."""
+    found = reach.times(lay, queries, wave, "first", **how)
     return queries.select("qid").join(historical.first(found, ["qid"]), "qid", "left").select("qid", "t")
 
 
 def longest_run(lay: Layout, queries: DataFrame, wave: str | int = "hop", **how) -> DataFrame:
     """(qid, lo, hi, len), nulls where never; the earliest of equal stretches.
 
-    In waves, a query ends when its open run and all points to come cannot exceed the best run so far.
+    A query ends when the points that are open could neither lengthen its best run nor give an equal one earlier.
     """
-    if wave == "hop":
-        found = planner.reach_times(lay, queries, **how)
-    else:
-
-        def settled(todo: DataFrame, found: DataFrame, end: int) -> DataFrame:
-            best = historical.longest_run(found, ["qid"])
-            last = historical.lifespan.points_to_intervals(found, ["qid"]).where(F.col("hi") == end).select("qid", (F.col("hi") - F.col("lo") + 1).alias("run"))
-            rows = todo.join(best, "qid").join(last, "qid", "left").withColumn("ahead", F.greatest(F.lit(0), F.col("t_hi") - end))
-            return rows.where(F.coalesce("run", F.lit(0)) + F.col("ahead") <= F.col("len")).select("qid")
-
-        found = planner.in_waves(lay, queries, int(wave), settled, **how)
+    found = reach.times(lay, queries, wave, "longest_run", **how)
     return queries.select("qid").join(historical.longest_run(found, ["qid"]), "qid", "left").select("qid", "lo", "hi", "len")
 
 
-def all_times(lay: Layout, queries: DataFrame, **how) -> DataFrame:
+def all_times(lay: Layout, queries: DataFrame, wave: str | int = "hop", **how) -> DataFrame:
     """(qid, t): every point; no row for a query that never holds."""
-    return planner.reach_times(lay, queries, **how)
+    return reach.times(lay, queries, wave, "all_times", **how)
 
 
 def total(lay: Layout, queries: DataFrame, **how) -> DataFrame:

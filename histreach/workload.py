@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterable
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -14,6 +16,7 @@ SETTINGS = {
     "at_least_month": ("copart_month", "24", "33", "1 + qid % 4"),
     "first": ("copart_month", "24", "33", "1"),
     "longest_run": ("cosupp_week", "100", "139", "1"),
+    "longest_run_month": ("copart_month", "20", "59", "1"),
     "longest_run_all": ("cosupp_week", "0", "343", "1"),
     "all_times": ("copart_month", "0", "79", "1"),
     "at_day": ("cosupp_day", "700 + qid % 10", "700 + qid % 10", "1"),
@@ -43,10 +46,17 @@ def balanced(answers: DataFrame, per_class: int = 250) -> DataFrame:
     return answers.withColumn("place", place).where(F.col("place") <= per_class).select("qid", "reachable")
 
 
-def pool(spark: SparkSession, nodes: int, kind: str, shifts: range, n: int = 500, base: int = 0) -> DataFrame:
+def pool(spark: SparkSession, nodes: int, kind: str, shifts: Iterable[int], n: int = 500, base: int = 0) -> DataFrame:
     """Queries over several windows, numbered on; the pool from which balanced() picks."""
     out = None
     for k, s in enumerate(shifts):
         part = queries(spark, nodes, kind, n, s, base).withColumn("qid", F.col("qid") + k * n)
         out = part if out is None else out.union(part)
     return out
+
+
+def pool_sql(nodes: str, kind: str, shifts: Iterable[int], n: int = 500, base: int = 0) -> str:
+    """The same pool for DuckDB, as q."""
+    _, lo, hi, r = SETTINGS[kind]
+    moves = ", ".join(f"({k}, {s})" for k, s in enumerate(shifts))
+    return f"q0 AS (SELECT i, k, s, {base} + (i * 7919 + 13) % {nodes} AS src, {base} + (i * 104729 + 7 + i // {nodes}) % {nodes} AS dst FROM range({n}) x(i), (VALUES {moves}) m(k, s)), q AS (SELECT qid + k * {n} AS qid, src, dst, CAST({lo} + s AS INTEGER) AS t_lo, CAST({hi} + s AS INTEGER) AS t_hi, {r} AS r FROM (SELECT i AS qid, k, s, src, dst FROM q0) WHERE src <> dst)"
