@@ -149,6 +149,8 @@ def links(docs: DataFrame, width: int = 3, percent: int = 90, lower: bool = True
         return message([(bucket, pid, 1, n, level[e - n : e].tobytes()) for (bucket, pid, _, n, _), e in zip(got, ends)] + stats)
 
     def emit(table: pa.Table, said: pa.Table) -> pa.Table:
+        if not table.num_rows:  # a partition without documents is told the lengths too
+            return _rows(_DOC, -1, sig=np.zeros(0, np.uint64))
         pid, sets = table.column("pid")[0].as_py(), Sets(table, width, lower)
         out = [_rows(_DOC, pid, doc_id=table.column("doc_id"), sig=sets.row_sig, n=sets.row_n)]
         keys, _ = sets.distinct(least_listed)

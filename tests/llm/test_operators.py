@@ -244,6 +244,15 @@ def test_jaccard_classes(spark, empty, width, percent):
     assert jaccard_join.classes(empty).count() == 0
 
 
+def test_boundary_follows_the_lists():
+    import numpy as np
+
+    lists = lambda level: np.eye(256)[level] * 1000
+    at = [jaccard_join.boundary(90, lists(level)) for level in (0, 16, 40, 80, 160)]
+    assert at == sorted(at) and at[0] == jaccard_join.smallest_boundary(90) == 10 and at[-1] > at[0]
+    assert jaccard_join.subsets(at[-1] - 1, 90) <= jaccard_join.MOST_SUBSETS * at[-1]
+
+
 def test_components_of_chains_and_cycles(spark):
     edges = [(i, i + 1) for i in range(1, 40)] + [(100, 101), (101, 102), (102, 100), (7, 7)]
     got = {r.node: r.comp for r in links.components(spark.createDataFrame(edges, "a long, b long")).collect()}
@@ -562,6 +571,20 @@ def test_decontamination_misses_no_pair_that_the_checks_confirm(spark):
     assert got == want and len(want) >= 120
 
 
+def test_decontamination_does_not_depend_on_blocks(spark, monkeypatch):
+    r = random.Random(5)
+    vocabulary = ["".join(r.choice("abcdefghijklm") for _ in range(6)) for _ in range(900)]
+    items = [" ".join(r.choice(vocabulary) for _ in range(20)) for _ in range(30)]
+    texts = [" ".join(r.choice(vocabulary) for _ in range(80)) + " " + items[d % 30] for d in range(60)]
+    docs = spark.createDataFrame([(d, t, d, 1) for d, t in enumerate(texts)], "doc_id long, text string, item_id int, n long")
+    bench = spark.createDataFrame([(i, t, i, "x") for i, t in enumerate(items)], "item_id long, text string, doc_id int, words string")
+    found = []
+    for block in (4000, 7):
+        monkeypatch.setattr(decontaminate, "BLOCK", block)
+        found.append(sorted((x.doc_id, x.item_id, round(x.cosine, 5)) for x in decontaminate.find(docs, bench).collect()))
+    assert found[0] == found[1] and {(d, i) for d, i, _ in found[0]} >= {(d, d % 30) for d in range(60)}
+
+
 def test_decontamination_of_short_items_and_frequent_words(spark):
     r = random.Random(12)
     common = ["the", "of", "and", "to", "in", "is"]
@@ -651,6 +674,8 @@ def test_stages(spark, corpus, tmp_path):
     assert kept.columns == docs.columns
     want = brute_classes(rows, 5, 80)
     assert {r.doc_id for r in kept.select("doc_id").collect()} == {i for i, (n, c) in want.items() if n == 0 or c == i}
+    clash = spark.createDataFrame([(1, "a b c d e f", 7, 8, 9), (2, "a b c d e f", 8, 9, 10), (3, None, 1, 2, 3)], "doc_id long, text string, _text int, text_hash int, sig long")
+    assert sorted(tuple(r) for r in stages.keep_one_of_each(spark, clash, "").collect()) == [(1, "a b c d e f", 7, 8, 9), (3, None, 1, 2, 3)]
     repeated = docs.where("doc_id in (10, 11)").union(docs.where("doc_id = 10"))
     assert stages.keep_one_of_each(spark, repeated, "").count() == 2
     hidden = stages.hide_personal_data(spark, spark.createDataFrame([(1, "a.b@c.de x", "en", "s", 1), (2, None, None, None, None)], "doc_id long, text string, lang string, source string, n_chars long"), "")
@@ -658,3 +683,30 @@ def test_stages(spark, corpus, tmp_path):
     spark.createDataFrame([(1, " ".join(f"leak{i}" for i in range(30)))], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
     two = spark.createDataFrame([(1, "x " + " ".join(f"leak{i}" for i in range(30))), (2, "clean words only"), (None, "no id")], "doc_id long, text string")
     assert {r.doc_id for r in stages.keep_clean_of_benchmark(spark, two, str(tmp_path)).collect()} == {2, None}
+
+
+def test_pipeline_end_to_end(spark, tmp_path):
+    import corpus_pipeline
+
+    r = random.Random(9)
+    word = lambda: "".join(r.choice("abcdefghijklmnop") for _ in range(r.randint(3, 8)))
+    text = lambda n: [word() for _ in range(n)]
+    item = text(30)
+    good = [text(120) for _ in range(6)]
+    near = list(good[0])
+    near[60] = "changed"
+    leak = text(60) + item + text(60)
+    private = text(100) + ["a.b@c.de"]
+    rows = [(i, " ".join(w)) for i, w in enumerate([*good, near, leak, private])] + [(20, "too short"), (21, None), (22, " ".join(["same words here"] * 60))]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t or "")) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long")
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    spark.createDataFrame([(1, " ".join(item))], "item_id long, text string").write.parquet(f"{tmp_path}/benchmark.parquet")
+    got = docs
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        got = stage(spark, got, str(tmp_path))
+        assert got.columns == docs.columns, name
+        assert stage(spark, docs.limit(0), str(tmp_path)).count() == 0, name
+    kept = {x.doc_id: x.text for x in got.collect()}
+    assert set(kept) == {0, 1, 2, 3, 4, 5, 8} and kept[8].endswith("[EMAIL]") and kept[1] == " ".join(good[1])
+    assert {x.doc_id for x in corpus_pipeline.run(spark, str(tmp_path)).collect()} == set(kept)
+    assert corpus_pipeline.STAGES[-1][1](spark, docs.limit(0), str(tmp_path)).count() == 0
