@@ -28,6 +28,11 @@ def tumbling(events: DataFrame, late: str = "1 hour") -> DataFrame:
     return w.agg(F.count("*").alias("n_events"), F.approx_count_distinct("user_id", 0.01).alias("n_users"))
 
 
+def late_rows(query) -> int:
+    """Rows that a finished query dropped because they came behind its watermark."""
+    return sum(int(op["numRowsDroppedByWatermark"]) for p in query.recentProgress for op in p["stateOperators"])
+
+
 def sliding(events: DataFrame, late: str = "1 hour") -> DataFrame:
     """Users by two-hour windows that start each hour: the nodes of a sliding snapshot."""
     return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", late).groupBy(F.window("ts", "2 hours", "1 hour"), "user_id").agg(F.count("*").alias("n_events"))

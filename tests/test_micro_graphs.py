@@ -3,8 +3,10 @@
 import itertools
 
 import pytest
+from pyspark.sql import functions as F
 
-from histreach import historical, planner, reach, storage, topk, when
+from histreach import historical, planner, reach, storage, topk, traverse, when
+from histreach.iterate import Counters
 from histreach.model import EvolvingGraph
 
 KERNELS = [("multi", "components"), ("multi", "typed"), ("single", "labelled"), ("single", "label_sets"), ("words", "words"), ("words", "both_ends")]
@@ -106,3 +108,80 @@ def test_ties_all(spark):
     rows = spark.createDataFrame([(1, t) for t in (0, 1)] + [(2, t) for t in (3, 4)] + [(3, 9)], "k long, t int")
     assert historical.topk(rows, ["k"], 1, "total", "all").count() == 2
     assert historical.topk(rows, ["k"], 1, "continuous").collect()[0].k == 1
+
+
+@pytest.mark.parametrize("piece", [1_000_000, 40])
+def test_components_of_a_long_chain(spark, piece):
+    """Whole in one task, or dealt to many: rounds grow with the logarithm of the chain."""
+    lay = storage.layout(graph(spark, [(1, i, i + 1) for i in range(1, 1000)] + [(1, 2001, 2002), (2, 5, 6), (2, 9, 6)], 1, 3, alone=[(2, 77), (3, 78)]))
+    counters = Counters()
+    got = {(r.t, r.node): r.comp for r in traverse.components(lay, 1, 3, counters, piece).collect()}
+    assert got == {**{(1, i): 1 for i in range(1, 1001)}, (1, 2001): 2001, (1, 2002): 2001, (2, 5): 5, (2, 6): 5, (2, 9): 5, (2, 77): 77, (3, 78): 78}
+    assert counters.rounds <= 15 and (counters.rounds > 0) == (piece < 1000)
+
+
+def test_nodes_named_by_strings(spark):
+    rows = spark.createDataFrame([(1, "u", "ö"), (1, "ö", "v"), (2, "u", "a")], "t int, src string, dst string")
+    lay = storage.layout(EvolvingGraph.from_edges(rows, 1, 2, False))
+    for piece in (1_000_000, 1):
+        got = {(r.t, r.node): r.comp for r in traverse.components(lay, 1, 2, piece=piece).collect()}
+        assert got == {(1, "u"): "u", (1, "v"): "u", (1, "ö"): "u", (2, "a"): "a", (2, "u"): "a"}
+    q = spark.createDataFrame([(0, "u", "v", 1, 2, 1), (1, "u", "a", 1, 2, 2)], "qid long, src string, dst string, t_lo int, t_hi int, r int")
+    for kernel in ("components", "typed"):
+        assert said(reach.at_least(lay, q, kernel=kernel)) == {0: True, 1: False}
+
+
+def test_stored_components_are_worked_out_once(spark, tmp_path):
+    edges = [(t, U, V) for t in range(9)] + [(t, V, A) for t in range(0, 9, 2)]
+    lay = storage.layout(graph(spark, edges, 0, 8), path=f"file://{tmp_path}/g")
+    q = ask(spark, (U, A, 3, 5, 1))
+    assert said(when.total(lay, q), "n_points") == {0: 1} and [x[:2] for x in lay.closed] == [(3, 5)]
+    assert said(when.total(lay, q.withColumn("t_hi", F.lit(4))), "n_points") == {0: 1} and len(lay.closed) == 1
+    assert said(when.total(lay, ask(spark, (U, A, 0, 8, 1))), "n_points") == {0: 5}
+
+
+@pytest.mark.parametrize("kernel,layout", [("typed", "multi"), ("words", "words")])
+def test_rules_stop_searches_and_change_no_answer(spark, kernel, layout):
+    """A chain whose far end is met late at some points: with the rules fewer rows enter frontiers."""
+    edges = [(t, i, i + 1) for t in range(6) for i in range(1, 3 if t == 2 else 12)] + [(3, 1, 12), (4, 1, 12)]
+    lay = storage.layout(graph(spark, edges, 0, 5, alone=[(2, 12)]), layout)
+    q = ask(spark, (1, 12, 0, 5, 2))
+    for f in (reach.some, reach.every, reach.at_least, when.first, when.longest_run):
+        with_rules, without = Counters(), Counters()
+        a = f(lay, q, kernel=kernel, counters=with_rules).collect()
+        assert a == f(lay, q, kernel=kernel, rules=False, counters=without).collect(), f.__name__
+        assert with_rules.frontier_rows <= without.frontier_rows, f.__name__
+        if f in (reach.some, reach.every, reach.at_least):
+            assert with_rules.hops < without.hops, f.__name__
+
+
+def test_the_index_resolves_queries(spark):
+    lay = storage.layout(graph(spark, [(0, U, V), (1, U, A), (2, U, V), (5, U, V)], 0, 5))
+    q = ask(spark, (U, V, 0, 5, 4), (U, V, 0, 5, 2), (U, Z, 0, 5, 1))
+    for f, left in ((reach.every, 0), (reach.at_least, 3), (reach.some, 6)):
+        counters = Counters()
+        f(lay, q, counters=counters).collect()
+        assert counters.points_visited == left, f.__name__
+    bounds = {r.qid: r.bound for r in planner.prune(q, lay, "longest_run").collect()}
+    assert bounds == {0: 1, 1: 1, 2: 0}
+
+
+def test_topk_of_alike_nodes_and_ties(spark):
+    """One giant component: the least pairs win, whatever batches and classes are taken."""
+    edges = [(t, i, i + 1) for t in range(4) for i in range(1, 40)] + [(t, 50, 51) for t in range(3)] + [(4, 3, 60)]
+    lay = storage.layout(graph(spark, edges, 0, 4))
+    want = [(1, 1, v, 4) for v in range(2, 9)]
+    for batch in (2, 256):
+        for f in (topk.longest, topk.most):
+            got = [(1, r.u, r.v, r.value) for r in f(lay, 0, 4, 7, batch=batch).orderBy("rank").collect()]
+            assert got == want, (f.__name__, batch)
+    assert topk.most(lay, 0, 4, 5, ties="all").count() == 40 * 39 // 2
+
+
+@pytest.mark.parametrize("hops", [1, 2, 3, 4])
+def test_both_ends_with_a_bound(spark, hops):
+    lay = storage.layout(graph(spark, [(1, i, i + 1) for i in range(1, 6)], 1, 1), "words")
+    seeds = spark.createDataFrame([(0, 1, 1), (1, 1, 1), (2, 1, 1)], "qid long, t int, node long")
+    targets = spark.createDataFrame([(0, 2), (1, 4), (2, 5)], "qid long, node long")
+    met = {r.qid for r in traverse.words(lay, seeds, True, hops, targets).collect()}
+    assert met == {k for k, d in ((0, 1), (1, 3), (2, 4)) if d <= hops}

@@ -93,3 +93,64 @@ def test_open_lifespans_stream(spark, tmp_path):
     q = stream.writeStream.format("memory").queryName("spans").trigger(availableNow=True).start()
     q.awaitTermination()
     assert [tuple(r) for r in spark.table("spans").collect()] == [(1, 2, 1, 3)]
+
+
+def _drained(stream, spark, name, mode="append"):
+    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.table(name).collect(), q
+
+
+def test_windows_sessions_and_late_rows(spark, tmp_path):
+    at = lambda h, m: f"2024-01-01 {h:02d}:{m:02d}:00"
+    early = [(1, at(0, 5), 7), (2, at(0, 10), 7), (3, at(0, 50), 8), (2, at(0, 10), 7)]
+    later = [(4, at(9, 0), 7), (5, at(0, 1), 9)]
+    for k, rows in enumerate((early, later, [(6, at(20, 0), 1)])):
+        spark.createDataFrame(rows, "event_id long, ts string, user_id long").selectExpr("event_id", "cast(ts as timestamp_ntz) ts", "user_id").coalesce(1).write.parquet(f"{tmp_path}/in{k}")
+        import shutil
+
+        (tmp_path / "all").mkdir(exist_ok=True)
+        part = next((tmp_path / f"in{k}").glob("*.parquet"))
+        shutil.copy(part, tmp_path / "all" / f"{k}.parquet")
+        os.utime(tmp_path / "all" / f"{k}.parquet", (1_700_000_000 + k, 1_700_000_000 + k))
+    events = lambda: streaming.source(spark, f"{tmp_path}/all", "*.parquet")
+    rows, q = _drained(streaming.tumbling(events()), spark, "tumbling")
+    assert {(r.window.start.hour, r.n_events, r.n_users) for r in rows} == {(0, 4, 2), (9, 1, 1)}
+    assert streaming.late_rows(q) == 1
+    rows, _ = _drained(streaming.sessions(events()), spark, "sessions")
+    assert {(r.user_id, r.session_window.start.hour, r.n_events) for r in rows} == {(7, 0, 3), (8, 0, 1), (7, 9, 1)}
+    rows, _ = _drained(streaming.sliding(events()), spark, "sliding")
+    assert {(r.window.start.day, r.window.start.hour, r.user_id, r.n_events) for r in rows} >= {(1, 0, 7, 3), (1, 0, 8, 1), (1, 8, 7, 1), (1, 9, 7, 1)}
+    rows, _ = _drained(streaming.once_each(events()), spark, "once")
+    assert sorted(r.event_id for r in rows)[:4] == [1, 2, 3, 4]
+
+
+def test_buckets_summary_and_stretches(spark, tmp_path):
+    from histreach import metrics, sources
+
+    g = copart_month(spark, SF)
+    sources.write_bucketed(g.edges, "bucketed_edges", ["src"], 4)
+    stored = spark.table("bucketed_edges")
+    assert stored.count() == g.edges.count()
+    plan = stored.groupBy("src").count()._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan
+    spark.sql("DROP TABLE bucketed_edges")
+    rows = spark.createDataFrame([("multi", True, "true", 2.0, 10), ("multi", True, "false", 4.0, 10), ("single", False, "true", 9.0, 10)], "layout string, use_index boolean, truth string, ms_per_query double, n_queries long")
+    got = {(r.layout, r.use_index, r.truth): (r.ms_per_query, r.n_queries) for r in metrics.summary(rows).collect()}
+    assert got["multi", True, None] == (3.0, 20) and got[None, None, None] == (5.0, 30)
+    stretched = storage.layout(g, "multi", path=f"file://{tmp_path}/s", stretch=True)
+    assert stretched.snapshot(30)[1].count() == storage.layout(g).snapshot(30)[1].count()
+    assert "PartitionFilters: [isnotnull(stretch" in stretched.snapshot(30)[1]._jdf.queryExecution().toString()
+
+
+def test_hops_read_one_table_each(spark):
+    """A hop's plan joins the frontier without shuffling the edges."""
+    from histreach import traverse
+    from histreach.iterate import near
+
+    g = copart_month(spark, SF)
+    edges = g.edges.select("t", F.col("src").alias("node"), "dst")
+    frontier = spark.createDataFrame([(0, 30, 1)], "qid long, t int, node long")
+    plan = edges.join(near(frontier, 1), ["t", "node"])._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in plan and traverse.PIECE > 0
+    assert "Broadcast" not in near(frontier, 10**9)._jdf.queryExecution().toString()
