@@ -71,10 +71,13 @@ def answers(table: pa.Table, kind: int) -> dict[int, tuple[int, bytes]]:
 
 
 def partitioned(docs: DataFrame) -> tuple[DataFrame, int]:
-    """doc_id, text and pid: an even deal of the documents by a hash of the id, twice as many as shuffle partitions."""
+    """doc_id, text and pid: an even deal of the documents by a hash of the id, twice as many as shuffle partitions.
+
+    Rows without an id are dealt by their text, so that they do not meet in one partition.
+    """
     n = 2 * parts(docs.sparkSession)
     rows = docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text")
-    return rows.withColumn("pid", F.pmod(F.xxhash64("doc_id"), F.lit(n)).cast("int")), parts(docs.sparkSession)
+    return rows.withColumn("pid", F.pmod(F.xxhash64(F.coalesce("doc_id", F.xxhash64("text"))), F.lit(n)).cast("int")), parts(docs.sparkSession)
 
 
 def group_starts(sorted_keys: np.ndarray) -> np.ndarray:
