@@ -319,12 +319,12 @@ def _sql_lifespans(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 add("x_sql_lifespan_intervals", _sql_lifespans, f"WITH {tables_sql('cosupp_week')}, runs AS (SELECT src, dst, min(t) AS lo, max(t) AS hi FROM (SELECT *, t - row_number() OVER (PARTITION BY src, dst ORDER BY t) AS g FROM e WHERE src < dst) GROUP BY src, dst, g) SELECT * FROM runs WHERE (src, dst) IN (SELECT (src, dst) FROM e WHERE t = 100)")
 
-# W11: the grid of layouts, index and truth, a query for each type; the SQL works the truth of the pool out by itself.
-def _grid_sql(kind: str, per_class: int = 250) -> str:
+# W11: the grid of layouts, index and truth, a query for each type and layout; the SQL works the truth of the pool out by itself.
+def _grid_sql(kind: str, chosen: list, per_class: int = 250) -> str:
     name, shifts, n = metrics.GRID[kind]
     g = workload.SETTINGS[name][0]
     holds = {"every": "c = t_hi - t_lo + 1", "at_least": "c >= r"}.get(kind, "c > 0")
-    ways = ", ".join(f"('{layout}', '{kernel}', {str(index).lower()})" for layout, kernel, index in metrics.WAYS)
+    ways = ", ".join(f"('{layout}', '{kernel}', {str(index).lower()})" for layout, kernel, index in chosen)
     return (
         f"WITH RECURSIVE {tables_sql(g)}, {workload.pool_sql(f'(SELECT count(*) FROM {_NODES[g]})', name, shifts, n)}, "
         "walk(t, u, node) AS (SELECT t, node, node FROM alive UNION SELECT w.t, w.u, e.dst FROM walk w JOIN e ON e.t = w.t AND e.src = w.node), comp AS (SELECT t, u AS node, min(node) AS comp FROM walk GROUP BY 1, 2), "
@@ -335,7 +335,9 @@ def _grid_sql(kind: str, per_class: int = 250) -> str:
 
 
 for _kind in metrics.GRID:
-    add(f"w11_grid_{_kind}", lambda spark, sf_dir, kind=_kind: metrics.grid(spark, sf_dir, (kind,)).select(*metrics.ANSWERS), _grid_sql(_kind))
+    for _layout in ("multi", "words", "single"):
+        _chosen = [w for w in metrics.WAYS if w[0] == _layout]
+        add(f"w11_grid_{_kind}_{_layout}", lambda spark, sf_dir, kind=_kind, ways=_chosen: metrics.grid(spark, sf_dir, (kind,), ways=ways).select(*metrics.ANSWERS), _grid_sql(_kind, _chosen))
 
 # W12: the point query on all layouts; W14: lengths of the interval and sizes of the batch; C7: what traversals touch.
 _W12 = ", ".join(f"('{layout}', '{kernel}', {str(index).lower()})" for layout, kernel, index in [*metrics.WAYS, ("items", "items", True)])
