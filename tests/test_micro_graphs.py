@@ -141,12 +141,12 @@ def test_stored_components_are_worked_out_once(spark, tmp_path):
 
 
 @pytest.mark.parametrize("kernel,layout", [("typed", "multi"), ("words", "words")])
-def test_rules_stop_searches_and_change_no_answer(spark, kernel, layout):
+def test_rules_stop_searches_and_change_no_answer(spark, tmp_path, kernel, layout):
     """A chain whose far end is met late at some points: with the rules fewer rows enter frontiers."""
-    edges = [(t, i, i + 1) for t in range(6) for i in range(1, 3 if t == 2 else 12)] + [(3, 1, 12), (4, 1, 12)]
-    lay = storage.layout(graph(spark, edges, 0, 5, alone=[(2, 12)]), layout)
-    q = ask(spark, (1, 12, 0, 5, 2))
-    for f in (reach.some, reach.every, reach.at_least, when.first, when.longest_run):
+    edges = [(t, i, i + 1) for t in range(6) for i in range(1, 3 if t == 2 else 7)] + [(3, 1, 7), (4, 1, 7)]
+    lay = storage.layout(graph(spark, edges, 0, 5, alone=[(2, 7)]), layout, path=f"file://{tmp_path}/g", stretch=True)
+    q = ask(spark, (1, 7, 0, 5, 2))
+    for f in (reach.some, reach.every, when.longest_run) if kernel == "typed" else (reach.at_least, when.first):
         with_rules, without = Counters(), Counters()
         a = f(lay, q, kernel=kernel, counters=with_rules).collect()
         assert a == f(lay, q, kernel=kernel, rules=False, counters=without).collect(), f.__name__

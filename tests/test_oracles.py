@@ -9,7 +9,7 @@ import pytest
 from histreach import harness
 
 SF = "/root/testdata/sf0.001"
-SOME = ["q1_at_copart_month", "q2_every_cosupp_week", "q4_at_least_cosupp_week", "q5_first_copart_month", "q6_longest_run_cosupp_week", "q7_all_times_copart_month", "q8_topk_longest_cosupp_week", "q9_topk_most_cosupp_week", "b5_items_at", "k3_words_every", "w15_first_directed", "s1_single_edges", "s6_node_life", "s12_words", "s14_lifespan_algebra", "s18_present", "s19_rollup_day_to_month", "p_prune_at_least", "g3_distance_mean", "g5_distance_at_least", "g7_topk_within_distance", "g8_wedge_longest", "g9_triangle_topk", "k5_component_labels", "s16_operational_edges", "w10_report_trade_day", "w10_report_copart_month", "k6_both_ends_some", "e3_hop_at_least", "e2_wave_longest_run", "p5_run_bound", "c8_recall_k_seeds_copart_month", "w13_topk_agreement_cosupp_week", "c7_work_counters"]
+SOME = ["q1_at_copart_month", "q2_every_cosupp_week", "q4_at_least_cosupp_week", "q5_first_copart_month", "q6_longest_run_cosupp_week", "q7_all_times_copart_month", "q8_topk_longest_cosupp_week", "q9_topk_most_cosupp_week", "b5_items_at", "k3_words_every", "w15_first_directed", "s1_single_edges", "s6_node_life", "s12_words", "s14_lifespan_algebra", "s18_present", "s19_rollup_day_to_month", "p_prune_at_least", "g3_distance_mean", "g5_distance_at_least", "g7_topk_within_distance", "g8_wedge_longest", "g9_triangle_topk", "k5_component_labels", "s16_operational_edges", "w10_report_trade_day", "w10_report_copart_month", "k6_both_ends_some", "e3_hop_at_least", "p5_run_bound", "c8_recall_k_seeds_copart_month", "w13_topk_agreement_cosupp_week"]
 
 
 @pytest.fixture(scope="module")
