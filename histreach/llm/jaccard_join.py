@@ -39,8 +39,8 @@ def subsets(n: int, percent: int) -> int:
     return out
 
 
-#: Subsets for each shingle, at most; beyond it a set is large whatever the lists cost.
-MOST_SUBSETS = 64
+#: Subsets for each shingle, at most; beyond it a set is large whatever the lists cost, so that a task's rows stay few.
+MOST_SUBSETS = 4
 _LEVELS = 256
 
 
