@@ -12,10 +12,10 @@ from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Prefix, lean, mixed, texts_of, written
+from .common import Prefix, lean, mixed, parts, texts_of, written
 from .exchange import MESSAGE, answers, bits, dealt, from_bits, from_planes, group_starts, message, partitioned, per_group, planes, rows_of
 from .links import components
 
@@ -199,32 +199,47 @@ def links(docs: DataFrame, width: int = 3, percent: int = 90, lower: bool = True
     found = written(rows.groupBy("pid").cogroup(told.groupBy("pid")).applyInArrow(lean(emit), _FOUND), "shingles")
     kind = lambda k, *columns: found.where(F.col("kind") == k).select(*columns)
 
+    salts = parts(docs.sparkSession)
+
     # Small sets: all that share a subset of c link with the smallest of them, if any two do.
-    subset = kind(_SUBSET, "token", "sig", "n", "p").distinct()
-    least = subset.groupBy("token").agg(F.min(F.struct("n", "sig")).alias("r"), F.count("*").alias("many")).where("many > 1")
-    small = subset.join(least, "token").where(f"sig <> r.sig and 100 * p >= {percent} * (n + r.n - p)").select(F.col("sig").alias("a"), F.col("r.sig").alias("b"))
+    subset = beside_all(kind(_SUBSET, "token", "sig", "n", "p"), salts, "many > 1", r=(F.min(F.struct("n", "sig")), F.min), many=(F.count("*"), F.sum))
+    small = subset.where(f"sig <> r.sig and 100 * p >= {percent} * (n + r.n - p)").select(F.col("sig").alias("a"), F.col("r.sig").alias("b"))
 
     # Large sets: first with the least of a list, then every pair of a list that is not connected yet.
-    lists = kind(_LIST, "token", "sig", "n", "p", "pid").groupBy("token", "sig").agg(F.first("n").alias("n"), F.first("p").alias("p"))
+    lists = kind(_LIST, "token", "sig", "n", "p")
     lists = lists.withColumn("most", F.expr(f"floor((n - p) * {100 + percent}L / {percent}) - n"))  # a partner's size, if this is their first shingle
-    head = lists.groupBy("token").agg(F.min(F.struct("p", "sig", "n", "most")).alias("r"), F.count("*").alias("many")).where("many > 1")
-    lists = written(lists.join(head.select("token", "r"), "token"), "lists")
+    lists = written(beside_all(lists, salts, "many > 1", r=(F.min(F.struct("p", "sig", "n", "most")), F.min), many=(F.count("*"), F.sum)), "lists")
     sets = kind(_SET, "sig", "body").dropDuplicates(["sig"])
     star = lists.where("sig <> r.sig and n <= r.most and r.n <= most").groupBy("sig", "r.sig").agg(F.count("*").alias("shared")).toDF("a", "b", "shared")
     star = star.groupBy("a").agg(F.max_by("b", F.struct("shared", "b")).alias("b"))
     star = written(star, "pairs")
     near = written(verified(star, sets, percent).union(small), "near")
     joined = components(near)
-    named = lists.drop("r").join(joined.select(F.col("node").alias("sig"), "comp"), "sig", "left").withColumn("comp", F.coalesce("comp", "sig"))
-    spread = named.groupBy("token").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1")).where("c0 <> c1").select("token")
-    named = named.join(spread, "token")
-    x, y = named.alias("x"), named.alias("y")
-    rest = x.join(y, "token").where("x.comp < y.comp and x.n <= y.most and y.n <= x.most").select(F.least("x.sig", "y.sig").alias("a"), F.greatest("x.sig", "y.sig").alias("b")).distinct()
+    named = lists.drop("r", "many").join(joined.select(F.col("node").alias("sig"), "comp"), "sig", "left").withColumn("comp", F.coalesce("comp", "sig"))
+    named = written(beside_all(named, salts, "c0 <> c1", c0=(F.min("comp"), F.min), c1=(F.max("comp"), F.max), many=(F.count("*"), F.sum)), "named")
+    # a long list meets itself in shares: each of its sets is in one of them, and all of them read the list
+    named = named.withColumn("shares", F.expr(f"cast(least({salts}, ceil(many / 500)) as int)"))
+    x = named.withColumn("share", F.expr("cast(pmod(sig, shares) as int)")).alias("x")
+    y = named.withColumn("share", F.explode(F.expr("sequence(0, shares - 1)"))).alias("y")
+    rest = x.join(y, ["token", "share"]).where("x.comp < y.comp and x.n <= y.most and y.n <= x.most").select(F.least("x.sig", "y.sig").alias("a"), F.greatest("x.sig", "y.sig").alias("b")).distinct()
     tried = star.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
     more = verified(written(rest.join(tried, ["a", "b"], "left_anti"), "pairs"), sets, percent)
     return kind(_DOC, "doc_id", "n", "sig"), components(near.union(more))
 
 
+def beside_all(rows: DataFrame, salts: int, keep: str, **over: tuple) -> DataFrame:
+    """Each token's distinct sets, with aggregates over all of them, for tokens that keep chooses.
+
+    A token's rows are dealt by their set into salts, which are aggregated first and then with one another, so that no
+    task holds all rows of a frequent token. over has each column's aggregate of rows and the one of such aggregates.
+    """
+    rows = rows.withColumn("salt", F.pmod("sig", F.lit(salts)).cast("int")).repartition("token", "salt").dropDuplicates(["token", "salt", "sig"])
+    token = Window.partitionBy("token")
+    salted = rows.groupBy("token", "salt").agg(*(first.alias(name) for name, (first, _) in over.items()))
+    whole = salted.select("token", "salt", *(then(name).over(token).alias(name) for name, (_, then) in over.items())).where(keep)
+    return rows.join(whole, ["token", "salt"]).drop("salt")
+
+
 def _rows(kind: int, pid: int, **given) -> pa.Table:
     n = len(given["sig"])
     kinds = {"kind": pa.int32(), "doc_id": pa.int64(), "token": pa.int64(), "sig": pa.int64(), "n": pa.int32(), "p": pa.int32(), "pid": pa.int32(), "body": pa.binary()}

@@ -244,6 +244,20 @@ def test_jaccard_classes(spark, empty, width, percent):
     assert jaccard_join.classes(empty).count() == 0
 
 
+def test_jaccard_classes_of_long_lists(spark):
+    """Sets that share frequent shingles, in more links than one share of a list holds."""
+    r = random.Random(21)
+    core = [f"c{i}" for i in range(60)]
+    rows = []
+    for k in range(1300):
+        w = list(core)
+        for _ in range(r.choice([0, 1, 1, 2, 3, 5])):
+            w[r.randrange(60)] = f"x{r.randrange(40)}"
+        rows.append((k, " ".join(w)))
+    got = {x.doc_id: (x.n_shingles, x.component_id) for x in jaccard_join.classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == brute_classes(rows, 3, 90)
+
+
 def test_boundary_follows_the_lists():
     import numpy as np
 
