@@ -202,13 +202,13 @@ def links(docs: DataFrame, width: int = 3, percent: int = 90, lower: bool = True
     salts = parts(docs.sparkSession)
 
     # Small sets: all that share a subset of c link with the smallest of them, if any two do.
-    subset = beside_all(kind(_SUBSET, "token", "sig", "n", "p"), salts, "many > 1", r=(F.min(F.struct("n", "sig")), F.min), many=(F.count("*"), F.sum))
+    subset = over_salts(kind(_SUBSET, "token", "sig", "n", "p"), "token", "sig", salts, "many > 1", r=(F.min(F.struct("n", "sig")), F.min), many=(F.count("*"), F.sum))
     small = subset.where(f"sig <> r.sig and 100 * p >= {percent} * (n + r.n - p)").select(F.col("sig").alias("a"), F.col("r.sig").alias("b"))
 
     # Large sets: first with the least of a list, then every pair of a list that is not connected yet.
     lists = kind(_LIST, "token", "sig", "n", "p")
     lists = lists.withColumn("most", F.expr(f"floor((n - p) * {100 + percent}L / {percent}) - n"))  # a partner's size, if this is their first shingle
-    lists = written(beside_all(lists, salts, "many > 1", r=(F.min(F.struct("p", "sig", "n", "most")), F.min), many=(F.count("*"), F.sum)), "lists")
+    lists = written(over_salts(lists, "token", "sig", salts, "many > 1", r=(F.min(F.struct("p", "sig", "n", "most")), F.min), many=(F.count("*"), F.sum)), "lists")
     sets = kind(_SET, "sig", "body").dropDuplicates(["sig"])
     star = lists.where("sig <> r.sig and n <= r.most and r.n <= most").groupBy("sig", "r.sig").agg(F.count("*").alias("shared")).toDF("a", "b", "shared")
     star = star.groupBy("a").agg(F.max_by("b", F.struct("shared", "b")).alias("b"))
@@ -216,7 +216,7 @@ def links(docs: DataFrame, width: int = 3, percent: int = 90, lower: bool = True
     near = written(verified(star, sets, percent).union(small), "near")
     joined = components(near)
     named = lists.drop("r", "many").join(joined.select(F.col("node").alias("sig"), "comp"), "sig", "left").withColumn("comp", F.coalesce("comp", "sig"))
-    named = written(beside_all(named, salts, "c0 <> c1", c0=(F.min("comp"), F.min), c1=(F.max("comp"), F.max), many=(F.count("*"), F.sum)), "named")
+    named = written(over_salts(named, "token", "sig", salts, "c0 <> c1", c0=(F.min("comp"), F.min), c1=(F.max("comp"), F.max), many=(F.count("*"), F.sum)), "named")
     # a long list meets itself in shares: each of its sets is in one of them, and all of them read the list
     named = named.withColumn("shares", F.expr(f"cast(least({salts}, ceil(many / 500)) as int)"))
     x = named.withColumn("share", F.expr("cast(pmod(sig, shares) as int)")).alias("x")
@@ -227,17 +227,17 @@ def links(docs: DataFrame, width: int = 3, percent: int = 90, lower: bool = True
     return kind(_DOC, "doc_id", "n", "sig"), components(near.union(more))
 
 
-def beside_all(rows: DataFrame, salts: int, keep: str, **over: tuple) -> DataFrame:
-    """Each token's distinct sets, with aggregates over all of them, for tokens that keep chooses.
+def over_salts(rows: DataFrame, key: str, by: str, salts: int, keep: str = "true", **over: tuple) -> DataFrame:
+    """The rows, one for each key and by, with aggregates over all rows of their key, for keys that keep chooses.
 
-    A token's rows are dealt by their set into salts, which are aggregated first and then with one another, so that no
-    task holds all rows of a frequent token. over has each column's aggregate of rows and the one of such aggregates.
+    A key's rows are dealt into salts, which are aggregated first and then with one another, so that no task holds all
+    rows of a frequent key. over has each column's aggregate of rows and the one of such aggregates.
     """
-    rows = rows.withColumn("salt", F.pmod("sig", F.lit(salts)).cast("int")).repartition("token", "salt").dropDuplicates(["token", "salt", "sig"])
-    token = Window.partitionBy("token")
-    salted = rows.groupBy("token", "salt").agg(*(first.alias(name) for name, (first, _) in over.items()))
-    whole = salted.select("token", "salt", *(then(name).over(token).alias(name) for name, (_, then) in over.items())).where(keep)
-    return rows.join(whole, ["token", "salt"]).drop("salt")
+    rows = rows.withColumn("salt", F.pmod(by, F.lit(salts)).cast("int")).repartition(key, "salt").dropDuplicates([key, "salt", by])
+    window = Window.partitionBy(key)
+    salted = rows.groupBy(key, "salt").agg(*(first.alias(name) for name, (first, _) in over.items()))
+    whole = salted.select(key, "salt", *(then(name).over(window).alias(name) for name, (_, then) in over.items())).where(keep)
+    return rows.join(whole, [key, "salt"]).drop("salt")
 
 
 def _rows(kind: int, pid: int, **given) -> pa.Table:
@@ -285,7 +285,12 @@ def classes(docs: DataFrame, width: int = 3, percent: int = 90, lower: bool = Tr
     empty table gives an empty result; other columns are not read; a text is one set, however long.
     """
     rows, joined = links(docs, width, percent, lower)
-    rows = rows.join(joined.select(F.col("node").alias("sig"), "comp"), "sig", "left").withColumn("comp", F.coalesce("comp", "sig"))
-    first = rows.where("n > 0").groupBy("comp").agg(F.min("doc_id").alias("least"))
-    out = rows.join(first, "comp", "left")
+    salts = parts(docs.sparkSession)
+    least = lambda c: (F.min(c), F.min)
+    sets = rows.where("n > 0").groupBy("sig").agg(F.min("doc_id").alias("own")).join(joined.select(F.col("node").alias("sig"), "comp"), "sig", "left")
+    sets = over_salts(sets.withColumn("comp", F.coalesce("comp", "sig")), "comp", "sig", salts, least=least("own")).select("sig", "least")
+    # copies share a set: their rows meet its component in salts as well
+    rows = rows.withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(salts)).cast("int"))
+    met = rows.where("n > 0").select("sig", "salt").distinct().join(sets, "sig")
+    out = rows.join(met, ["sig", "salt"], "left")
     return out.select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.when(F.col("n") > 0, F.col("least")).otherwise(F.col("doc_id")).alias("component_id"))
