@@ -258,6 +258,12 @@ def test_jaccard_classes_of_long_lists(spark):
     assert got == brute_classes(rows, 3, 90)
 
 
+def test_jaccard_classes_with_null_and_equal_ids(spark):
+    rows = [(None, "a b c d"), (None, "a b c d"), (5, "a b c d"), (5, "a b c d"), (7, None), (8, ""), (None, "x y z"), (9, "q")]
+    got = sorted(map(tuple, jaccard_join.classes(spark.createDataFrame(rows, "doc_id long, text string")).collect()), key=str)
+    assert got == [(5, 2, 5), (5, 2, 5), (7, 0, 7), (8, 0, 8), (9, 1, 9), (None, 1, None), (None, 2, 5), (None, 2, 5)]
+
+
 def test_boundary_follows_the_lists():
     import numpy as np
 
