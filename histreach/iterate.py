@@ -7,7 +7,7 @@ import tempfile
 import uuid
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.types import IntegerType, StructField, StructType
 
@@ -55,12 +55,12 @@ class Rounds:
         self.folder, self.spark, self.schema, self.sizes, self.frames = scratch(spark, name), spark, None, [], []
 
     def land(self, df: DataFrame) -> int:
-        """Writes a round; its number of rows comes from the files' footers."""
+        """Writes a round; the job that writes it counts its rows."""
         self.schema = self.schema or df.schema
-        path = f"{self.folder}/hop={len(self.sizes)}"
-        df.write.parquet(path)
+        path, seen = f"{self.folder}/hop={len(self.sizes)}", Observation()
+        df.observe(seen, F.count(F.lit(1)).alias("n")).write.parquet(path)
         self.frames.append(self.spark.read.schema(self.schema).parquet(path))
-        self.sizes.append(self.frames[-1].count())
+        self.sizes.append(seen.get["n"])
         return self.sizes[-1]
 
     def last(self, back: int = 0) -> DataFrame:

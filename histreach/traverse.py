@@ -49,7 +49,7 @@ def _spread(lay: Layout, seeds: DataFrame, step: Step, max_hops: int | None, tar
     while rows and (max_hops is None or len(walk.sizes) <= max_hops):
         open_ = walk.last()
         if targets is not None:
-            met = open_.where("node = goal").select("qid", "t").distinct()
+            met = open_.where("node = goal").select("qid", "t")  # a round has each (qid, t, node) once
             open_ = open_.join(near(met, rows), ["qid", "t"], "left_anti")
             if settled is not None:
                 rule, last_is_enough = settled
