@@ -39,6 +39,13 @@ def test_operations_give_the_same_history(spark):
     assert {tuple(r) for r in g.one_way().select("t", "src", "dst").collect()} == {(t, 1, 2) for t in (1, 2, 3, 6, 7)} | {(t, 2, 3) for t in range(2, 8)}
 
 
+def test_operations_beyond_the_last_point_are_kept(spark):
+    """Closed stretches are whole wherever they lie; an open one lasts to the last point, so none opens after it."""
+    ops = spark.createDataFrame([(2, "add", 1, 2), (6, "remove", 1, 2), (7, "add", 2, 3), (9, "remove", 2, 3), (8, "add", 3, 4), (1, "add", 4, 5)], "t int, op string, src long, dst long")
+    g = EvolvingGraph.from_ops(ops, 0, 4)
+    assert {tuple(r) for r in g.one_way().select("t", "src", "dst").collect()} == {(t, 1, 2) for t in range(2, 6)} | {(7, 2, 3), (8, 2, 3)} | {(t, 4, 5) for t in range(1, 5)}
+
+
 def test_operational_axis_counts_operations(spark):
     rows = spark.range(25).selectExpr("timestamp_ntz'2024-01-01 00:00:00' + make_interval(0,0,0,0,0,cast(id * 17 as int)) ts", "id")
     got = {r.id: r.t for r in TimeAxis.operational(10).assign(rows, "ts", "id").collect()}
