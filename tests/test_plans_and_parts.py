@@ -27,6 +27,24 @@ def test_codecs_round_trip(spark):
     assert life.select(lifespan.duration(F.col("life")), lifespan.longest_run(F.col("life")), lifespan.contains(F.col("life"), F.lit(64)), lifespan.contains(F.col("life"), F.lit(3))).first()[:] == (6, 3, True, False)
 
 
+def test_algebra_of_lifespans_by_interval_and_by_word(spark):
+    """Both forms agree, and neither works an array out again inside a lambda over its own elements."""
+    points = {1: {0, 1, 2, 63, 64, 90}, 2: {1, 2, 3, 64, 65, 200}, 3: {5}, 4: set(range(0, 256, 3))}
+    rows = spark.createDataFrame([(k, t) for k, ts in points.items() for t in ts], "k long, t int")
+    spans, words = lifespan.canonical(rows, ["k"]), lifespan.word_arrays(rows, ["k"], 0, 255)
+    a, b = F.col("a"), F.col("b")
+    both = lambda df: df.toDF("x", "a").crossJoin(df.toDF("y", "b"))
+    got = {(r.x, r.y): r[2:] for r in both(spans).select("x", "y", lifespan.intersect(a, b), lifespan.union(a, b)).collect()}
+    counts = {(r.x, r.y): r[2:] for r in both(words).select("x", "y", lifespan.duration_words(lifespan.intersect_words(a, b)), lifespan.duration_words(lifespan.union_words(a, b))).collect()}
+    for (x, y), lives in got.items():
+        for life, want in zip(lives, (points[x] & points[y], points[x] | points[y])):
+            assert [p for i in life for p in range(i.lo, i.hi + 1)] == sorted(want)
+            assert all(i.hi + 1 < j.lo for i, j in zip(life, life[1:]))
+        assert counts[x, y] == (len(points[x] & points[y]), len(points[x] | points[y]))
+    plan = spans.select(lifespan.union(F.col("life"), F.col("life")))._jdf.queryExecution().optimizedPlan().toString()
+    assert "array_contains" not in plan and plan.split(" AS ")[0].count("array_union") == 1
+
+
 def test_word_masks(spark):
     rows = spark.createDataFrame([(0, 63, 0), (3, 5, 0), (60, 70, 0), (60, 70, 1), (0, 1, 1)], "lo int, hi int, w int")
     got = [bin(r[0] & (1 << 64) - 1).count("1") for r in rows.select(lifespan.word_mask(F.col("lo"), F.col("hi"), F.col("w"))).collect()]
