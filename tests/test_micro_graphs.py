@@ -185,3 +185,16 @@ def test_both_ends_with_a_bound(spark, hops):
     targets = spark.createDataFrame([(0, 2), (1, 4), (2, 5)], "qid long, node long")
     met = {r.qid for r in traverse.words(lay, seeds, True, hops, targets).collect()}
     assert met == {k for k, d in ((0, 1), (1, 3), (2, 4)) if d <= hops}
+
+
+@pytest.mark.parametrize("layout,kernel", [("multi", "typed"), ("single", "labelled")])
+def test_queries_at_one_node_share_a_row(spark, monkeypatch, layout, kernel):
+    """130 searches along one chain: few rows are written a hop, while counters still count each query."""
+    landed, land = [], traverse.Rounds.land
+    monkeypatch.setattr(traverse.Rounds, "land", lambda self, *how: landed.append(land(self, *how)) or landed[-1])
+    lay = storage.layout(graph(spark, [(1, i, i + 1) for i in range(1, 4)], 1, 1, alone=[(1, 9)]), layout)
+    q = ask(spark, *[(1, 4 if i % 2 else 9, 1, 1, 1) for i in range(130)])
+    counters = Counters(edges=True)
+    assert {r.qid for r in planner.reach_times(lay, q, kernel=kernel, targets_stop=False, counters=counters).collect()} == set(range(1, 130, 2))
+    assert counters.frontier_rows == 3 * 130 and counters.edges_touched == 6 * 130
+    assert sum(landed) <= 4 * 3
