@@ -16,6 +16,8 @@ from .exchange import MESSAGE, answers, bit_bytes, bits, dealt, from_bits, from_
 
 RESULT = "doc_id long, n_words long, n_removed long, kept_text string"
 _NEVER = np.uint64((1 << 64) - 1)  # a null id comes after all others
+#: Bytes of text for which a partition is worth its messages.
+PIECE = 2 << 20
 
 
 def word_hashes(table: pa.Table) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -98,7 +100,7 @@ def find_and_remove(docs: DataFrame, window: int = 50, block: int = 25) -> DataF
     """
     if 2 * block > window + 1:
         raise ValueError("a passage must hold a whole block wherever it starts")
-    rows, buckets = partitioned(docs)
+    rows, buckets = partitioned(docs, PIECE)
 
     def ask(table: pa.Table) -> pa.Table:
         pid = table.column("pid")[0].as_py()

@@ -70,14 +70,19 @@ def answers(table: pa.Table, kind: int) -> dict[int, tuple[int, bytes]]:
     return {bucket: (n, body) for bucket, _, k, n, body in rows_of(table) if k == kind}
 
 
-def partitioned(docs: DataFrame) -> tuple[DataFrame, int]:
-    """doc_id, text and pid: an even deal of the documents by a hash of the id, twice as many as shuffle partitions.
+def partitioned(docs: DataFrame, piece: int | None = None) -> tuple[DataFrame, int]:
+    """doc_id, text and pid: an even deal of the documents by a hash of the id; and the number of buckets.
 
-    Rows without an id are dealt by their text, so that they do not meet in one partition.
+    There are twice as many partitions as shuffle partitions, and half as many buckets. With piece there are no more than
+    one for so many bytes of text, since messages number one for each pair: a session of many shuffle partitions then
+    does not cut a small table into dust. Rows without an id are dealt by their text, so that they do not meet in one
+    partition.
     """
     n = 2 * parts(docs.sparkSession)
     rows = docs.selectExpr("cast(doc_id as long) doc_id", "cast(text as string) text")
-    return rows.withColumn("pid", F.pmod(F.xxhash64(F.coalesce("doc_id", F.xxhash64("text"))), F.lit(n)).cast("int")), parts(docs.sparkSession)
+    if piece is not None:
+        n = min(n, -(-(rows.agg(F.sum(F.octet_length("text"))).first()[0] or 1) // piece))
+    return rows.withColumn("pid", F.pmod(F.xxhash64(F.coalesce("doc_id", F.xxhash64("text"))), F.lit(n)).cast("int")), -(-n // 2)
 
 
 def group_starts(sorted_keys: np.ndarray) -> np.ndarray:
