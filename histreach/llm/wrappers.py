@@ -2,9 +2,9 @@
 
 A few pages of a host are read as streams of tags and text slots. Neighbouring equal groups within a stream fold into
 repeated groups; two streams are aligned, and what only one of them has becomes an optional group, what differs in the
-text becomes a slot. The wrapper tells which element holds the text that varies from page to page, and which texts in
-it may be the host's own, which all pages of the host then decide. Its groups and slots select no text: within the main
-element, tags and class words tell what stands beside the text.
+text becomes a slot. What the wrapper takes for constant are only candidates: all pages of the host decide which of these
+texts they share, which element holds the text that varies, and which texts in it are the host's own. Groups and slots
+select no text: within the main element, tags and class words tell what stands beside the text.
 """
 
 from __future__ import annotations
@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 from .common import written
 
 RESULT = "page_id long, url string, text string"
-#: Pages of a host that a wrapper is inferred from, at most.
+#: Pages of a host that a wrapper is inferred from, at most; it gives candidates, and all pages decide.
 SAMPLE = 8
 #: Largest table of wrappers that is sent to every executor; a larger one is joined.
 BROADCAST_BYTES = 8 << 20
@@ -192,7 +192,10 @@ def align(a: list[list], b: list[list]) -> list[list]:
 
 
 def wrapper_of(pages: list[str]) -> dict:
-    """The wrapper of a host's pages, its main element, and texts within it that may be the host's own."""
+    """The wrapper of a host's pages, its main element, and texts within it that may be the host's own.
+
+    fixed holds all texts that these pages share, and constants those of each element, of four pages or more.
+    """
     streams = [fold(stream(p)) for p in pages]
     streams = [s for s in streams if s]
     whole = streams[0] if streams else []
@@ -200,6 +203,7 @@ def wrapper_of(pages: list[str]) -> dict:
         whole = align(whole, other)
     weight: dict[str, float] = {}
     constants: dict[str, set] = {}
+    fixed: set[str] = set()
     path: list[tuple[str, bool]] = []
     slots = 0
 
@@ -212,6 +216,8 @@ def wrapper_of(pages: list[str]) -> dict:
                 slots += node[1] is None and sure
                 if any(out for _, out in path):
                     continue
+                if node[1] is not None and sure and len(streams) > 1:
+                    fixed.add(node[1])
                 for key in {k for k, _ in path}:
                     if node[1] is None or not sure or len(streams) == 1:
                         weight[key] = weight.get(key, 0.0) + node[2] * times
@@ -233,11 +239,46 @@ def wrapper_of(pages: list[str]) -> dict:
     main = None
     if weight:
         most = max(weight.values())
-        fit = [k for k, v in weight.items() if v >= 0.6 * most and k.split("[")[0] in {"article", "main", "body", "section", "div", "td"}]
-        named = [k for k in fit if k.startswith("article")] or [k for k in fit if k.startswith("main") or "role=main" in k] or [k for k in fit if "[" in k and _MAIN_WORDS.search(" ".join(re.findall(r"=([^\]]*)\]", k)))]
-        main = min(named or fit, key=lambda k: (weight[k], k), default=None)
+        main = min(((rank(k), v, k) for k, v in weight.items() if v >= 0.6 * most and rank(k) < _UNFIT), default=(0, 0, None))[2]
     own = sorted(constants.get(main, ())) if main and slots else []
-    return {"main": main, "own": own, "wrapper": whole}
+    return {"main": main, "own": own, "fixed": sorted(fixed), "constants": {k: sorted(v) for k, v in constants.items() if rank(k) < _UNFIT}, "wrapper": whole}
+
+
+_UNFIT = 4
+
+
+def rank(key: str) -> int:
+    """How much an element's name and class speak for it as the main one; _UNFIT ones cannot be it."""
+    if key.split("[")[0] not in {"article", "main", "body", "section", "div", "td"}:
+        return _UNFIT
+    if key.startswith("article"):
+        return 0
+    if key.startswith("main") or "role=main" in key:
+        return 1
+    return 2 if "[" in key and _MAIN_WORDS.search(" ".join(re.findall(r"=([^\]]*)\]", key))) else 3
+
+
+def weights(page: str, fixed: frozenset) -> dict[tuple[str | None, str | None], int]:
+    """Of a page: how much text each element holds, texts in fixed apart under their own name; (None, None) for the page."""
+    out: dict = {(None, None): 0}
+    path: list[tuple[str, bool]] = []
+    for kind, name, more in tokens(page):
+        if kind == "text":
+            text = " ".join(html.unescape(name).split())
+            if not text or any(aside for _, aside in path):
+                continue
+            apart = text if text in fixed else None
+            for key in {k for k, _ in path}:
+                out[key, apart] = out.get((key, apart), 0) + len(text)
+        elif kind == "close":
+            for k in range(len(path) - 1, -1, -1):
+                if path[k][0].split("[")[0] == name:
+                    del path[k:]
+                    break
+        elif name not in _VOID:
+            key = key_of(name, more)
+            path.append((key, beside(name, key)))
+    return out
 
 
 # ---- extraction ------------------------------------------------------------------------------------------------
@@ -353,6 +394,38 @@ def infer(pages: DataFrame, sample: int = SAMPLE) -> DataFrame:
     return picked.groupBy("host").applyInArrow(learn, "host string, wrapper string")
 
 
+def main_elements(rows: DataFrame) -> DataFrame:
+    """host and main: the element that holds most of the text of all the host's pages, what they all share not counted.
+
+    rows: host, html and fixed, the texts (as JSON) that they may share. Of elements with at least 0.6 of the most text
+    the one whose name speaks most for it, then the one with least text.
+    """
+
+    def weigh(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known: dict = {}
+        for batch in batches:
+            found: dict = {}
+            for host, page, fixed in zip(*(batch.column(c).to_pylist() for c in ("host", "html", "fixed"))):
+                if fixed not in known:
+                    known[fixed] = frozenset(json.loads(fixed or "[]"))
+                for (key, text), size in weights(page, known[fixed]).items():
+                    n, chars = found.get((host, key, text), (0, 0))
+                    found[host, key, text] = n + 1, chars + size
+            names = list(zip(*found)) or [(), (), ()]
+            numbers = list(zip(*found.values())) or [(), ()]
+            ranks = [_UNFIT if key is None else rank(key) for key in names[1]]
+            yield pa.RecordBatch.from_arrays([*(pa.array(x, pa.string()) for x in names), *(pa.array(x, pa.int64()) for x in numbers), pa.array(ranks, pa.int32())], names=["host", "key", "text", "n", "chars", "rank"])
+
+    found = rows.where("trim(html) <> ''").mapInArrow(weigh, "host string, key string, text string, n long, chars long, rank int")
+    found = written(found.groupBy("host", "key", "text", "rank").agg(F.sum("n").alias("n"), F.sum("chars").alias("chars")), "weights")
+    total = found.where("key is null").select("host", F.col("n").alias("total"))
+    varies = found.where("key is not null").join(total, "host").where("text is null or n < total")
+    held = varies.groupBy("host", "key", "rank").agg(F.sum("chars").alias("weight"))
+    most = held.groupBy("host").agg(F.max("weight").alias("most"))
+    fit = held.join(most, "host").where(f"10 * weight >= 6 * most and rank < {_UNFIT}")
+    return fit.groupBy("host").agg(F.min(F.struct("rank", "weight", "key")).getField("key").alias("main"))
+
+
 def on_every_page(rows: DataFrame) -> DataFrame:
     """host and own (as JSON): of the texts in own those that are a block of every page of the host."""
 
@@ -381,11 +454,18 @@ def extract(pages: DataFrame, sample: int = SAMPLE) -> DataFrame:
     others like it; pages that repeat are read each by itself; other columns are not read; an empty table gives an
     empty result; a page of any length is read whole.
     """
-    wrappers = written(infer(pages, sample).select("host", F.get_json_object("wrapper", "$.main").alias("main"), F.get_json_object("wrapper", "$.own").alias("own")), "wrappers")
-    size = wrappers.agg(F.sum(F.length("host") + F.coalesce(F.length("main"), F.lit(0)) + F.coalesce(F.length("own"), F.lit(0)))).first()[0] or 0
+    said = infer(pages, sample).select("host", *(F.get_json_object("wrapper", f"$.{name}").alias(name) for name in ("fixed", "constants")))
+    said = written(said, "candidates")
     host = F.coalesce(F.lower(F.regexp_extract("url", r"^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1)), F.lit(""))
     rows = pages.selectExpr("cast(page_id as long) page_id", "cast(url as string) url", "cast(html as string) html").withColumn("host", host)
-    join = lambda w: rows.join(F.broadcast(w) if size <= BROADCAST_BYTES else w, "host", "left")
+
+    def join(w: DataFrame) -> DataFrame:
+        size = w.agg(F.sum(sum(F.coalesce(F.length(c), F.lit(0)) for c in w.columns))).first()[0] or 0
+        return rows.join(F.broadcast(w) if size <= BROADCAST_BYTES else w, "host", "left")
+
+    mains = main_elements(join(said.select("host", "fixed")))
+    own = F.coalesce(F.to_json(F.from_json("constants", "map<string,array<string>>")[F.col("main")]), F.lit("[]"))
+    wrappers = written(said.join(mains, "host", "left").select("host", "main", own.alias("own")), "wrappers")
     some = wrappers.where("own <> '[]'")
     if not some.isEmpty():  # texts of the sample are the host's own only if all its pages have them
         sure = on_every_page(join(some).where("own is not null"))
