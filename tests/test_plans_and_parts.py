@@ -1,11 +1,12 @@
 """Codecs, axes, operations, plans, streams."""
 
 import os
+import random
 
 import pytest
 from pyspark.sql import functions as F
 
-from histreach import storage, streaming
+from histreach import planner, storage, streaming
 from histreach.functions import lifespan
 from histreach.model import EvolvingGraph
 from histreach.sources import ORIGIN, copart_month, read_edges
@@ -179,3 +180,22 @@ def test_hops_read_one_table_each(spark):
     plan = edges.join(near(frontier, 1), ["t", "node"])._jdf.queryExecution().executedPlan().toString()
     assert "BroadcastHashJoin" in plan and traverse.PIECE > 0
     assert "Broadcast" not in near(frontier, 10**9)._jdf.queryExecution().toString()
+
+
+def test_edges_are_narrowed_to_the_asked_points(spark, tmp_path):
+    r = random.Random(3)
+    rows = [(t, r.randrange(9), r.randrange(9)) for t in range(140) for _ in range(5)]
+    g = EvolvingGraph.from_edges(spark.createDataFrame(rows, "t int, src long, dst long"), 0, 139, False)
+    asked = spark.createDataFrame([(i, i % 9, (i * 5 + 1) % 9, 60, 69, 3) for i in range(30) if i % 9 != (i * 5 + 1) % 9], "qid long, src long, dst long, t_lo int, t_hi int, r int")
+    want = sorted(map(tuple, planner.reach_times(storage.layout(g), asked).collect()))
+    for kind, kernels in (("words", ("words", "both_ends")), ("single", ("labelled", "label_sets"))):
+        lay = storage.layout(g, kind, path=f"file://{tmp_path}/{kind}")
+        few = storage.narrowed(lay, 60, 69)["edges"]
+        points = lifespan.from_words(few, ["src", "dst"]) if kind == "words" else few.select("src", "dst", F.explode(lifespan.from_label(F.col("label"))).alias("t"))
+        inside = {tuple(x) for x in points.where("t between 60 and 69").select("src", "dst", "t").collect()}
+        assert inside == {tuple(x) for x in g.edges.where("t between 60 and 69").select("src", "dst", "t").collect()}
+        assert kind == "single" or points.where("t not between 60 and 69").isEmpty()
+        assert storage.narrowed(lay, 0, 139)["edges"] is lay["edges"]
+        for kernel in kernels:
+            assert sorted(map(tuple, planner.reach_times(lay, asked, kernel=kernel, targets_stop=False).collect())) == want, kernel
+    assert want
