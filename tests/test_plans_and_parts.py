@@ -6,8 +6,9 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from histreach import planner, storage, streaming
+from histreach import planner, storage, streaming, traverse
 from histreach.functions import lifespan
+from histreach.iterate import Counters
 from histreach.model import EvolvingGraph
 from histreach.sources import ORIGIN, copart_month, read_edges
 from histreach.timeaxis import TimeAxis
@@ -199,3 +200,37 @@ def test_edges_are_narrowed_to_the_asked_points(spark, tmp_path):
         for kernel in kernels:
             assert sorted(map(tuple, planner.reach_times(lay, asked, kernel=kernel, targets_stop=False).collect())) == want, kernel
     assert want
+
+
+@pytest.mark.parametrize("kind,kernel,directed", [("multi", "typed", False), ("single", "labelled", True), ("words", "words", False)])
+def test_snapshots_searched_in_tasks(spark, monkeypatch, kind, kernel, directed):
+    """All hops of a point in one task: answers and counts of the search hop by hop, which takes what is too large."""
+    r = random.Random(7)
+    rows = [(t, f"n{r.randrange(12)}", f"n{r.randrange(12)}") for t in range(60, 70) for _ in range(4 + t % 7)] + [(t, f"c{i}", f"c{i + 1}") for t in (61, 69) for i in range(3)]
+    g = EvolvingGraph.from_edges(spark.createDataFrame(rows, "t int, src string, dst string"), 60, 69, directed)
+    pairs = [(f"n{i % 12}", f"n{(i * 5 + 1) % 12}") for i in range(80)] + [("c0", "c3"), ("c0", "nowhere"), ("n1", "n1")]
+    q = spark.createDataFrame([(i, a, b, 60, 69, 2) for i, (a, b) in enumerate(pairs)], "qid long, src string, dst string, t_lo int, t_hi int, r int")
+    landed, land = [], traverse.Rounds.land
+    monkeypatch.setattr(traverse.Rounds, "land", lambda self, *how: landed.append(land(self, *how)) or landed[-1])
+
+    def run(largest, stop):
+        monkeypatch.setattr(traverse, "LARGEST", largest)
+        landed.clear()
+        c = Counters(edges=True)
+        found = planner.reach_times(storage.layout(g, kind), q, use_index=False, kernel=kernel, targets_stop=stop, counters=c).collect()
+        assert len(found) == len(set(found))
+        return sorted(map(tuple, found)), (c.frontier_rows, c.edges_touched, c.hops), len(landed)
+
+    want, counts, rounds = run(0, True)
+    assert run(10**6, True) == (want, counts, 0) and rounds > 2 and (80, 69) in want
+    assert run(10**6, False)[0] == want
+    assert kind != "words" or run(14, True)[0] == want
+
+
+def test_snapshots_of_one_folder_are_written_by_several_tasks(spark, tmp_path):
+    g = EvolvingGraph.from_edges(spark.range(960).selectExpr("cast(id % 32 as int) t", "id src", "id + 1 dst"), 0, 31, False)
+    lay = storage.layout(g, path=f"file://{tmp_path}/g", stretch=True)
+    assert len(lay["edges"].inputFiles()) > 2
+    seen = lay["edges"].select("t", F.input_file_name().alias("f")).distinct()
+    assert seen.count() == 32  # a point's edges lie together
+    assert sorted(map(tuple, lay["edges"].select("t", "src", "dst").collect())) == sorted(map(tuple, g.edges.select("t", "src", "dst").collect()))
