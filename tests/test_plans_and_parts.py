@@ -6,7 +6,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from histreach import planner, storage, streaming, traverse
+from histreach import planner, storage, streaming, timeindex, traverse
 from histreach.functions import lifespan
 from histreach.iterate import Counters
 from histreach.model import EvolvingGraph
@@ -234,3 +234,17 @@ def test_snapshots_of_one_folder_are_written_by_several_tasks(spark, tmp_path):
     seen = lay["edges"].select("t", F.input_file_name().alias("f")).distinct()
     assert seen.count() == 32  # a point's edges lie together
     assert sorted(map(tuple, lay["edges"].select("t", "src", "dst").collect())) == sorted(map(tuple, g.edges.select("t", "src", "dst").collect()))
+
+
+@pytest.mark.parametrize("kind,kernel", [("multi", "typed"), ("words", "words"), ("single", "labelled")])
+def test_the_index_is_asked_for_few_nodes(spark, monkeypatch, kind, kernel):
+    """No search takes the whole index, whose points can pass for a small table and be copied through the driver."""
+    taken, points = [], timeindex.points
+    monkeypatch.setattr(timeindex, "points", lambda *how: taken.append(points(*how)) or taken[-1])
+    g = EvolvingGraph.from_edges(spark.range(900).selectExpr("cast(id % 9 as int) t", "id div 9 src", "id div 9 + 1 dst"), 0, 8, False)
+    q = spark.createDataFrame([(0, 1, 1, 0, 8, 1), (1, 3, 5, 0, 8, 1), (2, 500, 500, 0, 8, 1)], "qid long, src long, dst long, t_lo int, t_hi int, r int")
+    for index in (False, True):
+        taken.clear()
+        found = planner.reach_times(storage.layout(g, kind), q, index, kernel).collect()
+        assert sorted(map(tuple, found)) == [(i, t) for i in (0, 1) for t in range(9)]
+        assert taken and all(df.select("node").distinct().count() <= 3 for df in taken)
