@@ -248,3 +248,19 @@ def test_the_index_is_asked_for_few_nodes(spark, monkeypatch, kind, kernel):
         found = planner.reach_times(storage.layout(g, kind), q, index, kernel).collect()
         assert sorted(map(tuple, found)) == [(i, t) for i in (0, 1) for t in range(9)]
         assert taken and all(df.select("node").distinct().count() <= 3 for df in taken)
+
+
+def test_edges_of_interactions_go_both_ways_once(spark, tmp_path):
+    """Pairs that meet in several items are one edge, which a stored layout writes without dealing both orientations."""
+    r = random.Random(5)
+    rows = [(t, i, r.randrange(9)) for t in range(3) for i in range(8) for _ in range(4)]
+    g = EvolvingGraph.from_interactions(spark.createDataFrame(rows, "t int, item long, node long"), 0, 2)
+    want = sorted({(t, a, b) for t, i, a in rows for u, j, b in rows if (t, i) == (u, j) and a != b})
+    for stretch in (False, True):
+        lay = storage.layout(g, path=f"file://{tmp_path}/{stretch}", stretch=stretch)
+        for edges in (g.edges, lay["edges"]):
+            assert sorted(map(tuple, edges.select("t", "src", "dst").collect())) == want
+    links = g.links
+    assert links.count() < len(want) and links.where("src >= dst").isEmpty()
+    assert sorted(map(tuple, lifespan.from_words(storage.build_words(g), ["src", "dst"]).select("t", "src", "dst").collect())) == want
+    assert sorted((int(t), x.src, x.dst) for x in storage.build_single(g).collect() for t in x.label.split(",")) == want
