@@ -250,6 +250,23 @@ def test_the_index_is_asked_for_few_nodes(spark, monkeypatch, kind, kernel):
         assert taken and all(df.select("node").distinct().count() <= 3 for df in taken)
 
 
+@pytest.mark.parametrize("directed", [False, True])
+def test_sets_of_instants_are_searched_in_tasks(spark, monkeypatch, directed):
+    r = random.Random(11)
+    rows = [(t, r.randrange(12), r.randrange(12)) for t in range(60, 70) for _ in range(7)]
+    g = EvolvingGraph.from_edges(spark.createDataFrame(rows, "t int, src long, dst long"), 60, 69, directed)
+    q = spark.createDataFrame([(i, i % 12, (i * 5 + 1) % 12, 60, 69, 2) for i in range(40)], "qid long, src long, dst long, t_lo int, t_hi int, r int")
+    landed, land = [], traverse.Rounds.land
+    monkeypatch.setattr(traverse.Rounds, "land", lambda self, *how: landed.append(land(self, *how)) or landed[-1])
+    lay, found = storage.layout(g, "single"), {}
+    for largest in (10**6, 6 if directed else 13):
+        monkeypatch.setattr(traverse, "LARGEST", largest)
+        landed.clear()
+        found[largest] = sorted(map(tuple, planner.reach_times(lay, q, kernel="label_sets", kind="some").collect()))
+        assert (largest < 10**6) == bool(landed)
+    assert found[10**6] == found[largest] == sorted(map(tuple, planner.reach_times(lay, q, kernel="labelled").collect())) and found[largest]
+
+
 def test_edges_of_interactions_go_both_ways_once(spark, tmp_path):
     """Pairs that meet in several items are one edge, which a stored layout writes without dealing both orientations."""
     r = random.Random(5)
