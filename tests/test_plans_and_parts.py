@@ -277,6 +277,8 @@ def test_edges_of_interactions_go_both_ways_once(spark, tmp_path):
         lay = storage.layout(g, path=f"file://{tmp_path}/{stretch}", stretch=stretch)
         for edges in (g.edges, lay["edges"]):
             assert sorted(map(tuple, edges.select("t", "src", "dst").collect())) == want
+        for nodes in (g.nodes, lay["index"]):
+            assert sorted(map(tuple, nodes.select("t", "node").collect())) == sorted({(t, a) for t, _, a in rows})
     links = g.links
     assert links.count() < len(want) and links.where("src >= dst").isEmpty()
     assert sorted(map(tuple, lifespan.from_words(storage.build_words(g), ["src", "dst"]).select("t", "src", "dst").collect())) == want
