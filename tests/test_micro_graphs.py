@@ -5,7 +5,7 @@ import itertools
 import pytest
 from pyspark.sql import functions as F
 
-from histreach import historical, planner, reach, storage, topk, traverse, when
+from histreach import harness, historical, planner, reach, storage, topk, traverse, when
 from histreach.iterate import Counters
 from histreach.model import EvolvingGraph
 
@@ -155,6 +155,23 @@ def test_rules_stop_searches_and_change_no_answer(spark, tmp_path, kernel, layou
             assert with_rules.hops < without.hops, f.__name__
 
 
+def test_rules_saved_are_those_of_the_question(spark, monkeypatch):
+    """Batches may go by names of their own; the rules are those of at_least, and a kind that has none is refused."""
+    edges = [(t, i, i + 1) for t in range(4) for i in range(1, 7)] + [(3, 1, 7)]
+    lay = storage.layout(graph(spark, edges, 0, 5, alone=[(4, 9)]))
+    q = ask(spark, (1, 7, 0, 3, 1), (1, 9, 0, 4, 1), (1, 7, 0, 5, 5))
+    monkeypatch.setattr(harness, "lay", lambda *how: lay)
+    monkeypatch.setattr(harness, "batch", lambda *how: q)
+    rows = {(r.rules, r.use_index): r for r in harness.QUERIES["c7_rules_saved"](spark, "").collect()}
+    # the first meets its end at point 3 after a hop, the others cannot be met often enough
+    assert (rows[True, True].points_visited, rows[True, True].resolved, rows[True, True].hops) == (4, 2, 2)
+    assert (rows[True, True].frontier_rows, rows[True, True].edges_touched) == (5, 5)
+    assert rows[False, True].points_visited == 8 and rows[True, True].frontier_rows < rows[False, True].frontier_rows
+    assert rows[True, False].points_visited == 15 and rows[True, False].frontier_rows < rows[False, False].frontier_rows
+    with pytest.raises(ValueError):
+        planner.reach_times(lay, q, kind="at_least_month")
+
+
 def test_the_index_resolves_queries(spark):
     lay = storage.layout(graph(spark, [(0, U, V), (1, U, A), (2, U, V), (5, U, V)], 0, 5))
     q = ask(spark, (U, V, 0, 5, 4), (U, V, 0, 5, 2), (U, Z, 0, 5, 1))
