@@ -6,7 +6,7 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from histreach import planner, storage, streaming, timeindex, traverse
+from histreach import planner, reach, storage, streaming, timeindex, traverse
 from histreach.functions import lifespan
 from histreach.iterate import Counters
 from histreach.model import EvolvingGraph
@@ -227,6 +227,27 @@ def test_snapshots_searched_in_tasks(spark, monkeypatch, kind, kernel, directed)
     assert kind != "words" or run(14, True)[0] == want
 
 
+def test_items_searched_in_tasks(spark, tmp_path, monkeypatch):
+    """People and items may have the same ids; a stored layout reads no edges, and no hop lands a round of its own."""
+    r = random.Random(9)
+    rows = [(t, 10 * t + r.randrange(7), r.randrange(14)) for t in range(5) for _ in range(12)] + [(2, 90 + i // 2, 30 + (i + 1) // 2) for i in range(6)]
+    g = EvolvingGraph.from_interactions(spark.createDataFrame(rows, "t int, item long, node long"), 0, 4)
+    ask = [(i, i % 14, (i * 5 + 1) % 14) for i in range(60)] + [(60, 30, 33), (61, 30, 99), (62, 4, 4)]
+    q = spark.createDataFrame([(i, a, b, 0, 4, 1) for i, a, b in ask], "qid long, src long, dst long, t_lo int, t_hi int, r int")
+    want = sorted(map(tuple, planner.reach_times(storage.layout(g), q).collect()))
+    some = {i: any(k == i for k, _ in want) for i, _, _ in ask}
+    lay = storage.layout(g, "items", path=f"file://{tmp_path}/items", stretch=True)
+    landed, land = [], traverse.Rounds.land
+    monkeypatch.setattr(traverse.Rounds, "land", lambda self, *how: landed.append(land(self, *how)) or landed[-1])
+    for index in (True, False):
+        found = planner.reach_times(lay, q, index, "items", kind="some", by_snapshot=True).collect()
+        assert sorted(map(tuple, found)) == want and (60, 2) in want and not landed
+    assert {x.qid: x.reachable for x in reach.some(lay, q, kernel="items", wave="snapshot").collect()} == some and not landed
+    monkeypatch.setattr(traverse, "LARGEST", 8)  # larger snapshots go hop by hop
+    lay.counted.clear()
+    assert {x.qid: x.reachable for x in reach.some(lay, q, kernel="items", wave="snapshot").collect()} == some and landed
+
+
 def test_snapshots_of_one_folder_are_written_by_several_tasks(spark, tmp_path):
     g = EvolvingGraph.from_edges(spark.range(960).selectExpr("cast(id % 32 as int) t", "id src", "id + 1 dst"), 0, 31, False)
     lay = storage.layout(g, path=f"file://{tmp_path}/g", stretch=True)
